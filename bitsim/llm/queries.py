@@ -4,13 +4,17 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import mixing, url_rules, winnowing
+from . import mixing, near_dedup, pii_skipchain, url_rules, winnowing
 
 
 def _table(spark, sf_dir, name):
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_skipchain(spark, sf_dir):
+    return pii_skipchain.pii_report(_table(spark, sf_dir, "documents"))
+
+
 URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
 
 
@@ -28,6 +32,10 @@ SELECT page_id, host, path, rule, coalesce(verdict, 'allow') AS verdict FROM p L
 """
 
 
+def op5_multiindex(spark, sf_dir):
+    return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"), k=4)
+
+
 def op7_mix(spark, sf_dir):
     return mixing.mix_sources(_table(spark, sf_dir, "documents"))
 
@@ -52,6 +60,8 @@ FROM dw LEFT JOIN hits USING (n) LEFT JOIN its USING (n)
 
 def queries():
     return {
+        "op1_skipchain": op1_skipchain,
+        "op5_multiindex": op5_multiindex,
         "op4_url_rules": op4_url_rules,
         "op7_mix": op7_mix,
         "op8_winnowing": op8_winnowing,
