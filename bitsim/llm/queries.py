@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import mixing, near_dedup, pii_skipchain, url_rules, winnowing
+from . import license_scan, mixing, near_dedup, pii_skipchain, topk_segments, toxicity_gru, url_rules, winnowing
 
 
 def _table(spark, sf_dir, name):
@@ -15,6 +15,10 @@ def op1_skipchain(spark, sf_dir):
     return pii_skipchain.pii_report(_table(spark, sf_dir, "documents"))
 
 
+def op3_bigru(spark, sf_dir):
+    return toxicity_gru.toxicity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
 
 
@@ -36,6 +40,10 @@ def op5_multiindex(spark, sf_dir):
     return near_dedup.near_duplicates(_table(spark, sf_dir, "documents"), k=4)
 
 
+def op6_setsim(spark, sf_dir):
+    return license_scan.scan_licenses(_table(spark, sf_dir, "documents"))
+
+
 def op7_mix(spark, sf_dir):
     return mixing.mix_sources(_table(spark, sf_dir, "documents"))
 
@@ -58,9 +66,16 @@ FROM dw LEFT JOIN hits USING (n) LEFT JOIN its USING (n)
 """
 
 
+def op10_segments(spark, sf_dir):
+    return topk_segments.top_k(_table(spark, sf_dir, "embeddings"))
+
+
 def queries():
     return {
+        "op6_setsim": op6_setsim,
+        "op10_segments": op10_segments,
         "op1_skipchain": op1_skipchain,
+        "op3_bigru": op3_bigru,
         "op5_multiindex": op5_multiindex,
         "op4_url_rules": op4_url_rules,
         "op7_mix": op7_mix,
@@ -69,4 +84,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op4_url_rules": OP4_SQL, "op7_mix": mixing.ORACLE_SQL, "op8_winnowing": OP8_SQL}
+    return {"op6_setsim": license_scan.oracle_sql(), "op10_segments": topk_segments.ORACLE_SQL, "op4_url_rules": OP4_SQL, "op7_mix": mixing.ORACLE_SQL, "op8_winnowing": OP8_SQL}
