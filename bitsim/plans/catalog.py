@@ -1,15 +1,517 @@
-"""Catalogue of the engine's registered queries (filled as operators land)."""
+"""Registered queries of the search engine, each with set-based SQL where SQL can express it."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from dataclasses import dataclass
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from ..config import THRESHOLDS, BitOrder, SlicePlan, Threshold
+from ..functions import similarity
+from ..functions import sql as sql_names
+from ..operators import chain, full_scan, index, inverted, layout, range_search, selfjoin, topk
+from ..operators.common import as_queries
+from ..sources import encode
+from . import metrics, oracle, report, stats, strategy, workload
 
-def queries():
-    return {}
 
+@dataclass
+class Bed:
+    """An encoder's database and its query sample under one plan."""
 
-def oracle_sql():
-    return {}
+    sparse: DataFrame
+    db: DataFrame
+    queries: DataFrame
+    plan: SlicePlan
+    order: BitOrder
+    sample: DataFrame
+
+
+def bed(spark: SparkSession, sf_dir: str, encoder: str = "letter_pairs", k: int = 4, rearrange: bool = True) -> Bed:
+    sparse, m = workload.sparse(spark, sf_dir, encoder)
+    plan = SlicePlan(m, k)
+    db, order = layout.prepare(sparse, plan, rearrange=rearrange and k > 1)
+    picked = workload.sample_queries(db, workload.sample_size(sparse.count()))
+    return Bed(sparse, db, as_queries(picked, plan), plan, order, picked)
+
+
+def _out(answers: DataFrame) -> DataFrame:
+    return answers.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.col("uni").cast("long").alias("uni"), F.round("score", 6).alias("score"))
+
+
+def _chain(encoder: str, t: str, k: int, **options) -> Callable:
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, encoder, k)
+        return _out(chain.search(b.db, b.queries, t, b.plan, **options))
+
+    return run
+
+
+def _range(encoder: str, t: str, **options) -> Callable:
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, encoder, 1)
+        return _out(range_search.search(b.db, b.queries, t, b.plan, **options))
+
+    return run
+
+
+def _full(encoder: str, t: str) -> Callable:
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, encoder, 1)
+        return _out(full_scan.search(b.db, b.queries, t, b.plan))
+
+    return run
+
+
+def _each(module, encoder: str, t: str, k: int, n: int = 5) -> Callable:
+    """Query at a time, for the first n of the sample."""
+
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, encoder, k)
+        few = as_queries(workload.sample_queries(b.db, n), b.plan)
+        return _out(module.search_each(b.db, few, t, b.plan))
+
+    return run
+
+
+def _each_sql(encoder: str, t: str, n: int = 5) -> str:
+    th = Threshold.parse(t)
+    return f"{oracle.base(encoder)}\nSELECT qid, fp_id, inter, uni, {oracle.SCORE} AS score FROM p WHERE inter * {th.den} >= uni * {th.num} AND qid IN (SELECT qid FROM q ORDER BY md5('1-' || qid::VARCHAR) LIMIT {n})"
+
+
+def _inverted(encoder: str, t: str, parts: int = 1, codec: str = "plain", **options) -> Callable:
+    def run(spark, sf_dir):
+        sparse, m = workload.sparse(spark, sf_dir, encoder)
+        asked = workload.sample_queries(sparse, workload.sample_size(sparse.count())).withColumnRenamed("fp_id", "qid")
+        postings = inverted.build(sparse, parts, codec)
+        tier2 = sparse.select("fp_id", "ones")
+        if parts > 1:
+            return _out(inverted.search_parts(postings, tier2, asked, t, m, parts, codec=codec, **options))
+        return _out(inverted.search(postings, tier2, asked, t, m, codec=codec, **options))
+
+    return run
+
+
+def _split(encoder: str, t: str, k: int) -> Callable:
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, encoder, k)
+        slices = [b.db.select("fp_id", "ones", *(b.plan.counts if j == 0 else []), *b.plan.word_columns[j]) for j in range(k)]
+        return _out(chain.search_split(slices, b.queries, t, b.plan))
+
+    return run
+
+
+def _auto(encoder: str, t: str) -> Callable:
+    def run(spark, sf_dir):
+        k = strategy.choose_k(t, "disk")
+        b = bed(spark, sf_dir, encoder, k)
+        return _out(chain.search(b.db, b.queries, t, b.plan))
+
+    return run
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _chain("letter_pairs", "0.80", 4)(spark, sf_dir)
+
+
+# ---------------------------------------------------------------- measures
+
+
+def _fragments(encoder: str, k: int, t: str, rearrange: bool = True) -> Callable:
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, encoder, k, rearrange)
+        return metrics.fragments(b.db, b.queries, t, b.plan).select("qid", F.col("slice").cast("long").alias("slice"), F.col("n").cast("long").alias("n"))
+
+    return run
+
+
+def filtration(spark, sf_dir):
+    b = bed(spark, sf_dir, "letter_pairs_400", 4)
+    out = metrics.filtration(metrics.fragments(b.db, b.queries, "0.80", b.plan))
+    return out.select(F.col("slice").cast("long").alias("slice"), F.col("n").cast("long").alias("n"), F.round("dropped", 6).alias("dropped"))
+
+
+_FILTRATION_SQL = f"""{oracle.sliced('letter_pairs_400', 729, 4, '0.80')},
+n AS (SELECT (s + 1)::BIGINT AS slice, sum(alive)::BIGINT AS n FROM a GROUP BY 1)
+SELECT slice, n, round(1 - (lead(n) OVER (ORDER BY slice))::DOUBLE / nullif(n, 0), 6) AS dropped FROM n"""
+
+
+def volume_by_method(spark, sf_dir):
+    """Mean bytes per query of each method at 0.80."""
+    t = "0.80"
+    b4, b2 = bed(spark, sf_dir, "letter_pairs", 4), bed(spark, sf_dir, "letter_pairs", 2)
+    asked = workload.sample_queries(b4.sparse, workload.sample_size(b4.sparse.count())).withColumnRenamed("fp_id", "qid")
+    listed = inverted.posting_volume(inverted.build(b4.sparse), asked)
+    parts = {
+        "full": metrics.volume("full", b4.plan, b4.db, b4.queries),
+        "range": metrics.volume("range", b4.plan, b4.db, b4.queries, t),
+        "chain2": metrics.volume("chain", b2.plan, b2.db, b2.queries, t),
+        "chain4": metrics.volume("chain", b4.plan, b4.db, b4.queries, t),
+        "inverted": metrics.volume("inverted", b4.plan, postings_per_query=listed),
+    }
+    out = None
+    for name, v in parts.items():
+        row = v.agg(F.round(F.avg("bytes"), 3).alias("bytes")).select(F.lit(name).alias("method"), "bytes")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_VOLUME_SQL = f"""{oracle.sliced('letter_pairs', 729, 4, '0.80')},
+o2 AS (SELECT pos, (row_number() OVER (ORDER BY freq DESC, pos) - 1) // 365 AS s FROM (SELECT g.pos, count(f.pos) AS freq FROM (SELECT unnest(range(729))::INTEGER AS pos) g LEFT JOIN f USING (pos) GROUP BY 1)),
+c2 AS (SELECT fp_id, s, count(*) AS n FROM f JOIN o2 USING (pos) GROUP BY 1, 2),
+x2 AS (SELECT a.fp_id AS qid, b.fp_id, count(*) AS i FROM q JOIN f a ON a.fp_id = q.qid JOIN o2 ON o2.pos = a.pos AND o2.s = 0 JOIN f b ON a.pos = b.pos GROUP BY 1, 2),
+k2 AS (SELECT p.qid, p.fp_id, coalesce(i, 0) AS i, coalesce(q1.n, 0) AS q1, coalesce(f1.n, 0) AS f1, coalesce(q2.n, 0) AS q2, coalesce(f2.n, 0) AS f2 FROM (SELECT * FROM p WHERE {oracle.bounded(Threshold.parse('0.80'))}) p
+       LEFT JOIN x2 ON x2.qid = p.qid AND x2.fp_id = p.fp_id LEFT JOIN c2 q1 ON q1.fp_id = p.qid AND q1.s = 0 LEFT JOIN c2 f1 ON f1.fp_id = p.fp_id AND f1.s = 0 LEFT JOIN c2 q2 ON q2.fp_id = p.qid AND q2.s = 1 LEFT JOIN c2 f2 ON f2.fp_id = p.fp_id AND f2.s = 1),
+n AS (SELECT count(*)::DOUBLE AS n FROM q)
+SELECT 'full' AS method, round((SELECT count(*) FROM o) * 92.0, 3)::DOUBLE AS bytes
+UNION ALL SELECT 'range', round((SELECT count(*) FROM a WHERE s = 0) * 92 / (SELECT n FROM n), 3)::DOUBLE
+UNION ALL SELECT 'chain2', round((SELECT sum(1 + CASE WHEN (i + least(q2, f2)) * 5 >= (q1 + f1 - i + greatest(q2, f2)) * 4 THEN 1 ELSE 0 END) * 46 FROM k2) / (SELECT n FROM n), 3)::DOUBLE
+UNION ALL SELECT 'chain4', round((SELECT sum(alive) * 23 FROM a) / (SELECT n FROM n), 3)::DOUBLE
+UNION ALL SELECT 'inverted', round((SELECT count(*) * 4 FROM q JOIN f a ON a.fp_id = q.qid JOIN f b ON a.pos = b.pos) / (SELECT n FROM n), 3)::DOUBLE"""
+
+
+def answers_by_threshold(spark, sf_dir):
+    """Answers and share of all pairs at each of the seven thresholds."""
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    found = chain.search(b.db, b.queries, THRESHOLDS[-1], b.plan)
+    tests = [(t, similarity.at_least(F.col("inter"), F.col("uni"), Threshold.parse(t))) for t in THRESHOLDS]
+    counted = found.agg(*(F.count_if(c).alias(f"n{i}") for i, (_, c) in enumerate(tests)))
+    return counted.select(F.explode(F.array(*(F.struct(F.lit(t).alias("t"), F.col(f"n{i}").alias("n")) for i, (t, _) in enumerate(tests)))).alias("r")).select("r.t", "r.n")
+
+
+_BY_T_SQL = f"{oracle.base('letter_pairs')}\n" + " UNION ALL ".join(f"SELECT '{t}' AS t, count(*)::BIGINT AS n FROM p WHERE inter * {Threshold.parse(t).den} >= uni * {Threshold.parse(t).num}" for t in THRESHOLDS)
+
+
+def accuracy_all(spark, sf_dir):
+    """Every method against the full scan at 0.80: nothing missing, nothing extra."""
+    t = "0.80"
+    b1, b4 = bed(spark, sf_dir, "letter_pairs_400", 1), bed(spark, sf_dir, "letter_pairs_400", 4)
+    truth = full_scan.search(b1.db, b1.queries, t, b1.plan)
+    out = None
+    for name, found in (("range", range_search.search(b1.db, b1.queries, t, b1.plan)), ("chain4", chain.search(b4.db, b4.queries, t, b4.plan)), ("inverted", _inverted("letter_pairs_400", t)(spark, sf_dir))):
+        row = metrics.accuracy(found, truth).select(F.lit(name).alias("method"), "found", "missing", "extra", "recall", "precision")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_ACC_SQL = f"{oracle.base('letter_pairs_400')}, n AS (SELECT count(*)::BIGINT AS found FROM p WHERE inter * 5 >= uni * 4)\n" + " UNION ALL ".join(f"SELECT '{m}' AS method, found, 0::BIGINT AS missing, 0::BIGINT AS extra, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS precision FROM n" for m in ("range", "chain4", "inverted"))
+
+
+def bound_check(spark, sf_dir):
+    """Pairs that break the upper-bound chain (none)."""
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    return metrics.bound_violations(b.db, b.queries, b.plan).agg(F.count("*").alias("violations"))
+
+
+def index_sizes(spark, sf_dir):
+    """Bytes by the accounting of the reported sizes, on the documents."""
+    sparse, m = workload.sparse(spark, sf_dir, "letter_pairs")
+    n, total = sparse.agg(F.count("*"), F.sum("ones")).first()
+    rows = [("full", metrics.index_bytes("full", n, m)), ("range", metrics.index_bytes("range", n, m)), ("chain2", metrics.index_bytes("chain", n, m, 2)), ("chain4", metrics.index_bytes("chain", n, m, 4)), ("inverted", 4 * total)]
+    return spark.createDataFrame(rows, "method string, bytes long")
+
+
+_SIZES_SQL = f"{oracle.base('letter_pairs')}, n AS (SELECT count(*)::BIGINT AS n FROM o)\nSELECT 'full' AS method, n * 92 AS bytes FROM n UNION ALL SELECT 'range', n * 98 FROM n UNION ALL SELECT 'chain2', n * 102 FROM n UNION ALL SELECT 'chain4', n * 106 FROM n UNION ALL SELECT 'inverted', 4 * count(*)::BIGINT FROM f"
+
+
+def posting_volume(spark, sf_dir):
+    sparse, _ = workload.sparse(spark, sf_dir, "letter_pairs")
+    asked = workload.sample_queries(sparse, workload.sample_size(sparse.count())).withColumnRenamed("fp_id", "qid")
+    return inverted.posting_volume(inverted.build(sparse), asked).select("qid", F.col("postings").cast("long").alias("postings"), F.col("bytes").cast("long").alias("bytes"))
+
+
+_POSTING_SQL = f"{oracle.base('letter_pairs')}\nSELECT q.qid, count(*)::BIGINT AS postings, (4 * count(*))::BIGINT AS bytes FROM q JOIN f a ON a.fp_id = q.qid JOIN f b ON a.pos = b.pos GROUP BY 1"
+
+
+# ---------------------------------------------------------------- statistics and structure
+
+
+def _sparse_query(encoder: str, make: Callable) -> Callable:
+    def run(spark, sf_dir):
+        sparse, m = workload.sparse(spark, sf_dir, encoder)
+        return make(sparse, m)
+
+    return run
+
+
+def _summary(sparse: DataFrame, m: int) -> DataFrame:
+    return stats.ones_summary(sparse).select("n", "ones_min", "ones_max", "ones_median", "ones_mode", F.round("ones_mean", 6).alias("ones_mean"), F.round("ones_sd", 6).alias("ones_sd"), F.round(F.col("ones_mean") / m, 6).alias("density"))
+
+
+def _summary_sql(encoder: str, m: str) -> str:
+    return f"""{oracle.base(encoder)}
+SELECT count(*)::BIGINT AS n, min(ones)::BIGINT AS ones_min, max(ones)::BIGINT AS ones_max, quantile_cont(ones, 0.5)::DOUBLE AS ones_median,
+       (SELECT ones FROM o GROUP BY ones ORDER BY count(*) DESC, ones LIMIT 1)::BIGINT AS ones_mode, round(avg(ones), 6) AS ones_mean, round(stddev_pop(ones), 6) AS ones_sd, round(avg(ones) / ({m}), 6) AS density FROM o"""
+
+
+def column_profile(spark, sf_dir):
+    """Column counts by place, before and after the rearrangement."""
+    sparse, m = workload.sparse(spark, sf_dir, "letter_pairs")
+    freq = layout.bit_frequencies(sparse, m)
+    order = layout.bit_order(freq)
+    before = freq.select(F.lit("before").alias("state"), F.col("pos").cast("long").alias("place"), F.col("freq").cast("long").alias("freq"))
+    return before.unionByName(order.select(F.lit("after").alias("state"), F.col("new_pos").cast("long").alias("place"), F.col("freq").cast("long").alias("freq")))
+
+
+_FREQ = "fr AS (SELECT g.pos, count(f.pos)::BIGINT AS freq FROM (SELECT unnest(range(729))::INTEGER AS pos) g LEFT JOIN f USING (pos) GROUP BY 1)"
+_PROFILE_SQL = f"{oracle.base('letter_pairs')}, {_FREQ}\nSELECT 'before' AS state, pos::BIGINT AS place, freq FROM fr UNION ALL SELECT 'after', (row_number() OVER (ORDER BY freq DESC, pos) - 1)::BIGINT, freq FROM fr"
+
+
+def bit_order(spark, sf_dir):
+    sparse, m = workload.sparse(spark, sf_dir, "letter_pairs")
+    return layout.bit_order(layout.bit_frequencies(sparse, m)).select(F.col("old_pos").cast("long").alias("old_pos"), F.col("new_pos").cast("long").alias("new_pos"), F.col("freq").cast("long").alias("freq"))
+
+
+_ORDER_SQL = f"{oracle.base('letter_pairs')}, {_FREQ}\nSELECT pos::BIGINT AS old_pos, (row_number() OVER (ORDER BY freq DESC, pos) - 1)::BIGINT AS new_pos, freq FROM fr"
+
+
+def column_summary(spark, sf_dir):
+    sparse, m = workload.sparse(spark, sf_dir, "letter_pairs")
+    return stats.column_summary(layout.bit_frequencies(sparse, m)).select(F.col("freq_min").cast("long").alias("freq_min"), F.col("freq_max").cast("long").alias("freq_max"), F.round("freq_mean", 6).alias("freq_mean"), F.round("freq_sd", 6).alias("freq_sd"))
+
+
+_COLSUM_SQL = f"{oracle.base('letter_pairs')}, {_FREQ}\nSELECT min(freq)::BIGINT AS freq_min, max(freq)::BIGINT AS freq_max, round(avg(freq), 6) AS freq_mean, round(stddev_pop(freq), 6) AS freq_sd FROM fr"
+
+
+def sample_compare(spark, sf_dir):
+    b = bed(spark, sf_dir, "letter_pairs", 1)
+    return stats.compare_samples(b.db, b.sample).select("who", "n", F.round("ones_mean", 6).alias("ones_mean"), F.round("ones_sd", 6).alias("ones_sd"))
+
+
+_SAMPLE_SQL = f"{oracle.base('letter_pairs')}\nSELECT 'database' AS who, count(*)::BIGINT AS n, round(avg(ones), 6) AS ones_mean, round(stddev_pop(ones), 6) AS ones_sd FROM o UNION ALL SELECT 'queries', count(*)::BIGINT, round(avg(q_ones), 6), round(stddev_pop(q_ones), 6) FROM q"
+
+
+def tier1(spark, sf_dir):
+    b = bed(spark, sf_dir, "letter_pairs", 1)
+    return index.tier1(b.db, b.plan.m).select(F.col("ones").cast("long").alias("ones"), F.col("n").cast("long").alias("n"), F.col("first_rank").cast("long").alias("first_rank"), F.col("last_rank").cast("long").alias("last_rank"))
+
+
+_TIER1_SQL = f"""{oracle.base('letter_pairs')}, e AS (SELECT g.ones, count(o.fp_id)::BIGINT AS n FROM (SELECT unnest(range(730))::BIGINT AS ones) g LEFT JOIN o USING (ones) GROUP BY 1),
+u AS (SELECT *, sum(n) OVER (ORDER BY ones) AS upto FROM e)
+SELECT ones, n, CASE WHEN n > 0 THEN (upto - n)::BIGINT END AS first_rank, CASE WHEN n > 0 THEN (upto - 1)::BIGINT END AS last_rank FROM u"""
+
+
+def tier2(spark, sf_dir):
+    b = bed(spark, sf_dir, "letter_pairs", 2)
+    return index.tier2(b.db, b.plan).select("fp_id", *(F.col(c).cast("long").alias(c) for c in ("ones", "c1", "c2")))
+
+
+_TIER2_SQL = f"""{oracle.base('letter_pairs')}, {_FREQ}, od AS (SELECT pos, (row_number() OVER (ORDER BY freq DESC, pos) - 1) // 365 AS s FROM fr)
+SELECT o.fp_id, o.ones, count(*) FILTER (od.s = 0)::BIGINT AS c1, count(*) FILTER (od.s = 1)::BIGINT AS c2 FROM o LEFT JOIN f USING (fp_id) LEFT JOIN od USING (pos) GROUP BY 1, 2"""
+
+
+# ---------------------------------------------------------------- examples and applications
+
+#: The made-up toy database (fp_id, bits) and its query.
+TOY = [(1, "1011100110011001"), (2, "1001101110010001"), (3, "1010010111100010"), (4, "0000000110010011"), (5, "0001001011101000"), (6, "1110110110000000"), (7, "1011111111010011"), (8, "1011000111011011")]
+TOY_QUERY = "1000101110010001"
+
+
+def toy_example(spark, sf_dir):
+    """The worked example: reads per slice and the answer at 3/4 with two slices."""
+    sparse = encode.from_bitstring(spark.createDataFrame(TOY, "fp_id long, bits string"))
+    plan = SlicePlan(16, 2)
+    db, order = layout.prepare(sparse, plan)
+    asked = encode.from_bitstring(spark.createDataFrame([(0, TOY_QUERY)], "fp_id long, bits string"))
+    queries = as_queries(encode.pack(asked, plan, order), plan)
+    reads = metrics.fragments(db, queries, "3/4", plan).groupBy("qid").agg(F.sum(F.when(F.col("slice") == 1, F.col("n"))).alias("slice1"), F.sum(F.when(F.col("slice") == 2, F.col("n"))).alias("slice2"))
+    hits = chain.search(db, queries, "3/4", plan)
+    return hits.join(reads, "qid").select("fp_id", F.col("inter").cast("long").alias("inter"), F.col("uni").cast("long").alias("uni"), F.col("slice1").cast("long").alias("slice1"), F.col("slice2").cast("long").alias("slice2"))
+
+
+def near_dup_documents(spark, sf_dir):
+    """Pairs of documents at 0.95, counted by language pair and agreement of quality labels."""
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    pairs = selfjoin.pairs(b.db, "0.95", b.plan).select("qid", "fp_id")
+    docs = workload.load(spark, sf_dir, "documents").select("doc_id", "lang", "source")
+    both = pairs.join(docs.select(F.col("doc_id").alias("qid"), F.col("lang").alias("lang_a")), "qid").join(docs.select(F.col("doc_id").alias("fp_id"), F.col("lang").alias("lang_b")), "fp_id")
+    return both.groupBy("lang_a", "lang_b").agg(F.count("*").alias("n"))
+
+
+_NEAR_SQL = f"""WITH {oracle.POSITIONS['letter_pairs']},
+o AS (SELECT ids.fp_id, count(f.pos) AS ones FROM ids LEFT JOIN f USING (fp_id) GROUP BY 1),
+x AS (SELECT a.fp_id AS a, b.fp_id AS b, count(*) AS inter FROM f a JOIN f b ON a.pos = b.pos AND a.fp_id < b.fp_id GROUP BY 1, 2),
+h AS (SELECT a, b FROM x JOIN o p ON p.fp_id = a JOIN o r ON r.fp_id = b WHERE inter * 20 >= (p.ones + r.ones - inter) * 19 UNION ALL SELECT p.fp_id, r.fp_id FROM o p JOIN o r ON p.ones = 0 AND r.ones = 0 AND p.fp_id < r.fp_id)
+SELECT p.lang AS lang_a, r.lang AS lang_b, count(*)::BIGINT AS n FROM h JOIN documents p ON p.doc_id = a JOIN documents r ON r.doc_id = b GROUP BY 1, 2"""
+
+
+def isolated_documents(spark, sf_dir):
+    b = bed(spark, sf_dir, "letter_pairs_400", 4)
+    return selfjoin.isolated(b.db, "0.80", b.plan).select("fp_id", F.col("ones").cast("long").alias("ones"))
+
+
+_ISO_SQL = f"""WITH {oracle.POSITIONS['letter_pairs_400']},
+o AS (SELECT ids.fp_id, count(f.pos)::BIGINT AS ones FROM ids LEFT JOIN f USING (fp_id) GROUP BY 1),
+x AS (SELECT a.fp_id AS a, b.fp_id AS b, count(*) AS inter FROM f a JOIN f b ON a.pos = b.pos AND a.fp_id < b.fp_id GROUP BY 1, 2),
+h AS (SELECT a, b FROM x JOIN o p ON p.fp_id = a JOIN o r ON r.fp_id = b WHERE inter * 5 >= (p.ones + r.ones - inter) * 4 UNION ALL SELECT p.fp_id, r.fp_id FROM o p JOIN o r ON p.ones = 0 AND r.ones = 0 AND p.fp_id < r.fp_id)
+SELECT fp_id, ones FROM o WHERE fp_id NOT IN (SELECT a FROM h UNION SELECT b FROM h)"""
+
+
+def bench_overlap(spark, sf_dir):
+    """Share of a benchmark item's letter pairs inside each document (containment), 0.98 or more, over all pairs."""
+    sparse, m = workload.sparse(spark, sf_dir, "letter_pairs")
+    plan = SlicePlan(m, 4)
+    db, order = layout.prepare(sparse, plan)
+    items, _ = workload.sparse(spark, sf_dir, "bench_pairs")
+    queries = as_queries(encode.pack(items, plan, order), plan)
+    found = chain.search_measure(db, queries, 0.98, plan, similarity.MEASURES["containment"])
+    return found.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.round("score", 6).alias("score"))
+
+
+_OVERLAP_SQL = f"""WITH {oracle.POSITIONS['letter_pairs'].replace('ids AS', 'idd AS').replace('lt AS', 'ld AS').replace('FROM lt', 'FROM ld').replace('f AS', 'fd AS')},
+{oracle.POSITIONS['bench_pairs']},
+n AS (SELECT fp_id, count(*) AS ones FROM f GROUP BY 1)
+SELECT f.fp_id AS qid, fd.fp_id, count(*)::BIGINT AS inter, round(count(*) / any_value(ones), 6)::DOUBLE AS score FROM f JOIN fd USING (pos) JOIN n ON n.fp_id = f.fp_id GROUP BY 1, 2 HAVING count(*) / any_value(ones) >= 0.98"""
+
+
+def _measure(name: str, t: float) -> Callable:
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, "letter_pairs_400", 4)
+        found = chain.search_measure(b.db, b.queries, t, b.plan, similarity.MEASURES[name])
+        return found.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.round("score", 6).alias("score"))
+
+    return run
+
+
+_MEASURE_SQL = {
+    "dice": "2.0 * inter / nullif(q_ones + ones, 0)",
+    "kulczynski": "0.5 * (inter / nullif(q_ones, 0) + inter / nullif(ones, 0))",
+    "pearson": "(729.0 * inter - q_ones * ones) / nullif(sqrt(q_ones::DOUBLE * (729 - q_ones) * ones * (729 - ones)), 0)",
+}
+
+
+def _measure_sql(name: str, t: float) -> str:
+    return f"{oracle.base('letter_pairs_400')}\nSELECT qid, fp_id, inter, round({_MEASURE_SQL[name]}, 6)::DOUBLE AS score FROM p WHERE {_MEASURE_SQL[name]} >= {t}"
+
+
+def top_neighbours(spark, sf_dir):
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    return topk.search(b.db, b.queries, 5, b.plan).select("qid", "fp_id", F.round("score", 6).alias("score"), F.col("rank").cast("long").alias("rank"))
+
+
+_TOP_SQL = f"{oracle.base('letter_pairs')}, r AS (SELECT qid, fp_id, CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END AS sc FROM p)\nSELECT qid, fp_id, round(sc, 6)::DOUBLE AS score, row_number() OVER (PARTITION BY qid ORDER BY sc DESC, fp_id)::BIGINT AS rank FROM r QUALIFY rank <= 5"
+
+
+def family_search(spark, sf_dir):
+    """Queries grouped in families by id; each stored fingerprint's best score per family."""
+    b = bed(spark, sf_dir, "letter_pairs_400", 4)
+    families = b.queries.select("qid", F.pmod("qid", F.lit(7)).alias("family"))
+    return chain.search_family(b.db, b.queries, families, "0.70", b.plan).select("family", "fp_id", F.round("score", 6).alias("score"), "best_qid")
+
+
+_FAMILY_SQL = f"{oracle.base('letter_pairs_400')}, r AS (SELECT qid % 7 AS family, qid, fp_id, CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END AS sc FROM p WHERE inter * 10 >= uni * 7)\nSELECT family, fp_id, round(max(sc), 6)::DOUBLE AS score, arg_max(qid, (sc, -qid)) AS best_qid FROM r GROUP BY 1, 2"
+
+
+def screened_documents(spark, sf_dir):
+    """Two stages: letter-pair answers at 0.80, then the exact similarity of the word sets."""
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    docs = workload.load(spark, sf_dir, "documents")
+    words = docs.select("doc_id", F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"), 1)).alias("w"))
+
+    def verify(hits: DataFrame) -> DataFrame:
+        met = hits.join(words.select(F.col("doc_id").alias("qid"), F.col("w").alias("qw")), "qid").join(words.select(F.col("doc_id").alias("fp_id"), "w"), "fp_id")
+        inter = F.size(F.array_intersect("qw", "w"))
+        return met.select("qid", "fp_id", F.round(F.try_divide(inter, F.size(F.array_union("qw", "w"))), 6).alias("word_score")).where("word_score >= 0.5")
+
+    return chain.screen(chain.search(b.db, b.queries, "0.80", b.plan), verify)
+
+
+_SCREEN_SQL = f"{oracle.base('letter_pairs')}, w AS (SELECT doc_id, list_distinct(regexp_extract_all(lower(text), '[a-z]+')) AS w FROM documents), h AS (SELECT qid, fp_id, round(len(list_intersect(a.w, b.w)) / nullif(len(list_distinct(list_concat(a.w, b.w))), 0), 6)::DOUBLE AS word_score FROM p JOIN w a ON a.doc_id = qid JOIN w b ON b.doc_id = fp_id WHERE inter * 5 >= uni * 4)\nSELECT * FROM h WHERE word_score >= 0.5"
+
+
+def sql_functions(spark, sf_dir):
+    """The SQL names: tanimoto over word arrays, as a query."""
+    sql_names.register(spark)
+    b = bed(spark, sf_dir, "letter_pairs_400", 1)
+    encode.as_word_array(b.db, b.plan).createOrReplaceTempView("bitsim_db")
+    encode.as_word_array(b.sample, b.plan).createOrReplaceTempView("bitsim_queries")
+    return spark.sql("""SELECT q.fp_id AS qid, d.fp_id, cast(fp_common(q.words, d.words) AS BIGINT) AS inter, round(tanimoto(q.words, d.words), 6) AS score
+                        FROM bitsim_queries q JOIN bitsim_db d ON d.ones BETWEEN ceil(q.ones * 0.8BD) AND floor(q.ones / 0.8BD) WHERE tanimoto(q.words, d.words) >= 0.8D""")
+
+
+_SQLF_SQL = f"{oracle.base('letter_pairs_400')}\nSELECT qid, fp_id, inter, {oracle.SCORE} AS score FROM p WHERE inter * 5 >= uni * 4"
+
+
+def hits_report(spark, sf_dir):
+    """Answers at 0.80 by language and source with all subtotals."""
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    docs = workload.load(spark, sf_dir, "documents").select(F.col("doc_id").alias("fp_id"), "lang", "source")
+    return report.hits_cube(chain.search(b.db, b.queries, "0.80", b.plan).join(docs, "fp_id")).select("lang", "source", "n", F.round("mean_score", 6).alias("mean_score"))
+
+
+_REPORT_SQL = f"{oracle.base('letter_pairs')}\nSELECT lang, source, count(*)::BIGINT AS n, round(avg(CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END), 6)::DOUBLE AS mean_score FROM p JOIN documents ON doc_id = fp_id WHERE inter * 5 >= uni * 4 GROUP BY CUBE (lang, source)"
+
+_APPLIED = {  # encoder -> (width in SQL, threshold with answers beside the query itself)
+    "basket": ("150", "0.50"), "hour_of_week": ("168", "0.50"), "event_hours": ("120", "0.60"), "page_pairs": ("729", "0.80"),
+    "turn_pairs": ("729", "0.80"), "sign_bits": ("64", "0.50"), "hashed_words_881": ("881", "0.70"), "hashed_words_1024": ("1024", "0.70"), "hashed_words_2048": ("2048", "0.70"),
+}
+_APPLIED_NAMES = {"basket": "similar_customers", "hour_of_week": "similar_users_week", "event_hours": "similar_users_events", "page_pairs": "similar_pages", "turn_pairs": "similar_turns", "sign_bits": "embedding_neighbours", "hashed_words_881": "similar_words_881", "hashed_words_1024": "similar_words_1024", "hashed_words_2048": "similar_words_2048"}
+
+_Q = {
+    "full_scan_070": (_full("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),
+    "full_scan_each_090": (_each(full_scan, "letter_pairs", "0.90", 1), _each_sql("letter_pairs", "0.90")),
+    "range_070": (_range("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),
+    "range_theta_080": (_range("letter_pairs", "0.80", join="theta"), oracle.answers("letter_pairs", "0.80")),
+    "range_each_090": (_each(range_search, "letter_pairs", "0.90", 1), _each_sql("letter_pairs", "0.90")),
+    "inverted_070": (_inverted("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),
+    "inverted_split4_080": (_inverted("letter_pairs", "0.80", parts=4), oracle.answers("letter_pairs", "0.80")),
+    "inverted_varbyte_080": (_inverted("letter_pairs", "0.80", codec="varbyte"), oracle.answers("letter_pairs", "0.80")),
+    "inverted_range_080": (_inverted("letter_pairs", "0.80", range_filter=True), oracle.answers("letter_pairs", "0.80")),
+    "chain2_070": (_chain("letter_pairs", "0.70", 2), oracle.answers("letter_pairs", "0.70")),
+    "chain4_070": (_chain("letter_pairs", "0.70", 4), oracle.answers("letter_pairs", "0.70")),
+    "chain4_080": (_chain("letter_pairs", "0.80", 4), oracle.answers("letter_pairs", "0.80")),
+    "chain4_100": (_chain("letter_pairs", "1.00", 4), oracle.answers("letter_pairs", "1.00")),
+    "chain8_080": (_chain("letter_pairs", "0.80", 8), oracle.answers("letter_pairs", "0.80")),
+    "chain4_tier2_080": (_chain("letter_pairs_400", "0.80", 4, prefilter_tier2=True), oracle.answers("letter_pairs_400", "0.80")),
+    "chain2_split_080": (_split("letter_pairs", "0.80", 2), oracle.answers("letter_pairs", "0.80")),
+    "chain4_split_080": (_split("letter_pairs", "0.80", 4), oracle.answers("letter_pairs", "0.80")),
+    "chain_each_090": (_each(chain, "letter_pairs", "0.90", 4), _each_sql("letter_pairs", "0.90")),
+    "chain_auto_075": (_auto("letter_pairs", "0.75"), oracle.answers("letter_pairs", "0.75")),
+    "chain_auto_080": (_auto("letter_pairs", "0.80"), oracle.answers("letter_pairs", "0.80")),
+    "answers_by_threshold": (answers_by_threshold, _BY_T_SQL),
+    "accuracy_all": (accuracy_all, _ACC_SQL),
+    "bound_check": (bound_check, "SELECT 0::BIGINT AS violations"),
+    "volume_by_method": (volume_by_method, _VOLUME_SQL),
+    "fragments_k2": (_fragments("letter_pairs", 2, "0.80"), oracle.fragments("letter_pairs", 729, 2, "0.80")),
+    "fragments_k4": (_fragments("letter_pairs", 4, "0.80"), oracle.fragments("letter_pairs", 729, 4, "0.80")),
+    "ablation_order": (_fragments("letter_pairs_400", 4, "0.70", False), oracle.fragments("letter_pairs_400", 729, 4, "0.70", False)),
+    "fragments_400_k4": (_fragments("letter_pairs_400", 4, "0.70"), oracle.fragments("letter_pairs_400", 729, 4, "0.70")),
+    "filtration_k4": (filtration, _FILTRATION_SQL),
+    "index_sizes": (index_sizes, _SIZES_SQL),
+    "posting_volume": (posting_volume, _POSTING_SQL),
+    "ones_histogram": (_sparse_query("letter_pairs", lambda s, m: stats.ones_histogram(s)), f"{oracle.base('letter_pairs')}\nSELECT ones, count(*)::BIGINT AS n FROM o GROUP BY 1"),
+    "column_profile": (column_profile, _PROFILE_SQL),
+    "column_summary": (column_summary, _COLSUM_SQL),
+    "bit_order": (bit_order, _ORDER_SQL),
+    "sample_compare": (sample_compare, _SAMPLE_SQL),
+    "tier1": (tier1, _TIER1_SQL),
+    "tier2": (tier2, _TIER2_SQL),
+    "toy_example": (toy_example, "SELECT 2::BIGINT AS fp_id, 7::BIGINT AS inter, 8::BIGINT AS uni, 5::BIGINT AS slice1, 2::BIGINT AS slice2"),
+    "near_dup_documents": (near_dup_documents, _NEAR_SQL),
+    "isolated_documents": (isolated_documents, _ISO_SQL),
+    "bench_overlap": (bench_overlap, _OVERLAP_SQL),
+    "dice_085": (_measure("dice", 0.85), _measure_sql("dice", 0.85)),
+    "kulczynski_085": (_measure("kulczynski", 0.85), _measure_sql("kulczynski", 0.85)),
+    "pearson_080": (_measure("pearson", 0.80), _measure_sql("pearson", 0.80)),
+    "top_neighbours": (top_neighbours, _TOP_SQL),
+    "family_search": (family_search, _FAMILY_SQL),
+    "screened_documents": (screened_documents, _SCREEN_SQL),
+    "sql_functions": (sql_functions, _SQLF_SQL),
+    "hits_report": (hits_report, _REPORT_SQL),
+    "similar_parts": (_chain("part_suppliers", "0.50", 2), oracle.answers("part_suppliers", "0.50")),
+}
+for _e, (_m, _t) in _APPLIED.items():
+    _Q[_APPLIED_NAMES[_e]] = (_chain(_e, _t, 2), oracle.answers(_e, _t))
+    _Q[f"ones_summary_{_e}"] = (_sparse_query(_e, _summary), _summary_sql(_e, _m))
+for _e in ("letter_pairs", "letter_pairs_400", "bench_pairs"):
+    _Q[f"ones_summary_{_e}"] = (_sparse_query(_e, _summary), _summary_sql(_e, "729"))
+
+
+def queries() -> dict[str, Callable]:
+    return {name: q for name, (q, _) in _Q.items()}
+
+
+def oracle_sql() -> dict[str, str]:
+    return {name: s for name, (_, s) in _Q.items() if s}
