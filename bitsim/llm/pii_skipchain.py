@@ -27,6 +27,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import text_chunks
 
@@ -319,7 +320,7 @@ def find_spans(texts: list[str], weights, threshold: float = 0.8) -> list[list[t
     return out
 
 
-SPANS = "array<struct<kind:string,begin:long,end:long,base:boolean>>"
+SPAN = T.StructType().add("kind", "string").add("begin", "long").add("end", "long").add("base", "boolean")
 
 
 def detect(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None, threshold: float = 0.8, redact: bool = False) -> DataFrame:
@@ -338,8 +339,8 @@ def detect(docs: DataFrame, text_col: str = "text", keep: list[str] | None = Non
             columns.append(pa.array([[dict(zip(("kind", "begin", "end", "base"), s, strict=True)) for s in x] for x in found], spans_type))
             yield pa.RecordBatch.from_arrays(columns, keep + [text_col] * redact + ["pii_spans"])
 
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema] + [f"`{text_col}` string"] * redact
-    return docs.select(*keep, text_col).mapInArrow(run, ", ".join([*fields, f"pii_spans {SPANS}"]))
+    fields = [*docs.select(*keep).schema.fields, *[T.StructField(text_col, T.StringType())] * redact, T.StructField("pii_spans", T.ArrayType(SPAN))]
+    return docs.select(*keep, text_col).mapInArrow(run, T.StructType(fields))
 
 
 def redacted(text: str, spans: list[tuple[str, int, int, bool]]) -> str:

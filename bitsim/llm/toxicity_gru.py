@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import ALNUM, LOWER, mix, text_buffers, text_chunks, word_hashes, word_spans
 
@@ -322,8 +323,7 @@ def score(docs: DataFrame, model: Model, text_col: str = "text", out: str = "sco
         for rows, data, offsets in text_chunks(batches, text_col):
             yield pa.RecordBatch.from_arrays([*(rows.column(i) for i in range(len(names))), pa.array(own.scores(data, offsets), pa.float64())], [*names, out])
 
-    fields = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema]
-    return docs.mapInArrow(run, ", ".join([*fields, f"{out} double"]))
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(out, T.DoubleType())]))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:

@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import ALNUM, gram_hashes, mix, text_buffers, text_chunks, word_hashes, word_spans
 
@@ -130,7 +131,7 @@ def _blocks(benchmark: DataFrame, item_id: str, text: str, block_words: int):
     yield ids, words
 
 
-def _scan(docs: DataFrame, prints, text: str, with_spans: bool) -> DataFrame:
+def _scan(docs: DataFrame, prints, text: str, with_text_out: bool) -> DataFrame:
     """Adds n_words, the ids of items found, and hit word ranges (start, end) of each row."""
     kept = [c for c in docs.columns if c != text]
     schema = docs.select(*kept).schema
@@ -153,13 +154,14 @@ def _scan(docs: DataFrame, prints, text: str, with_spans: bool) -> DataFrame:
             for r, b, e in zip(of.tolist(), begin.tolist(), end.tolist(), strict=True):
                 ranges[r].append({"begin": b - int(word_offsets[r]), "end": e - int(word_offsets[r])})
             yield pa.RecordBatch.from_arrays(
-                [rows.column(rows.schema.get_field_index(c)) for c in kept] + ([rows.column(rows.schema.get_field_index(text))] if with_spans else [])
+                [rows.column(rows.schema.get_field_index(c)) for c in kept] + ([rows.column(rows.schema.get_field_index(text))] if with_text_out else [])
                 + [pa.array(np.diff(word_offsets), pa.int64()), pa.array([sorted(set(x)) for x in names], pa.list_(pa.string())), pa.array(ranges, pa.list_(pa.struct([("begin", pa.int64()), ("end", pa.int64())])))],
-                kept + [text] * with_spans + ["bench_words", "bench_items", "bench_ranges"],
+                kept + [text] * with_text_out + ["bench_words", "bench_items", "bench_ranges"],
             )
 
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema) + (f", `{text}` string" if with_spans else "")
-    return docs.mapInArrow(run, f"{fields}, bench_words long, bench_items array<string>, bench_ranges array<struct<begin:long,end:long>>")
+    ranges = T.ArrayType(T.StructType().add("begin", "long").add("end", "long"))
+    found = [T.StructField("bench_words", T.LongType()), T.StructField("bench_items", T.ArrayType(T.StringType())), T.StructField("bench_ranges", ranges)]
+    return docs.mapInArrow(run, T.StructType([*schema.fields, *[T.StructField(text, T.StringType())] * with_text_out, *found]))
 
 
 def _union_length(spans):
