@@ -84,10 +84,10 @@ def search_split(slices: list[DataFrame], queries: DataFrame, t, plan: SlicePlan
         ones = bounds.compatible(qs, t, plan.m)
         for j in range(1, plan.k):
             words = plan.word_columns[j]
-            own = pruned(slices[j], ones).select("fp_id", F.col("ones").alias("ones_r"), *words)
+            own = pruned(slices[j], ones).select(F.col("fp_id").alias("id_r"), F.col("ones").alias("ones_r"), *words)
             if hint:
                 own = own.hint(hint)
-            met = alive.join(own, (alive["fp_id"] == own["fp_id"]) & (alive["ones"] == own["ones_r"])).drop(own["fp_id"]).drop("ones_r")
+            met = alive.join(own, (F.col("fp_id") == F.col("id_r")) & (F.col("ones") == F.col("ones_r"))).drop("id_r", "ones_r")
             query_side = qs.select("qid", *(f"q_{c}" for c in [*plan.counts[j:], *words]))
             met = met.join(F.broadcast(query_side), "qid")
             common = slice_common(plan, j)

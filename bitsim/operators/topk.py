@@ -16,6 +16,7 @@ def rank(answers: DataFrame, n: int) -> DataFrame:
 
 def search(db: DataFrame, queries: DataFrame, n: int, plan: SlicePlan, steps=(*THRESHOLDS[::2], "0.5", "0.3"), empty_score: float = 1.0) -> DataFrame:
     """(qid, fp_id, inter, uni, score, rank): answers at t that number n or more hold the n best; the rest go on."""
+    db = db.persist()  # read once for every step
     left, done = queries, None
     for t in steps:
         found = rank(chain.search(db, left, t, plan, empty_score), n)
