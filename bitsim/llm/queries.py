@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import license_scan, mixing, near_dedup, pii_skipchain, topk_segments, toxicity_gru, url_rules, winnowing
+from . import katz, license_scan, mixing, near_dedup, pii_skipchain, token_offsets, topk_segments, toxicity_gru, url_rules, winnowing
 
 
 def _table(spark, sf_dir, name):
@@ -15,6 +15,10 @@ def op1_skipchain(spark, sf_dir):
     return pii_skipchain.pii_report(_table(spark, sf_dir, "documents"))
 
 
+def op2_offsets(spark, sf_dir):
+    return token_offsets.token_report(_table(spark, sf_dir, "documents"))
+
+
 def op3_bigru(spark, sf_dir):
     return toxicity_gru.toxicity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
@@ -66,6 +70,10 @@ FROM dw LEFT JOIN hits USING (n) LEFT JOIN its USING (n)
 """
 
 
+def op9_katz(spark, sf_dir):
+    return katz.score_documents(_table(spark, sf_dir, "documents"))
+
+
 def op10_segments(spark, sf_dir):
     return topk_segments.top_k(_table(spark, sf_dir, "embeddings"))
 
@@ -73,8 +81,10 @@ def op10_segments(spark, sf_dir):
 def queries():
     return {
         "op6_setsim": op6_setsim,
+        "op9_katz": op9_katz,
         "op10_segments": op10_segments,
         "op1_skipchain": op1_skipchain,
+        "op2_offsets": op2_offsets,
         "op3_bigru": op3_bigru,
         "op5_multiindex": op5_multiindex,
         "op4_url_rules": op4_url_rules,

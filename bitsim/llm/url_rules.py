@@ -7,7 +7,8 @@ interval of the sorted paths, so both tests are the same range join. Each is one
 intervals' begin and end events are merged with the urls' keys in one window order, and the stack
 of open intervals is kept as one column for each nesting level (the last push or pop of a level is
 its state). The first sweep gives each url the stack of rule hosts above it; one further sweep per
-level finds the deepest path of that host. The longest fitting rule wins.
+level finds the deepest path of that host. The longest fitting rule (host and path
+together) wins, of equally long ones the one with the longer host.
 
 A sweep is partitioned by (top label or rule host, salt): urls are dealt over the salts, and only
 the rules' events are repeated for each salt, so one host may hold any share of the rows.
