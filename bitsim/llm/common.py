@@ -13,6 +13,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 CHUNK_BYTES = 2 << 20
+HASH_WORDS = 400_000
 
 #: Byte classes. All bytes of multi-byte characters are word bytes in both.
 NON_SPACE = np.ones(256, bool)
@@ -127,6 +128,9 @@ def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: bo
     """A 64-bit hash of each word's bytes, A-Z lower-cased if ``fold``."""
     if not len(starts):
         return np.zeros(0, np.uint64)
+    if len(starts) > HASH_WORDS:  # bounds the work arrays
+        parts = range(0, len(starts), HASH_WORDS)
+        return np.concatenate([word_hashes(data[starts[a] : ends[min(a + HASH_WORDS, len(ends)) - 1]], starts[a : a + HASH_WORDS] - starts[a], ends[a : a + HASH_WORDS] - starts[a], fold) for a in parts])
     lens = ends - starts
     first = np.cumsum(lens) - lens
     where = np.arange(int(lens.sum())) - np.repeat(first, lens)

@@ -251,7 +251,7 @@ def train_model(texts: list[str], toxic: list[int], folds: int = 4, seed: int =
     for a, b in zip(words.offsets[:-1].tolist(), words.offsets[1:].tolist(), strict=True):
         own = np.unique(words.index[a:b])
         t = np.concatenate([tri[tri_first[i] : tri_first[i + 1]] for i in own]) if len(own) else tri[:0]
-        places_of.append(np.unique(np.concatenate([places[own].ravel(), t])))
+        places_of.append(np.unique(np.concatenate([places[own].ravel(), t])).astype(np.int32))
     rng = np.random.default_rng(seed)
     fold = np.empty(len(toxic), np.int64)
     for c in (0, 1):
