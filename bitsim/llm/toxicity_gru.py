@@ -41,6 +41,9 @@ def _keys(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, hashes: np.nda
     """Table places of words' inputs: (n, 1 + prefixes) and byte trigrams as (places, word of each)."""
     lens = ends - starts
     size = np.uint64((1 << BITS) - 1)
+    if len(starts):  # only the bytes from the first to the last of these words, if they lie close
+        begin, end = int(starts.min()), int(ends.max())
+        data, starts = data[begin:end], starts - begin
     low = LOWER[np.concatenate([data, np.zeros(8, np.uint8)])]
     columns = [hashes & size]
     value = np.zeros(len(starts), np.uint64)
@@ -56,10 +59,17 @@ def _keys(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, hashes: np.nda
     return np.stack(columns, 1).astype(np.int64), (mix(tri + np.uint64(9 << 56)) & size).astype(np.int64), word, count
 
 
-def word_inputs(table: np.ndarray, data, starts, ends, hashes) -> np.ndarray:
+def word_keys(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, hashes: np.ndarray, step: int = 50_000):
+    """(places, trigram places, trigrams of each word) in narrow types, made in pieces of ``step`` words."""
+    parts = [_keys(data, starts[a : a + step], ends[a : a + step], hashes[a : a + step]) for a in range(0, max(len(starts), 1), step)]
+    places, tri, _, count = zip(*parts, strict=True)
+    return np.concatenate([x.astype(np.int32) for x in places]), np.concatenate([x.astype(np.int32) for x in tri]), np.concatenate(count)
+
+
+def word_inputs(table: np.ndarray, keys) -> np.ndarray:
     """(n, FEATURES) evidence of each word."""
-    places, tri, word, count = _keys(data, starts, ends, hashes)
-    out = np.zeros((len(starts), FEATURES), np.float32)
+    places, tri, count = keys
+    out = np.zeros((len(places), FEATURES), np.float32)
     out[:, : places.shape[1]] = table[places]
     if len(tri):
         has = np.flatnonzero(count)
@@ -71,16 +81,58 @@ def word_inputs(table: np.ndarray, data, starts, ends, hashes) -> np.ndarray:
 
 
 class Words:
-    """Distinct words of a chunk with their spans, and each token's number among them."""
-
-    def __init__(self, data: np.ndarray, offsets: np.ndarray) -> None:
-        starts, ends, self.offsets = word_spans(data, offsets, ALNUM)
-        hashes = word_hashes(data, starts, ends)
-        self.hashes, first, self.index = np.unique(hashes, return_index=True, return_inverse=True)
-        self.data, self.starts, self.ends = data, starts[first], ends[first]
+    """Distinct words of some texts, the table places of each, and each token's number among them.
+
+    Long inputs are read in pieces of about ``piece`` bytes, so only hashes and table places stay.
+    """
+
+    def __init__(self, data: np.ndarray, offsets: np.ndarray, piece: int = 2 << 20) -> None:
+        cuts = [0]
+        while cuts[-1] < len(offsets) - 1:
+            at = cuts[-1]
+            cuts.append(min(max(at + 1, int(np.searchsorted(offsets, offsets[at] + piece, "right")) - 1), len(offsets) - 1))
+        hashes, counts = [], []
+        for text, starts, ends, at in self._pieces(data, offsets, cuts):
+            hashes.append(word_hashes(text, starts, ends))
+            counts.append(np.diff(at))
+        self.offsets = np.concatenate([[0], *counts]).cumsum()
+        joined = np.concatenate([np.zeros(0, np.uint64), *hashes])
+        distinct, index = np.unique(joined, return_inverse=True)
+        self.index = index.astype(np.int32)
+        del joined, index
+        known, keys, done = np.zeros(len(distinct), bool), [], 0
+        for (text, starts, ends, _), own in zip(self._pieces(data, offsets, cuts), hashes, strict=True):
+            number = self.index[done : done + len(own)]
+            done += len(own)
+            new, first = np.unique(number, return_index=True)
+            fresh = ~known[new]
+            new, first = new[fresh], first[fresh]
+            known[new] = True
+            keys.append((new, *word_keys(text, starts[first], ends[first], own[first])))
+        self.keys = self._in_order(keys, len(distinct))
+
+    @staticmethod
+    def _pieces(data, offsets, cuts):
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            text = data[offsets[a] : offsets[b]]
+            yield text, *word_spans(text, offsets[a : b + 1] - offsets[a], ALNUM)
+
+    @staticmethod
+    def _in_order(keys, n: int):
+        """Keys of the pieces' words in the order of the distinct words."""
+        if len(keys) == 1:
+            return keys[0][1:]
+        number = np.concatenate([np.zeros(0, np.int64), *(k[0] for k in keys)])
+        order = np.argsort(number, kind="stable")
+        places = np.concatenate([np.zeros((0, 1 + len(PREFIXES)), np.int32), *(k[1] for k in keys)])[order]
+        count = np.concatenate([np.zeros(0, np.int64), *(k[3] for k in keys)])
+        tri = np.concatenate([np.zeros(0, np.int32), *(k[2] for k in keys)])
+        first, count = (np.cumsum(count) - count)[order], count[order]
+        at = np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count) + np.repeat(first, count)
+        return places, tri[at], count
 
     def inputs(self, table: np.ndarray) -> np.ndarray:
-        return word_inputs(table, self.data, self.starts, self.ends, self.hashes)
+        return word_inputs(table, self.keys)
 
 
 def windows(word_offsets: np.ndarray):
@@ -214,20 +266,29 @@ class Model:
     def __init__(self, table: np.ndarray | None, weights: dict | None, scale: tuple[float, float]) -> None:
         self.table, self.weights, self.scale = table, weights, scale
 
-    def logits(self, words: Words, inputs: np.ndarray | None = None) -> np.ndarray:
-        """Largest window logit of each row; -inf without words."""
+    def logits(self, words: Words, inputs: np.ndarray | None = None, rows: np.ndarray | None = None) -> np.ndarray:
+        """Largest window logit of each row (or of ``rows`` only); -inf without words."""
         x = words.inputs(self.table) if inputs is None else inputs
         w = self.weights
         zero = np.zeros((1, 3 * HIDDEN), np.float32)
-        table_f, table_b = np.concatenate([x @ w["fx"] + w["fc"], zero]), np.concatenate([x @ w["bx"] + w["bc"], zero])
+        project = lambda x: (np.concatenate([x @ w["fx"] + w["fc"], zero]), np.concatenate([x @ w["bx"] + w["bc"], zero]))
+        many = len(x) > 200_000  # then only the words of some windows at a time
+        tables = None if many else project(x)
         first, length, row = windows(words.offsets)
+        if rows is not None:
+            on = np.isin(row, rows)
+            first, length, row = first[on], length[on], row[on]
         out = np.full(len(words.offsets) - 1, -np.inf)
         index = np.append(words.index, len(x))
         for a in range(0, len(first), 4096):
             f, n = first[a : a + 4096], length[a : a + 4096]
             at = f[:, None] + np.arange(WINDOW)[None, :]
             valid = np.arange(WINDOW)[None, :] < n[:, None]
-            logit, _ = forward(w, table_f, table_b, index[np.where(valid, at, len(index) - 1)], valid)
+            own = index[np.where(valid, at, len(index) - 1)]
+            if many:
+                used, place = np.unique(own, return_inverse=True)
+                own, tables = place.reshape(own.shape), project(x[used[used < len(x)]])
+            logit, _ = forward(w, *tables, own, valid)
             np.maximum.at(out, row[a : a + 4096], logit)
         return out
 
@@ -245,23 +306,24 @@ def train_model(texts: list[str], toxic: list[int], folds: int = 4, seed: int =
         return Model(None, None, (1.0, 0.0))
     data, offsets = text_buffers(pa.array(texts, pa.string()))
     words = Words(data, offsets)
-    places, tri, tri_word, count = _keys(words.data, words.starts, words.ends, words.hashes)
+    del data
+    places, tri, count = words.keys
     tri_first = np.concatenate([[0], np.cumsum(count)])
     places_of = []
     for a, b in zip(words.offsets[:-1].tolist(), words.offsets[1:].tolist(), strict=True):
         own = np.unique(words.index[a:b])
         t = np.concatenate([tri[tri_first[i] : tri_first[i + 1]] for i in own]) if len(own) else tri[:0]
-        places_of.append(np.unique(np.concatenate([places[own].ravel(), t])).astype(np.int32))
+        places_of.append(np.unique(np.concatenate([places[own].ravel(), t])))
     rng = np.random.default_rng(seed)
     fold = np.empty(len(toxic), np.int64)
     for c in (0, 1):
         own = rng.permutation(np.flatnonzero(toxic == c))
         fold[own] = np.arange(len(own)) % folds
     first, length, row = windows(words.offsets)
-    xs, valids, targets, inputs_of = [], [], [], {}
+    xs, valids, targets, tables = [], [], [], []
     for f in range(folds):
-        inputs = words.inputs(evidence(places_of, toxic, np.flatnonzero(fold != f)))
-        inputs_of[f] = inputs
+        tables.append(evidence(places_of, toxic, np.flatnonzero(fold != f)))
+        inputs = words.inputs(tables[f])
         total = np.append(0, np.cumsum(np.maximum(inputs[words.index, 0], inputs[words.index, 3])))
         own = np.flatnonzero(fold[row] == f)
         if not len(own):
@@ -282,7 +344,7 @@ def train_model(texts: list[str], toxic: list[int], folds: int = 4, seed: int =
     logit = np.full(len(toxic), -30.0)
     for f in range(folds):
         own = np.flatnonzero(fold == f)
-        logit[own] = np.maximum(model.logits(words, inputs_of[f])[own], -30.0)
+        logit[own] = np.maximum(model.logits(words, words.inputs(tables[f]), own)[own], -30.0)
     order = np.argsort(-logit, kind="stable")
     hits = np.cumsum(toxic[order])
     f1 = 2 * hits / (np.arange(1, len(order) + 1) + toxic.sum())
