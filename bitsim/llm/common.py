@@ -11,6 +11,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 CHUNK_BYTES = 2 << 20
 HASH_WORDS = 400_000
@@ -47,6 +48,15 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Most ids of one broadcast: 8 bytes each, some 40 MB as a hashed relation.
+BROADCAST_IDS = 1_000_000
+
+
+def broadcast_if_small(ids: DataFrame, limit: int = BROADCAST_IDS) -> DataFrame:
+    """``ids`` (one BIGINT column of a written table) marked for broadcast if counted to be small; else as it is, for a shuffle join."""
+    return F.broadcast(ids) if ids.count() <= limit else ids
+
+
 def release(spark: SparkSession) -> None:
     """Lets Spark's cleaner drop the shuffle files of frames that are no longer referenced."""
     gc.collect()

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, gram_hashes, materialise, mix, text_chunks, word_hashes, word_spans
+from .common import NON_SPACE, broadcast_if_small, gram_hashes, materialise, mix, text_chunks, word_hashes, word_spans
 from .components import components
 
 HASHES, CHUNKS, LANES = 32, 8, 4
@@ -147,7 +147,7 @@ def _prefixed(classes: DataFrame, p: str) -> DataFrame:
 
 def _verified(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, k: int, num: int, den: int) -> DataFrame:
     """The pairs (a, b) whose full sets reach the threshold."""
-    involved = pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
+    involved = broadcast_if_small(materialise(pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct(), "nd-involved"))
     texts = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).alias("text_v")).join(involved, "rep", "left_semi")
 
     def sets(batches):

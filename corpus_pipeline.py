@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bitsim.llm import mixing, near_dedup, pii_skipchain, toxicity_gru, winnowing
-from bitsim.llm.common import materialise
+from bitsim.llm.common import broadcast_if_small, materialise
 
 ORACLE_SQL = None
 
@@ -32,7 +32,8 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     """The smallest id of each near-duplicate group (five words, similarity 0.8); of repeated rows one stays."""
     found = near_dedup.near_duplicates(docs, k=5).where("doc_id is not null")
     decided = materialise(found.groupBy("doc_id").agg(F.max("kept").alias("kept"), F.count("*").alias("times")), "dedup-decided")
-    out = docs.join(decided.where("not kept").select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+    gone = broadcast_if_small(decided.where("not kept").select("doc_id"))
+    out = docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
     repeated = decided.where("kept and times > 1").select("doc_id")
     if repeated.limit(1).count():
         once = out.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
