@@ -444,10 +444,10 @@ def hits_report(spark, sf_dir):
 _REPORT_SQL = f"{oracle.base('letter_pairs')}\nSELECT lang, source, count(*)::BIGINT AS n, round(avg(CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END), 6)::DOUBLE AS mean_score FROM p JOIN documents ON doc_id = fp_id WHERE inter * 5 >= uni * 4 GROUP BY CUBE (lang, source)"
 
 _APPLIED = {  # encoder -> (width in SQL, threshold with answers beside the query itself)
-    "basket": ("150", "0.50"), "hour_of_week": ("168", "0.50"), "event_hours": ("120", "0.60"), "page_pairs": ("729", "0.80"),
+    "basket": ("150", "0.50"), "hour_of_week": ("168", "0.50"), "event_hours": ("120", "0.60"), "event_props": ("100", "0.60"), "page_pairs": ("729", "0.80"),
     "turn_pairs": ("729", "0.80"), "sign_bits": ("64", "0.50"), "hashed_words_881": ("881", "0.70"), "hashed_words_1024": ("1024", "0.70"), "hashed_words_2048": ("2048", "0.70"),
 }
-_APPLIED_NAMES = {"basket": "similar_customers", "hour_of_week": "similar_users_week", "event_hours": "similar_users_events", "page_pairs": "similar_pages", "turn_pairs": "similar_turns", "sign_bits": "embedding_neighbours", "hashed_words_881": "similar_words_881", "hashed_words_1024": "similar_words_1024", "hashed_words_2048": "similar_words_2048"}
+_APPLIED_NAMES = {"basket": "similar_customers", "hour_of_week": "similar_users_week", "event_hours": "similar_users_events", "event_props": "similar_users_props", "page_pairs": "similar_pages", "turn_pairs": "similar_turns", "sign_bits": "embedding_neighbours", "hashed_words_881": "similar_words_881", "hashed_words_1024": "similar_words_1024", "hashed_words_2048": "similar_words_2048"}
 
 _Q = {
     "full_scan_070": (_full("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),

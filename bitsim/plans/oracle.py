@@ -38,6 +38,7 @@ f0 AS (SELECT o_custkey AS fp_id, (6 * (regexp_extract(p_brand, '(\\d+)$', 1)::I
     "hour_of_week": f"f0 AS (SELECT user_id AS fp_id, (24 * (isodow(ts) - 1) + hour(ts))::INTEGER AS pos FROM events), {_KEYED}",
     "event_hours": f"""ty AS (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 AS r FROM (SELECT DISTINCT event_type FROM events)),
 f0 AS (SELECT user_id AS fp_id, (24 * r + hour(ts))::INTEGER AS pos FROM events JOIN ty USING (event_type)), {_KEYED}""",
+    "event_props": f"f0 AS (SELECT * FROM (SELECT user_id AS fp_id, json_extract_string(props, '$.k')::INTEGER AS pos FROM events) WHERE pos BETWEEN 0 AND 99), {_KEYED}",
     "page_pairs": _pairs("pages", "page_id", "regexp_replace(html, '<[^>]*>', ' ', 'g')"),
     "turn_pairs": _pairs("conversations", "conv_id * 1000000 + turn", "text"),
     "bench_pairs": _pairs("benchmark", "item_id", "text"),

@@ -33,6 +33,7 @@ ENCODERS = {
     "basket": (150, lambda s, d: encode.basket(load(s, d, "orders"), load(s, d, "lineitem"), load(s, d, "part"))),
     "hour_of_week": (168, lambda s, d: encode.hour_of_week(load(s, d, "events"))),
     "event_hours": (120, lambda s, d: encode.event_hours(load(s, d, "events"))),
+    "event_props": (100, lambda s, d: encode.event_props(load(s, d, "events"))),
     "page_pairs": (729, lambda s, d: encode.page_pairs(load(s, d, "pages"))),
     "turn_pairs": (729, lambda s, d: encode.turn_pairs(load(s, d, "conversations"))),
     "bench_pairs": (729, lambda s, d: encode.bench_pairs(load(s, d, "benchmark"))),

@@ -89,6 +89,12 @@ def event_hours(events: DataFrame) -> DataFrame:
     return _grouped(events, "user_id", rank * 24 + F.hour("ts"))
 
 
+def event_props(events: DataFrame, m: int = 100) -> DataFrame:
+    """The property ``k`` (0..m-1) of a user's events, read from JSON."""
+    k = F.from_json("props", "k int")["k"]
+    return _grouped(events, "user_id", F.when((k >= 0) & (k < m), k))
+
+
 def page_pairs(pages: DataFrame) -> DataFrame:
     return letter_pairs(pages.select("page_id", F.regexp_replace("html", "<[^>]*>", " ").alias("text")), "page_id")
 
