@@ -36,7 +36,7 @@ from .toxicity_gru import bucket
 
 K, TAIL = 5, 0.5
 END, BEGIN = np.uint64(0xE4D0E4D0E4D0E4D1), np.uint64(0xBE61BE61BE61BE63)
-BLOCK_TOKENS, BLOCK_DOCS = 4_000_000, 32_000
+BLOCK_TOKENS, BLOCK_DOCS = 3_000_000, 32_000
 _ROW = "kind int, part long, block long, blob binary"
 _RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
@@ -73,30 +73,38 @@ def block_rows(words: np.ndarray, lengths: np.ndarray, ids: np.ndarray, null_id:
     """Rows of a block: for each part its words, their histories, and the documents of each pair."""
     lengths = lengths.astype(np.int64)
     ends = np.cumsum(lengths + 1) - 1
-    tokens = np.empty(int(lengths.sum() + len(lengths)), np.uint64)
-    is_end = np.zeros(len(tokens), bool)
-    is_end[ends] = True
-    tokens[~is_end] = words
-    tokens[is_end] = END
-    uniq, wid = np.unique(np.append(tokens, BEGIN), return_inverse=True)
-    begin, wid = int(wid[-1]), wid[:-1]
-    hid = np.empty(len(wid), np.int64)
-    hid[1:] = wid[:-1]
-    hid[ends - lengths] = begin
+    tokens = np.empty(int(lengths.sum() + len(lengths)) + 1, np.uint64)
+    is_word = np.ones(len(tokens), bool)
+    is_word[ends] = is_word[-1] = False
+    tokens[is_word] = words
+    tokens[ends] = END
+    tokens[-1] = BEGIN
+    del words, is_word
+    uniq, number = np.unique(tokens, return_inverse=True)
+    del tokens
     v_bits, d_bits = max(1, int(len(uniq)).bit_length()), max(1, int(len(lengths)).bit_length())
     if 2 * v_bits + d_bits > 64:
         raise ValueError("a block's pairs do not fit 64 bits")
-    doc = np.repeat(np.arange(len(lengths)), lengths + 1)
-    code = (wid.astype(np.uint64) << np.uint64(v_bits + d_bits)) | (hid.astype(np.uint64) << np.uint64(d_bits)) | doc.astype(np.uint64)
+    # word, history and document of each token in one sortable number
+    begin, wid = int(number[-1]), number[:-1].view(np.uint64)
+    code = np.empty(len(wid), np.uint64)
+    code[1:] = wid[:-1]
+    code[ends - lengths] = begin
+    code |= wid << np.uint64(v_bits)
+    del wid, number
+    code <<= np.uint64(d_bits)
+    code |= np.repeat(np.arange(len(lengths), dtype=np.uint64), lengths + 1)
     code.sort()
     first = np.flatnonzero(np.append(True, code[1:] != code[:-1]))
-    times = np.diff(np.append(first, len(code)))
+    times = np.diff(np.append(first, len(code))).astype(np.int32)
     code = code[first]
-    pair = code >> np.uint64(d_bits)
-    doc = (code & np.uint64((1 << d_bits) - 1)).astype(np.int64)
-    pair_first = np.flatnonzero(np.append(True, pair[1:] != pair[:-1]))
-    entries = np.diff(np.append(pair_first, len(pair)))
-    pair = pair[pair_first]
+    del first
+    doc = (code & np.uint64((1 << d_bits) - 1)).astype(np.int32)
+    code >>= np.uint64(d_bits)
+    pair_first = np.flatnonzero(np.append(True, code[1:] != code[:-1]))
+    entries = np.diff(np.append(pair_first, len(code))).astype(np.int32)
+    pair = code[pair_first]
+    del code
     w = (pair >> np.uint64(v_bits)).astype(np.int64)
     h = uniq[(pair & np.uint64((1 << v_bits) - 1)).astype(np.int64)]
     word_first = np.flatnonzero(np.append(True, w[1:] != w[:-1]))
@@ -173,20 +181,25 @@ def count_part(table: pa.Table, parts: int) -> pa.Table:
         first = np.cumsum(g[5], dtype=np.int64) - g[5]
         trained.append(np.add.reduceat(np.where(held[g[6]], 0, g[7]).astype(np.int64), first) if len(first) else np.zeros(0, np.int64))
     count = np.concatenate(trained)
+    for g in got:
+        g[2], g[4] = g[2][:0], len(g[4])  # merged: only the number of pairs is needed from here
     sort = np.lexsort((h_pair, w_pair))
     ws, hs = w_pair[sort], h_pair[sort]
+    del w_pair, h_pair
     new = np.ones(len(ws), bool)
     new[1:] = (ws[1:] != ws[:-1]) | (hs[1:] != hs[:-1])
     group = np.cumsum(new) - 1
     first = np.flatnonzero(new)
     c2 = np.add.reduceat(count[sort], first) if len(first) else np.zeros(0, np.int64)
     wu, hu = ws[first], hs[first]
+    del ws, hs
     w_new = np.append(True, wu[1:] != wu[:-1]) if len(wu) else np.zeros(0, bool)
     w_group, w_first = np.cumsum(w_new) - 1, np.flatnonzero(w_new)
     cw_word = np.add.reduceat(c2, w_first) if len(w_first) else np.zeros(0, np.int64)
     cw = cw_word[w_group]
-    pair_group = np.empty(len(ws), np.int64)
+    pair_group = np.empty(len(sort), np.int32)
     pair_group[sort] = group
+    del sort, group, new, count, trained
     # statistics: words and pairs of each count class, their sums
     train_docs = sum(int((~h).sum()) for g, h in zip(got, helds, strict=True) if len(g) > 8)
     out.append((0, own, 0, squeeze(counts_of_counts(cw_word), counts_of_counts(c2), np.array([cw_word.sum(), train_docs]))))
@@ -194,7 +207,7 @@ def count_part(table: pa.Table, parts: int) -> pa.Table:
     at, asked = 0, []
     log = np.log10
     for b, g, held in zip(block_ids.tolist(), got, helds, strict=True):
-        n_pairs = len(g[4])
+        n_pairs = g[4]
         mine = pair_group[at : at + n_pairs]
         at += n_pairs
         entry = np.repeat(mine, g[5])
