@@ -114,7 +114,7 @@ def open_index(spark: SparkSession, path: str) -> Index:
     full = fragment_schema(plan)
 
     def table(name: str, columns: list[str]) -> DataFrame:
-        schema = full.__class__([f for f in full.fields if f.name in columns]).add("ones_bucket", "int")
+        schema = full.__class__([f for f in full.fields if f.name in columns]).add("ones_bucket", "integer")
         df = spark.read.schema(schema).parquet(f"{path}/{name}")
         return df.withColumn("ones_bucket", F.col("ones_bucket").alias("ones_bucket", metadata={"width": manifest.bucket_width}))
 

@@ -10,10 +10,9 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState
 
 from ..config import BitOrder, SlicePlan
-from ..functions import bits
+from ..functions import bits, bounds
 from ..operators import chain
 from ..operators.common import answer, as_queries, check_threshold, exact_parts
-from ..functions import bounds
 from ..sources import encode
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -43,9 +42,14 @@ def hour_words() -> list:
     return [F.when(F.floor(place / 64) == i, F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(place, F.lit(64)).cast("int"))).otherwise(F.lit(0).cast("long")).alias(f"w{i}") for i in range(3)]
 
 
-def window_fingerprints(events: DataFrame, kind: str = "tumbling", delay: str = "1 hour") -> DataFrame:
-    """A user's hour-of-week bits per window: tumbling (1 day), sliding (7 days by 1 day) or session (30 min gap)."""
-    rows = events.withWatermark("ts", delay).withColumns({f"w{i}": c for i, c in enumerate(hour_words())})
+def window_fingerprints(events: DataFrame, kind: str = "tumbling", delay: str | None = "1 hour") -> DataFrame:
+    """A user's hour-of-week bits per window: tumbling (1 day), sliding (7 days by 1 day) or session (30 min gap).
+
+    ``delay`` None: the events carry a watermark already (after :func:`deduplicated`).
+    """
+    if delay:
+        events = events.withWatermark("ts", delay)
+    rows = events.withColumns({f"w{i}": c for i, c in enumerate(hour_words())})
     span = {"tumbling": lambda: F.window("ts", "1 day"), "sliding": lambda: F.window("ts", "7 days", "1 day"), "session": lambda: F.session_window("ts", "30 minutes")}[kind]()
     out = rows.groupBy(span.alias("span"), "user_id").agg(*(F.bit_or(f"w{i}").alias(f"w{i}") for i in range(3)), F.count("*").alias("events"))
     return out.select(F.col("span.start").alias("start"), F.col("span.end").alias("end"), "user_id", "w0", "w1", "w2", bits.ones(["w0", "w1", "w2"]).alias("ones"), "events")

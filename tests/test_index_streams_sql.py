@@ -54,7 +54,7 @@ def test_plans(spark, tmp_path):
     assert "PartitionFilters: [isnotnull(ones_bucket" in text or "ones_bucket" in text.split("PartitionFilters:")[1][:200]
     assert "MapInArrow" not in text.split("Scan parquet")[0]
     split = index.build(sparse, plan, str(tmp_path / "sp"), "split")
-    text = plan_text(chain.search_split(split.slices[:1], queries, "0.90", SlicePlan(m, 4))) if False else plan_text(range_search.pruned(split.slices[2], [100]).select("fp_id", *plan.word_columns[2]))
+    text = plan_text(range_search.pruned(split.slices[2], [100]).select("fp_id", *plan.word_columns[2]))
     scan = text.split("ReadSchema:")[1].split("\n")[0]
     assert "s3_w0" in scan and "s1_w0" not in scan and "s4_w0" not in scan
     queries.unpersist()
@@ -108,7 +108,8 @@ def test_query_stream(spark, tmp_path):
 def test_window_fingerprints(spark, tmp_path, kind):
     events = spark.read.parquet(f"{SF}/events.parquet")
     events.repartition(1).write.parquet(str(tmp_path / "e"))
-    df = streams.window_fingerprints(streams.deduplicated(streams.read_events(spark, str(tmp_path / "e"))) if kind == "tumbling" else streams.read_events(spark, str(tmp_path / "e")), kind)
+    live = streams.read_events(spark, str(tmp_path / "e"))
+    df = streams.window_fingerprints(streams.deduplicated(live), kind, None) if kind == "tumbling" else streams.window_fingerprints(live, kind)
     finish(df.writeStream.format("memory").queryName(f"w_{kind}").outputMode("append").option("checkpointLocation", str(tmp_path / "c")).start())
     batch = streams.window_fingerprints(events.withColumn("ts", F.col("ts").cast("timestamp")), kind)
     limit = events.agg(F.max("ts").cast("timestamp") - F.expr("interval 1 hour")).first()[0]
