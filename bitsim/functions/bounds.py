@@ -44,7 +44,6 @@ def expand(queries: DataFrame, t: Threshold, m: int, ones: str = "q_ones", out:
     return queries.withColumn(out, F.explode(F.sequence(low, F.greatest(low, high))))
 
 
-def compatible(queries: DataFrame, t: Threshold, m: int, ones: str = "q_ones") -> list[int]:
-    """All numbers of ones any of the queries can match: at most m + 1 integers for a literal IN filter."""
-    seen = {r[0] for r in queries.select(ones).distinct().collect()}
-    return sorted({o for q in seen for o in range(lower_value(q, t), min(m, upper_value(q, t)) + 1)})
+def compatible(query_ones, t: Threshold, m: int) -> list[int]:
+    """All numbers of ones that queries with these numbers can match: at most m + 1 integers for a literal IN filter."""
+    return sorted({o for q in query_ones for o in range(lower_value(q, t), min(m, upper_value(q, t)) + 1)})

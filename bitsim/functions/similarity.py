@@ -22,6 +22,15 @@ def at_least(num: Column, den: Column, t: Threshold) -> Column:
     return num.cast("long") * F.lit(t.den) >= den.cast("long") * F.lit(t.num)
 
 
+def reaches(inter: Column, sides: Column, t: Threshold) -> Column:
+    """inter / (sides - inter) >= t, where ``sides`` is the ones of both vectors together.
+
+    inter * den >= (sides - inter) * num is inter * (num + den) >= sides * num: the common ones stand
+    once in the test, which keeps the generated code of a pair short.
+    """
+    return inter.cast("long") * F.lit(t.num + t.den) >= sides.cast("long") * F.lit(t.num)
+
+
 def dice(c: Column, a: Column, b: Column) -> Column:
     return F.try_divide(2 * c, a + b)
 

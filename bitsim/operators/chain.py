@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..config import SlicePlan, Threshold
 from ..functions import bits, bounds, similarity
 from ..functions.bits import total
-from .common import answer, check_threshold, exact_parts, in_blocks
+from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, ones_of
 from .range_search import candidates, pruned
 
 
@@ -42,9 +42,17 @@ def partial(plan: SlicePlan, i: int) -> tuple[Column, Column]:
     return inter + low, sides - inter + high
 
 
+def most_common(plan: SlicePlan, i: int) -> Column:
+    """Upper bound of the common ones after i slices: the bound's numerator."""
+    low, _ = rest(plan, i)
+    exact = [slice_common(plan, j) for j in range(i)]
+    return total(exact + ([low] if i < plan.k else []))
+
+
 def keeps(plan: SlicePlan, i: int, t: Threshold) -> Column:
-    num, den = partial(plan, i)
-    return similarity.at_least(num, den, t)
+    """Bound after i slices >= t. Smaller and larger counts add up to both sides' ones, so the bound's
+    denominator is the ones of both vectors less its numerator, and one comparison decides."""
+    return similarity.reaches(most_common(plan, i), both_ones(), t)
 
 
 def condition(plan: SlicePlan, t: Threshold, prefilter: bool = False) -> Column:
@@ -59,12 +67,14 @@ def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: f
     """Wide layout: all slices stand in one row; each pair stops at the first slice that fails."""
     t = check_threshold(t)
 
+    seen = ones_of(queries)
+
     def block(qs: DataFrame) -> DataFrame:
-        pairs = candidates(db, qs, t, plan.m).where(condition(plan, t, prefilter_tier2))
+        pairs = candidates(db, qs, t, plan.m, seen).where(condition(plan, t, prefilter_tier2))
         inter, uni = exact_parts(plan)
         return answer(pairs.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
 
-    return in_blocks(queries, block)
+    return in_blocks(queries, block, size=sum(seen.values()))
 
 
 def search_split(slices: list[DataFrame], queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, hint: str | None = None) -> DataFrame:
@@ -74,14 +84,14 @@ def search_split(slices: list[DataFrame], queries: DataFrame, t, plan: SlicePlan
     Only ids and running sums travel between slices; the queries' words are joined again by broadcast.
     """
     t = check_threshold(t)
+    seen = ones_of(queries)
 
     def block(qs: DataFrame) -> DataFrame:
-        low, high = rest(plan, 1)
         inter = slice_common(plan, 0)
-        alive = candidates(slices[0], qs, t, plan.m).where(keeps(plan, 1, t))
+        alive = candidates(slices[0], qs, t, plan.m, seen).where(keeps(plan, 1, t))
         counts = [c for i, c in enumerate(plan.counts) if i >= 1]
         alive = alive.select("qid", "fp_id", "ones", inter.alias("inter"), (F.col("q_c1") + F.col("c1") - inter).alias("uni"), *counts)
-        ones = bounds.compatible(qs, t, plan.m)
+        ones = bounds.compatible(seen, t, plan.m)
         for j in range(1, plan.k):
             words = plan.word_columns[j]
             own = pruned(slices[j], ones).select(F.col("fp_id").alias("id_r"), F.col("ones").alias("ones_r"), *words)
@@ -98,7 +108,7 @@ def search_split(slices: list[DataFrame], queries: DataFrame, t, plan: SlicePlan
             alive = met.where(similarity.at_least(F.col("inter") + low, F.col("uni") + high, t)).select("qid", "fp_id", "ones", "inter", "uni", *plan.counts[j + 1 :])
         return answer(alive, empty_score)
 
-    return in_blocks(queries, block)
+    return in_blocks(queries, block, size=sum(seen.values()))
 
 
 def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:

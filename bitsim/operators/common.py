@@ -20,6 +20,11 @@ def as_queries(fragments: DataFrame, plan: SlicePlan, id_col: str = "fp_id") ->
     return fragments.select(F.col(id_col).alias("qid"), *(F.col(c).alias(f"q_{c}") for c in names))
 
 
+def ones_of(queries: DataFrame, ones: str = "q_ones") -> dict[int, int]:
+    """Queries by number of ones (at most m + 1 entries): one small job tells both size and bounds."""
+    return {r[0]: r[1] for r in queries.groupBy(ones).count().collect()}
+
+
 def in_blocks(queries: DataFrame, search: Callable[[DataFrame], DataFrame], block: int = QUERY_BLOCK, size: int | None = None) -> DataFrame:
     """``search`` of the queries, which it broadcasts: checked to be at most about ``block`` rows a time."""
     n = queries.count() if size is None else size
@@ -33,6 +38,10 @@ def in_blocks(queries: DataFrame, search: Callable[[DataFrame], DataFrame], bloc
     return out
 
 
+def both_ones() -> Column:
+    return F.col("q_ones") + F.col("ones")
+
+
 def exact_parts(plan: SlicePlan) -> tuple[Column, Column]:
     """(inter, uni) of a joined pair over all words."""
     inter = bits.common_ones([f"q_{c}" for c in plan.all_words], plan.all_words)

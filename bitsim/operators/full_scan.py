@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..config import SlicePlan, Threshold
 from ..functions import similarity
-from .common import answer, exact_parts, in_blocks
+from .common import answer, both_ones, exact_parts, in_blocks
 
 
 def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
@@ -18,7 +18,7 @@ def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: f
 
     def block(qs: DataFrame) -> DataFrame:
         inter, uni = exact_parts(plan)
-        pairs = db.crossJoin(F.broadcast(qs)).where(similarity.at_least(inter, uni, t))
+        pairs = db.crossJoin(F.broadcast(qs)).where(similarity.reaches(inter, both_ones(), t))
         return answer(pairs.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
 
     return in_blocks(queries, block)
@@ -33,6 +33,6 @@ def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_sco
         for c in queries.columns:
             one = one.withColumn(c, F.lit(q[c]).cast(queries.schema[c].dataType))
         inter, uni = exact_parts(plan)
-        hits = one.where(similarity.at_least(inter, uni, t))
+        hits = one.where(similarity.reaches(inter, both_ones(), t))
         out.append(answer(hits.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score))
     return reduce(DataFrame.unionByName, out) if out else search(db, queries, t, plan, empty_score)

@@ -116,6 +116,8 @@ def open_index(spark: SparkSession, path: str) -> Index:
     def table(name: str, columns: list[str]) -> DataFrame:
         schema = full.__class__([f for f in full.fields if f.name in columns]).add("ones_bucket", "integer")
         df = spark.read.schema(schema).parquet(f"{path}/{name}")
+        never_null = [*plan.counts, *plan.all_words]  # a file's columns count as nullable; see fragment_schema
+        df = df.select(*(F.coalesce(c, F.lit(0).cast(df.schema[c].dataType)).alias(c) if c in never_null else c for c in df.columns))
         return df.withColumn("ones_bucket", F.col("ones_bucket").alias("ones_bucket", metadata={"width": manifest.bucket_width}))
 
     if manifest.layout == "wide":

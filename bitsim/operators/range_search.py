@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..config import SlicePlan
 from ..functions import bounds, similarity
-from .common import answer, check_threshold, exact_parts, in_blocks
+from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, ones_of
 
 
 def pruned(db: DataFrame, ones: list[int]) -> DataFrame:
@@ -29,9 +29,9 @@ def bucket_width(db: DataFrame) -> int | None:
     return db.schema["ones_bucket"].metadata.get("width")
 
 
-def candidates(db: DataFrame, queries: DataFrame, t, m: int) -> DataFrame:
+def candidates(db: DataFrame, queries: DataFrame, t, m: int, query_ones: dict[int, int] | None = None) -> DataFrame:
     """Pairs inside the bounds, by an equi-join on ones with the expanded queries."""
-    ones = bounds.compatible(queries, t, m)
+    ones = bounds.compatible(ones_of(queries) if query_ones is None else query_ones, t, m)
     expanded = bounds.expand(queries, t, m, out="q_match")
     return pruned(db, ones).join(F.broadcast(expanded), F.col("ones") == F.col("q_match")).drop("q_match")
 
@@ -39,16 +39,17 @@ def candidates(db: DataFrame, queries: DataFrame, t, m: int) -> DataFrame:
 def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, join: str = "equi") -> DataFrame:
     """``join='theta'`` states the bounds as a condition instead (a check of the expansion)."""
     t = check_threshold(t)
+    seen = ones_of(queries)
 
     def block(qs: DataFrame) -> DataFrame:
         if join == "theta":
             pairs = db.join(F.broadcast(qs), bounds.predicate(F.col("q_ones"), F.col("ones"), t))
         else:
-            pairs = candidates(db, qs, t, plan.m)
+            pairs = candidates(db, qs, t, plan.m, seen)
         inter, uni = exact_parts(plan)
-        return answer(pairs.where(similarity.at_least(inter, uni, t)).select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
+        return answer(pairs.where(similarity.reaches(inter, both_ones(), t)).select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
 
-    return in_blocks(queries, block)
+    return in_blocks(queries, block, size=sum(seen.values()))
 
 
 def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
@@ -61,5 +62,5 @@ def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_sco
         for c in queries.columns:
             one = one.withColumn(c, F.lit(q[c]).cast(queries.schema[c].dataType))
         inter, uni = exact_parts(plan)
-        out.append(answer(one.where(similarity.at_least(inter, uni, t)).select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score))
+        out.append(answer(one.where(similarity.reaches(inter, both_ones(), t)).select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score))
     return reduce(DataFrame.unionByName, out) if out else search(db, queries, t, plan, empty_score)

@@ -13,10 +13,13 @@ def sparse_schema(id_type: T.DataType | None = None) -> T.StructType:
 
 
 def fragment_schema(plan: SlicePlan) -> T.StructType:
-    """fp_id, ones, ones per slice, and the words of each slice as flat columns."""
-    fields = [T.StructField("fp_id", T.LongType()), T.StructField("ones", T.IntegerType())]
-    fields += [T.StructField(c, T.IntegerType()) for c in plan.counts]
-    return T.StructType(fields + [T.StructField(c, T.LongType()) for c in plan.all_words])
+    """fp_id, ones, ones per slice, and the words of each slice as flat columns.
+
+    Counts and words are never null: without null checks a pair's test stays small enough for the JIT.
+    """
+    fields = [T.StructField("fp_id", T.LongType()), T.StructField("ones", T.IntegerType(), False)]
+    fields += [T.StructField(c, T.IntegerType(), False) for c in plan.counts]
+    return T.StructType(fields + [T.StructField(c, T.LongType(), False) for c in plan.all_words])
 
 
 def tier2_schema(plan: SlicePlan) -> T.StructType:
