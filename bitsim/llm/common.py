@@ -162,7 +162,3 @@ def gram_hashes(words: np.ndarray, k: int) -> np.ndarray:
         out *= _P
         out += words[i : i + n]
     return mix(out)
-
-
-def row_of(word_offsets: np.ndarray) -> np.ndarray:
-    return np.repeat(np.arange(len(word_offsets) - 1), np.diff(word_offsets))

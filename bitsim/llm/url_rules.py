@@ -24,9 +24,6 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-_AFTER = "\\x{FF}"
-
-
 def split_url(url: Column) -> tuple[Column, Column]:
     """(host, path): host after the first ``://``, A-Z lower-cased; path up to ``?``, ``#`` or the end."""
     url = F.coalesce(url, F.lit(""))
