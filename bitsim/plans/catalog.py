@@ -128,12 +128,12 @@ def _fragments(encoder: str, k: int, t: str, rearrange: bool = True) -> Callable
 
 
 def filtration(spark, sf_dir):
-    b = bed(spark, sf_dir, "letter_pairs_400", 4)
+    b = bed(spark, sf_dir, "letter_pairs", 4)
     out = metrics.filtration(metrics.fragments(b.db, b.queries, "0.80", b.plan))
     return out.select(F.col("slice").cast("long").alias("slice"), F.col("n").cast("long").alias("n"), F.round("dropped", 6).alias("dropped"))
 
 
-_FILTRATION_SQL = f"""{oracle.sliced('letter_pairs_400', 729, 4, '0.80')},
+_FILTRATION_SQL = f"""{oracle.sliced('letter_pairs', 729, 4, '0.80')},
 n AS (SELECT (s + 1)::BIGINT AS slice, sum(alive)::BIGINT AS n FROM a GROUP BY 1)
 SELECT slice, n, round(1 - (lead(n) OVER (ORDER BY slice))::DOUBLE / nullif(n, 0), 6) AS dropped FROM n"""
 
@@ -187,16 +187,16 @@ _BY_T_SQL = f"{oracle.base('letter_pairs')}\n" + " UNION ALL ".join(f"SELECT '{t
 def accuracy_all(spark, sf_dir):
     """Every method against the full scan at 0.80: nothing missing, nothing extra."""
     t = "0.80"
-    b1, b4 = bed(spark, sf_dir, "letter_pairs_400", 1), bed(spark, sf_dir, "letter_pairs_400", 4)
+    b1, b4 = bed(spark, sf_dir, "letter_pairs", 1), bed(spark, sf_dir, "letter_pairs", 4)
     truth = full_scan.search(b1.db, b1.queries, t, b1.plan)
     out = None
-    for name, found in (("range", range_search.search(b1.db, b1.queries, t, b1.plan)), ("chain4", chain.search(b4.db, b4.queries, t, b4.plan)), ("inverted", _inverted("letter_pairs_400", t)(spark, sf_dir))):
+    for name, found in (("range", range_search.search(b1.db, b1.queries, t, b1.plan)), ("chain4", chain.search(b4.db, b4.queries, t, b4.plan)), ("inverted", _inverted("letter_pairs", t)(spark, sf_dir))):
         row = metrics.accuracy(found, truth).select(F.lit(name).alias("method"), "found", "missing", "extra", "recall", "precision")
         out = row if out is None else out.unionByName(row)
     return out
 
 
-_ACC_SQL = f"{oracle.base('letter_pairs_400')}, n AS (SELECT count(*)::BIGINT AS found FROM p WHERE inter * 5 >= uni * 4)\n" + " UNION ALL ".join(f"SELECT '{m}' AS method, found, 0::BIGINT AS missing, 0::BIGINT AS extra, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS precision FROM n" for m in ("range", "chain4", "inverted"))
+_ACC_SQL = f"{oracle.base('letter_pairs')}, n AS (SELECT count(*)::BIGINT AS found FROM p WHERE inter * 5 >= uni * 4)\n" + " UNION ALL ".join(f"SELECT '{m}' AS method, found, 0::BIGINT AS missing, 0::BIGINT AS extra, 1.0::DOUBLE AS recall, 1.0::DOUBLE AS precision FROM n" for m in ("range", "chain4", "inverted"))
 
 
 def bound_check(spark, sf_dir):
@@ -338,11 +338,11 @@ SELECT p.lang AS lang_a, r.lang AS lang_b, count(*)::BIGINT AS n FROM h JOIN doc
 
 
 def isolated_documents(spark, sf_dir):
-    b = bed(spark, sf_dir, "letter_pairs_400", 4)
+    b = bed(spark, sf_dir, "letter_pairs", 4)
     return selfjoin.isolated(b.db, "0.80", b.plan).select("fp_id", F.col("ones").cast("long").alias("ones"))
 
 
-_ISO_SQL = f"""WITH {oracle.POSITIONS['letter_pairs_400']},
+_ISO_SQL = f"""WITH {oracle.POSITIONS['letter_pairs']},
 o AS (SELECT ids.fp_id, count(f.pos)::BIGINT AS ones FROM ids LEFT JOIN f USING (fp_id) GROUP BY 1),
 x AS (SELECT a.fp_id AS a, b.fp_id AS b, count(*) AS inter FROM f a JOIN f b ON a.pos = b.pos AND a.fp_id < b.fp_id GROUP BY 1, 2),
 h AS (SELECT a, b FROM x JOIN o p ON p.fp_id = a JOIN o r ON r.fp_id = b WHERE inter * 5 >= (p.ones + r.ones - inter) * 4 UNION ALL SELECT p.fp_id, r.fp_id FROM o p JOIN o r ON p.ones = 0 AND r.ones = 0 AND p.fp_id < r.fp_id)
@@ -368,7 +368,7 @@ SELECT f.fp_id AS qid, fd.fp_id, count(*)::BIGINT AS inter, round(count(*) / any
 
 def _measure(name: str, t: float) -> Callable:
     def run(spark, sf_dir):
-        b = bed(spark, sf_dir, "letter_pairs_400", 4)
+        b = bed(spark, sf_dir, "letter_pairs", 4)
         found = chain.search_measure(b.db, b.queries, t, b.plan, similarity.MEASURES[name])
         return found.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.round("score", 6).alias("score"))
 
@@ -383,7 +383,7 @@ _MEASURE_SQL = {
 
 
 def _measure_sql(name: str, t: float) -> str:
-    return f"{oracle.base('letter_pairs_400')}\nSELECT qid, fp_id, inter, round({_MEASURE_SQL[name]}, 6)::DOUBLE AS score FROM p WHERE {_MEASURE_SQL[name]} >= {t}"
+    return f"{oracle.base('letter_pairs')}\nSELECT qid, fp_id, inter, round({_MEASURE_SQL[name]}, 6)::DOUBLE AS score FROM p WHERE {_MEASURE_SQL[name]} >= {t}"
 
 
 def top_neighbours(spark, sf_dir):
@@ -396,12 +396,12 @@ _TOP_SQL = f"{oracle.base('letter_pairs')}, r AS (SELECT qid, fp_id, CASE WHEN u
 
 def family_search(spark, sf_dir):
     """Queries grouped in families by id; each stored fingerprint's best score per family."""
-    b = bed(spark, sf_dir, "letter_pairs_400", 4)
+    b = bed(spark, sf_dir, "letter_pairs", 4)
     families = b.queries.select("qid", F.pmod("qid", F.lit(7)).alias("family"))
     return chain.search_family(b.db, b.queries, families, "0.70", b.plan).select("family", "fp_id", F.round("score", 6).alias("score"), "best_qid")
 
 
-_FAMILY_SQL = f"{oracle.base('letter_pairs_400')}, r AS (SELECT qid % 7 AS family, qid, fp_id, CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END AS sc FROM p WHERE inter * 10 >= uni * 7)\nSELECT family, fp_id, round(max(sc), 6)::DOUBLE AS score, arg_max(qid, (sc, -qid)) AS best_qid FROM r GROUP BY 1, 2"
+_FAMILY_SQL = f"{oracle.base('letter_pairs')}, r AS (SELECT qid % 7 AS family, qid, fp_id, CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END AS sc FROM p WHERE inter * 10 >= uni * 7)\nSELECT family, fp_id, round(max(sc), 6)::DOUBLE AS score, arg_max(qid, (sc, -qid)) AS best_qid FROM r GROUP BY 1, 2"
 
 
 def screened_documents(spark, sf_dir):
@@ -424,14 +424,14 @@ _SCREEN_SQL = f"{oracle.base('letter_pairs')}, w AS (SELECT doc_id, list_distinc
 def sql_functions(spark, sf_dir):
     """The SQL names: tanimoto over word arrays, as a query."""
     sql_names.register(spark)
-    b = bed(spark, sf_dir, "letter_pairs_400", 1)
+    b = bed(spark, sf_dir, "letter_pairs", 1)
     encode.as_word_array(b.db, b.plan).createOrReplaceTempView("bitsim_db")
     encode.as_word_array(b.sample, b.plan).createOrReplaceTempView("bitsim_queries")
     return spark.sql("""SELECT q.fp_id AS qid, d.fp_id, cast(fp_common(q.words, d.words) AS BIGINT) AS inter, round(tanimoto(q.words, d.words), 6) AS score
                         FROM bitsim_queries q JOIN bitsim_db d ON d.ones BETWEEN ceil(q.ones * 0.8BD) AND floor(q.ones / 0.8BD) WHERE tanimoto(q.words, d.words) >= 0.8D""")
 
 
-_SQLF_SQL = f"{oracle.base('letter_pairs_400')}\nSELECT qid, fp_id, inter, {oracle.SCORE} AS score FROM p WHERE inter * 5 >= uni * 4"
+_SQLF_SQL = f"{oracle.base('letter_pairs')}\nSELECT qid, fp_id, inter, {oracle.SCORE} AS score FROM p WHERE inter * 5 >= uni * 4"
 
 
 def hits_report(spark, sf_dir):
@@ -464,7 +464,7 @@ _Q = {
     "chain4_080": (_chain("letter_pairs", "0.80", 4), oracle.answers("letter_pairs", "0.80")),
     "chain4_100": (_chain("letter_pairs", "1.00", 4), oracle.answers("letter_pairs", "1.00")),
     "chain8_080": (_chain("letter_pairs", "0.80", 8), oracle.answers("letter_pairs", "0.80")),
-    "chain4_tier2_080": (_chain("letter_pairs_400", "0.80", 4, prefilter_tier2=True), oracle.answers("letter_pairs_400", "0.80")),
+    "chain4_tier2_080": (_chain("letter_pairs", "0.80", 4, prefilter_tier2=True), oracle.answers("letter_pairs", "0.80")),
     "chain2_split_080": (_split("letter_pairs", "0.80", 2), oracle.answers("letter_pairs", "0.80")),
     "chain4_split_080": (_split("letter_pairs", "0.80", 4), oracle.answers("letter_pairs", "0.80")),
     "chain_each_090": (_each(chain, "letter_pairs", "0.90", 4), _each_sql("letter_pairs", "0.90")),
@@ -476,8 +476,8 @@ _Q = {
     "volume_by_method": (volume_by_method, _VOLUME_SQL),
     "fragments_k2": (_fragments("letter_pairs", 2, "0.80"), oracle.fragments("letter_pairs", 729, 2, "0.80")),
     "fragments_k4": (_fragments("letter_pairs", 4, "0.80"), oracle.fragments("letter_pairs", 729, 4, "0.80")),
-    "ablation_order": (_fragments("letter_pairs_400", 4, "0.70", False), oracle.fragments("letter_pairs_400", 729, 4, "0.70", False)),
-    "fragments_400_k4": (_fragments("letter_pairs_400", 4, "0.70"), oracle.fragments("letter_pairs_400", 729, 4, "0.70")),
+    "ablation_order": (_fragments("letter_pairs", 4, "0.70", False), oracle.fragments("letter_pairs", 729, 4, "0.70", False)),
+    "fragments_k4_070": (_fragments("letter_pairs", 4, "0.70"), oracle.fragments("letter_pairs", 729, 4, "0.70")),
     "filtration_k4": (filtration, _FILTRATION_SQL),
     "index_sizes": (index_sizes, _SIZES_SQL),
     "posting_volume": (posting_volume, _POSTING_SQL),
@@ -505,7 +505,7 @@ _Q = {
 for _e, (_m, _t) in _APPLIED.items():
     _Q[_APPLIED_NAMES[_e]] = (_chain(_e, _t, 2), oracle.answers(_e, _t))
     _Q[f"ones_summary_{_e}"] = (_sparse_query(_e, _summary), _summary_sql(_e, _m))
-for _e in ("letter_pairs", "letter_pairs_400", "bench_pairs"):
+for _e in ("letter_pairs", "bench_pairs"):
     _Q[f"ones_summary_{_e}"] = (_sparse_query(_e, _summary), _summary_sql(_e, "729"))
 
 

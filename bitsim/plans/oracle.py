@@ -7,10 +7,8 @@ from ..config import Threshold
 _CODE = "(CASE WHEN {0} = ' ' THEN 0 ELSE ascii({0}) - 96 END)"
 
 
-def _pairs(table: str, id_expr: str, text_expr: str, chars: int | None = None) -> str:
+def _pairs(table: str, id_expr: str, text_expr: str) -> str:
     clean = f"regexp_replace(lower(coalesce({text_expr}, '')), '[^a-z]+', ' ', 'g')"
-    if chars:
-        clean = f"substr({clean}, 1, {chars})"
     return f"""ids AS (SELECT DISTINCT {id_expr} AS fp_id FROM {table}),
 lt AS (SELECT {id_expr} AS fp_id, string_split({clean}, '') AS c FROM {table}),
 f AS (SELECT DISTINCT fp_id, (27 * {_CODE.format('c[i]')} + {_CODE.format('c[i + 1]')})::INTEGER AS pos FROM (SELECT fp_id, c, unnest(range(1, len(c))) AS i FROM lt))"""
@@ -26,7 +24,6 @@ _KEYED = "ids AS (SELECT DISTINCT fp_id FROM f0), f AS (SELECT DISTINCT fp_id, p
 
 POSITIONS = {
     "letter_pairs": _pairs("documents", "doc_id", "text"),
-    "letter_pairs_400": _pairs("documents", "doc_id", "text", 400),
     "hashed_words_881": _words(881),
     "hashed_words_1024": _words(1024),
     "hashed_words_2048": _words(2048),

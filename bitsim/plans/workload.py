@@ -25,6 +25,7 @@ def sample_size(rows: int) -> int:
 
 ENCODERS = {
     "letter_pairs": (729, lambda s, d: encode.letter_pairs(load(s, d, "documents"))),
+    # the first 400 characters only: a small input of tests, no registered query reads it
     "letter_pairs_400": (729, lambda s, d: encode.letter_pairs(load(s, d, "documents"), chars=400)),
     "hashed_words_881": (881, lambda s, d: encode.hashed_words(load(s, d, "documents"), 881)),
     "hashed_words_1024": (1024, lambda s, d: encode.hashed_words(load(s, d, "documents"), 1024)),
