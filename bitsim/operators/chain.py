@@ -7,15 +7,13 @@ dropped could not have been an answer.
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..config import SlicePlan, Threshold
 from ..functions import bits, bounds, similarity
 from ..functions.bits import total
-from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, ones_of
+from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, one_by_one, ones_of, with_query
 from .range_search import candidates, pruned
 
 
@@ -112,17 +110,17 @@ def search_split(slices: list[DataFrame], queries: DataFrame, t, plan: SlicePlan
 
 
 def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
-    """Queries one at a time, with literal bounds and words."""
+    """Queries one at a time, each its own job, with literal bounds and words."""
     t = check_threshold(t)
-    out = []
-    for q in queries.toLocalIterator():
+
+    def one(q) -> DataFrame:
         low, high = bounds.lower_value(q.q_ones, t), min(plan.m, bounds.upper_value(q.q_ones, t))
-        one = pruned(db, list(range(low, high + 1)))
-        for c in queries.columns:
-            one = one.withColumn(c, F.lit(q[c]).cast(queries.schema[c].dataType))
         inter, uni = exact_parts(plan)
-        out.append(answer(one.where(condition(plan, t)).select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score))
-    return reduce(DataFrame.unionByName, out) if out else search(db, queries, t, plan, empty_score)
+        hits = with_query(pruned(db, list(range(low, high + 1))), q, queries).where(condition(plan, t))
+        return answer(hits.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
+
+    found = one_by_one(queries, one)
+    return search(db, queries, t, plan, empty_score) if found is None else found
 
 
 def measure_bound(plan: SlicePlan, i: int, measure) -> Column:

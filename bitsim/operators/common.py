@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from ..config import SlicePlan, Threshold
@@ -38,6 +40,37 @@ def in_blocks(queries: DataFrame, search: Callable[[DataFrame], DataFrame], bloc
     return out
 
 
+def shared_path(spark: SparkSession, label: str) -> str:
+    """A new path in the folder all executors share (``spark.checkpoint.dir``; a temporary one only where it is unset)."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not found:
+        found = f"file://{tempfile.mkdtemp(prefix='bitsim-shared-')}"
+        spark.sparkContext.setCheckpointDir(found)
+    return f"{found.rstrip('/')}/bitsim-{label}-{uuid.uuid4().hex}"
+
+
+def stored(df: DataFrame, label: str) -> DataFrame:
+    """``df`` written to the shared folder and read back."""
+    path = shared_path(df.sparkSession, label)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def with_query(db: DataFrame, q: Row, queries: DataFrame) -> DataFrame:
+    """``db`` beside one query, whose columns are literals."""
+    return db.select("*", *(F.lit(q[c]).cast(queries.schema[c].dataType).alias(c) for c in queries.columns))
+
+
+def one_by_one(queries: DataFrame, search: Callable[[Row], DataFrame]) -> DataFrame | None:
+    """``search`` of every query, one job after the other, each appended to one written table; None without queries."""
+    path, schema = shared_path(queries.sparkSession, "each"), None
+    for q in queries.toLocalIterator():
+        found = search(q)
+        found.write.mode("append").parquet(path)
+        schema = found.schema
+    return queries.sparkSession.read.schema(schema).parquet(path) if schema else None
+
+
 def both_ones() -> Column:
     return F.col("q_ones") + F.col("ones")
 

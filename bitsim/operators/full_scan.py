@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import SlicePlan, Threshold
 from ..functions import similarity
-from .common import answer, both_ones, exact_parts, in_blocks
+from .common import answer, both_ones, exact_parts, in_blocks, one_by_one, with_query
 
 
 def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
@@ -25,14 +23,13 @@ def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: f
 
 
 def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
-    """One pass over the database for each query (the baseline that re-reads): one literal query at a time."""
+    """One pass over the database for each query (the baseline that re-reads): one literal query, one job at a time."""
     t = Threshold.parse(t)
-    out = []
-    for q in queries.toLocalIterator():
-        one = db
-        for c in queries.columns:
-            one = one.withColumn(c, F.lit(q[c]).cast(queries.schema[c].dataType))
+
+    def one(q) -> DataFrame:
         inter, uni = exact_parts(plan)
-        hits = one.where(similarity.reaches(inter, both_ones(), t))
-        out.append(answer(hits.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score))
-    return reduce(DataFrame.unionByName, out) if out else search(db, queries, t, plan, empty_score)
+        hits = with_query(db, q, queries).where(similarity.reaches(inter, both_ones(), t))
+        return answer(hits.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
+
+    found = one_by_one(queries, one)
+    return search(db, queries, t, plan, empty_score) if found is None else found

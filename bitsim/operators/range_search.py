@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import SlicePlan
 from ..functions import bounds, similarity
-from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, ones_of
+from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, one_by_one, ones_of, with_query
 
 
 def pruned(db: DataFrame, ones: list[int]) -> DataFrame:
@@ -53,14 +51,14 @@ def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: f
 
 
 def search_each(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
-    """One query at a time: literal bounds become partition and row-group filters."""
+    """One query, one job at a time: literal bounds become partition and row-group filters."""
     t = check_threshold(t)
-    out = []
-    for q in queries.toLocalIterator():
+
+    def one(q) -> DataFrame:
         low, high = bounds.lower_value(q.q_ones, t), min(plan.m, bounds.upper_value(q.q_ones, t))
-        one = pruned(db, list(range(low, high + 1)))
-        for c in queries.columns:
-            one = one.withColumn(c, F.lit(q[c]).cast(queries.schema[c].dataType))
         inter, uni = exact_parts(plan)
-        out.append(answer(one.where(similarity.reaches(inter, both_ones(), t)).select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score))
-    return reduce(DataFrame.unionByName, out) if out else search(db, queries, t, plan, empty_score)
+        hits = with_query(pruned(db, list(range(low, high + 1))), q, queries).where(similarity.reaches(inter, both_ones(), t))
+        return answer(hits.select("qid", "fp_id", inter.alias("inter"), uni.alias("uni")), empty_score)
+
+    found = one_by_one(queries, one)
+    return search(db, queries, t, plan, empty_score) if found is None else found

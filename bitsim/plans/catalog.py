@@ -12,7 +12,7 @@ from ..config import THRESHOLDS, BitOrder, SlicePlan, Threshold
 from ..functions import similarity
 from ..functions import sql as sql_names
 from ..operators import chain, full_scan, index, inverted, layout, range_search, selfjoin, topk
-from ..operators.common import as_queries
+from ..operators.common import as_queries, stored
 from ..sources import encode
 from . import metrics, oracle, report, stats, strategy, workload
 
@@ -65,22 +65,16 @@ def _full(encoder: str, t: str) -> Callable:
     return run
 
 
-def _each(module, encoder: str, t: str, k: int, n: int = 5) -> Callable:
-    """Query at a time, for the first n of the sample."""
+def _each(module, encoder: str, t: str, k: int) -> Callable:
+    """Query at a time, for the whole sample; the fragments are stored once and read again for each query."""
 
     def run(spark, sf_dir):
         b = bed(spark, sf_dir, encoder, k)
-        few = as_queries(workload.sample_queries(b.db, n), b.plan)
-        return _out(module.search_each(b.db, few, t, b.plan))
+        return _out(module.search_each(stored(b.db, "fragments"), b.queries, t, b.plan))
 
     return run
 
 
-def _each_sql(encoder: str, t: str, n: int = 5) -> str:
-    th = Threshold.parse(t)
-    return f"{oracle.base(encoder)}\nSELECT qid, fp_id, inter, uni, {oracle.SCORE} AS score FROM p WHERE inter * {th.den} >= uni * {th.num} AND qid IN (SELECT qid FROM q ORDER BY md5('1-' || qid::VARCHAR) LIMIT {n})"
-
-
 def _inverted(encoder: str, t: str, parts: int = 1, codec: str = "plain", **options) -> Callable:
     def run(spark, sf_dir):
         sparse, m = workload.sparse(spark, sf_dir, encoder)
@@ -451,10 +445,10 @@ _APPLIED_NAMES = {"basket": "similar_customers", "hour_of_week": "similar_users_
 
 _Q = {
     "full_scan_070": (_full("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),
-    "full_scan_each_090": (_each(full_scan, "letter_pairs", "0.90", 1), _each_sql("letter_pairs", "0.90")),
+    "full_scan_each_090": (_each(full_scan, "letter_pairs", "0.90", 1), oracle.answers("letter_pairs", "0.90")),
     "range_070": (_range("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),
     "range_theta_080": (_range("letter_pairs", "0.80", join="theta"), oracle.answers("letter_pairs", "0.80")),
-    "range_each_090": (_each(range_search, "letter_pairs", "0.90", 1), _each_sql("letter_pairs", "0.90")),
+    "range_each_090": (_each(range_search, "letter_pairs", "0.90", 1), oracle.answers("letter_pairs", "0.90")),
     "inverted_070": (_inverted("letter_pairs", "0.70"), oracle.answers("letter_pairs", "0.70")),
     "inverted_split4_080": (_inverted("letter_pairs", "0.80", parts=4), oracle.answers("letter_pairs", "0.80")),
     "inverted_varbyte_080": (_inverted("letter_pairs", "0.80", codec="varbyte"), oracle.answers("letter_pairs", "0.80")),
@@ -467,7 +461,7 @@ _Q = {
     "chain4_tier2_080": (_chain("letter_pairs", "0.80", 4, prefilter_tier2=True), oracle.answers("letter_pairs", "0.80")),
     "chain2_split_080": (_split("letter_pairs", "0.80", 2), oracle.answers("letter_pairs", "0.80")),
     "chain4_split_080": (_split("letter_pairs", "0.80", 4), oracle.answers("letter_pairs", "0.80")),
-    "chain_each_090": (_each(chain, "letter_pairs", "0.90", 4), _each_sql("letter_pairs", "0.90")),
+    "chain_each_090": (_each(chain, "letter_pairs", "0.90", 4), oracle.answers("letter_pairs", "0.90")),
     "chain_auto_075": (_auto("letter_pairs", "0.75"), oracle.answers("letter_pairs", "0.75")),
     "chain_auto_080": (_auto("letter_pairs", "0.80"), oracle.answers("letter_pairs", "0.80")),
     "answers_by_threshold": (answers_by_threshold, _BY_T_SQL),
