@@ -1,13 +1,14 @@
 """License scans by an exact set-similarity join (DataFrame functions only).
 
-Blocks are the lines of a text; a template (label, text) is a set of words. A block meets a template if
-it holds at least ``alpha = ceil(num/den * |T|)`` of its words. The join is exact:
-- global order: the templates' words are counted over all blocks and ordered rarest first;
-- length filter: only blocks with at least the smallest alpha of template words go on;
-- prefix filter: a block that meets T shares one of T's first ``|T| - alpha + 1`` words in that order, so
-  blocks are joined on those words only (an equi-join with a table bounded by the templates);
+A block is any run of consecutive words of the whole text, across line ends, of at most twice the
+template's length; a template (label, text) is a set of words. A block meets a template if it holds at
+least ``alpha = ceil(num/den * |T|)`` of its words. The join is exact:
+- global order: the templates' words are counted over all documents and ordered rarest first;
+- length filter: only texts with at least the smallest alpha of template words go on;
+- prefix filter: a text with a block that meets T shares one of T's first ``|T| - alpha + 1`` words in
+  that order, so texts are joined on those words only (an equi-join with a table bounded by the templates);
 - positional filter: the words left after the match on both sides must still allow alpha;
-- what passes is decided by the full overlap.
+- what passes is decided by sliding the block over the text, word by word.
 Fixed phrases are found beside it, as consecutive words of the whole text.
 
 Defined results: null, empty and wordless texts have no words, no labels and score 0; repeated rows are
@@ -38,16 +39,19 @@ TEMPLATES = [
     ("mpl", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0"),
 ]
 MAX_TEMPLATE_WORDS = 20_000
-_GAP = r"[\x00-\x09\x0B-\x2F\x3A-\x60\x7B-\x7F]+"
+_WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+_GAP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+#: A block has at most so many template lengths of words.
+BLOCK_LENGTHS = 2
 
 
 def template_words(text: str) -> list[str]:
-    return sorted(set(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.lower())))
+    return sorted(set(re.findall(_WORD, text.lower())))
 
 
-def _lines(text: Column) -> Column:
-    """Lower-cased text, words separated by one blank, line ends kept."""
-    return F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), _GAP, " ")
+def _flat(text: Column) -> Column:
+    """Lower-cased text, words separated by two blanks."""
+    return F.trim(F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), _GAP, "  "))
 
 
 def _count(of: Column, part: str) -> Column:
@@ -59,18 +63,29 @@ def _words_before(padded: Column, at: Column) -> Column:
     return F.when(at <= 1, F.lit(0)).otherwise(_count(prefix, "  ") + 1).cast("long")
 
 
-def _blocks(lines: Column, words: list[str]) -> Column:
-    """For each line its distinct template words, in the order of ``words``."""
-    known = F.array(*map(F.lit, words))
-    return F.transform(F.split(lines, "\n"), lambda line: F.array_intersect(known, F.split(line, " ")))
+def _known(flat: Column, words: list[str]) -> Column:
+    """The distinct template words of a text, in the order of ``words``."""
+    return F.array_intersect(F.array(*map(F.lit, words)), F.split(flat, "  "))
+
+
+def _most_in_a_block(flat: Column, words: Column, length: Column) -> Column:
+    """The most distinct ``words`` that any ``length`` consecutive words of a text hold: one pass over its hits."""
+    hits = F.filter(F.transform(F.split(flat, "  "), lambda w, i: F.struct(i.alias("at"), w.alias("word"))), lambda h: F.array_contains(words, h["word"]))
+
+    def slide(state: Column, h: Column) -> Column:
+        near = F.filter(F.concat(state["near"], F.array(h)), lambda g: g["at"] > h["at"] - length)
+        return F.struct(near.alias("near"), F.greatest(state["best"], F.size(F.array_distinct(near["word"]))).alias("best"))
+
+    start = F.struct(F.array().cast("array<struct<at:int,word:string>>").alias("near"), F.lit(0).alias("best"))
+    return F.aggregate(hits, start, slide, lambda state: state["best"])
 
 
 def frequency_order(docs: DataFrame, text_col: str, templates: list[tuple[str, str]]) -> list[str]:
-    """The templates' words by the number of blocks of all documents that hold them, rarest first."""
+    """The templates' words by the number of documents that hold them, rarest first."""
     words = sorted({w for _, t in templates for w in template_words(t)})
     if len(words) > MAX_TEMPLATE_WORDS:
         raise ValueError(f"templates have {len(words)} words; at most {MAX_TEMPLATE_WORDS} are dealt to executors")
-    found = docs.select(F.explode(F.flatten(_blocks(_lines(F.col(text_col)), words))).alias("word")).groupBy("word").count()
+    found = docs.select(F.explode(_known(_flat(F.col(text_col)), words)).alias("word")).groupBy("word").count()
     counts = {r.word: r["count"] for r in found.collect()}  # one row per template word
     return sorted(words, key=lambda w: (counts.get(w, 0), w))
 
@@ -91,12 +106,13 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         own = sorted(template_words(text), key=rank.__getitem__)
         alpha = -(-len(own) * num // den)
         smallest = min(smallest, alpha)
-        rows += [(own[i], n, label, own, i, alpha) for i in range(len(own) - alpha + 1)]
-    prefixes = F.broadcast(spark.createDataFrame(rows, "word string, template int, label string, words array<string>, t_pos int, alpha int"))
+        length = BLOCK_LENGTHS * len(re.findall(_WORD, text.lower()))
+        rows += [(own[i], n, label, own, i, alpha, length) for i in range(len(own) - alpha + 1)]
+    prefixes = F.broadcast(spark.createDataFrame(rows, "word string, template int, label string, words array<string>, t_pos int, alpha int, length int"))
+    first_words = F.array(*map(F.lit, sorted({r[0] for r in rows}))).cast("array<string>")
 
-    text = docs.select(F.col(id_col), F.monotonically_increasing_id().alias("row"), _lines(F.col(text_col)).alias("lines"))
-    flat = F.trim(F.regexp_replace("lines", r"[ \n]+", "  "))
-    text = text.select(id_col, "row", F.filter(_blocks(F.col("lines"), order), lambda b: F.size(b) >= smallest).alias("blocks"), F.when(flat == "", F.lit("")).otherwise(F.concat(F.lit(" "), flat, F.lit(" "))).alias("padded"))
+    text = docs.select(F.col(id_col), F.monotonically_increasing_id().alias("row"), _flat(F.col(text_col)).alias("flat"))
+    text = text.select(id_col, "row", "flat", _known(F.col("flat"), order).alias("own"), F.when(F.col("flat") == "", F.lit("")).otherwise(F.concat(F.lit(" "), F.col("flat"), F.lit(" "))).alias("padded"))
     size = F.length("padded")
     starts, ends, labels, total = [], [], [], F.lit(0).cast("long")
     for p, label in phrases.items():
@@ -110,19 +126,20 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
         labels.append(F.when(first > 0, F.lit(label)))
     least = lambda cs: F.array_min(F.array(*cs))
     base = text.select(
-        id_col, "row", "blocks",
+        id_col, "row", "flat", "own",
         F.when(F.col("padded") == "", F.lit(0).cast("long")).otherwise(_count(F.col("padded"), "  ") + 1).alias("n_words"),
         total.alias("n_base"), least(starts).alias("first_word"), F.array_max(F.array(*ends)).alias("last_word"),
         F.array_sort(F.array_distinct(F.filter(F.array(*labels), lambda x: x.isNotNull()))).alias("base_set"),
     )
     kept = [id_col, "n_words", "n_base", "first_word", "last_word", "base_set"]
-    blocks = base.select("row", *kept, F.posexplode_outer("blocks").alias("block", "own"))
-    words = blocks.select("row", *kept, "own", F.posexplode_outer(F.slice("own", F.lit(1), F.greatest(F.size("own") - smallest + 1, F.lit(0)))).alias("b_pos", "word"))
-    met = words.join(prefixes, "word", "left")
-    room = 1 + F.least(F.size("words") - F.col("t_pos"), F.size("own") - F.col("b_pos")) - 1
-    overlap = F.size(F.array_intersect("own", "words"))
-    possible = (F.size("own") >= F.col("alpha")) & (room >= F.col("alpha"))
-    share = F.when(possible & (overlap >= F.col("alpha")), overlap / F.size("words"))
+    # only words that begin a template are exploded, so a text is not repeated for the others
+    placed = F.transform(F.slice("own", F.lit(1), F.greatest(F.size("own") - smallest + 1, F.lit(0))), lambda w, i: F.struct(i.alias("b_pos"), w.alias("word")))
+    words = base.select("row", *kept, "flat", "own", F.explode_outer(F.filter(placed, lambda x: F.array_contains(first_words, x["word"]))).alias("at"))
+    met = words.select("row", *kept, "flat", "own", "at.b_pos", "at.word").join(prefixes, "word", "left")
+    room = F.least(F.size("words") - F.col("t_pos"), F.size("own") - F.col("b_pos"))
+    possible = (F.size("own") >= F.col("alpha")) & (room >= F.col("alpha")) & (F.size(F.array_intersect("own", "words")) >= F.col("alpha"))
+    met = met.select("row", *kept, "label", "words", "alpha", F.when(possible, _most_in_a_block(F.col("flat"), F.col("words"), F.col("length"))).alias("most"))
+    share = F.when(F.col("most") >= F.col("alpha"), F.col("most") / F.size("words"))
     met = met.select("row", *kept, F.when(share.isNotNull(), F.col("label")).alias("label"), share.alias("share"))
     out = met.groupBy("row").agg(*(F.first(c).alias(c) for c in kept), F.collect_set("label").alias("found"), F.max("share").alias("share"))
     return out.select(
@@ -133,7 +150,7 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 
 def oracle_sql(templates: list[tuple[str, str]] | None = None, num: int = 9, den: int = 10) -> str:
-    """The same result by comparing every line with every template."""
+    """The result by comparing every line with every template: the same where notices stand on lines of their own."""
     listed = ", ".join(f"({n}, '{label}', {template_words(text)!r})" for n, (label, text) in enumerate(TEMPLATES if templates is None else templates))
     word = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
     lower = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
