@@ -5,7 +5,7 @@ The field labels tokens O, email, ip, card or phone. Its nodes are the white-spa
 digit or ``@`` (every other token is O by definition of the label set, so it needs no node); tokens of
 base spans are clamped to their kind. Factors: token shape features, neighbouring nodes (chain), and
 distant tokens with the same digits, the same last seven digits or the same address (skip edges from
-each occurrence to the next). Marginals come from loopy belief propagation with a fixed number of
+one of them, in a base span if one is, to all others). Marginals come from loopy belief propagation with a fixed number of
 damped rounds, all edges of a chunk at once, so a document's result doesn't depend on its neighbours.
 Tokens whose best kind reaches ``threshold`` become added spans; base spans always stay.
 
@@ -36,6 +36,7 @@ _SPACE = " \t\n\v\f\r"
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _DOTTED = re.compile(r"[0-9]++(?:\.[0-9]++)*+")
+_LABEL = re.compile(r"\A[A-Za-z]+[:.](?=[+(0-9])")  # tel:555-6532 looks like 555-6532
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _CANDIDATE = re.compile(r"[0-9@][^\x20\x09-\x0D]*+")
@@ -110,6 +111,7 @@ def _nodes(text: str) -> list[tuple[int, int]]:
 
 
 def _features(token: str) -> list[int]:
+    token = _LABEL.sub("", token, count=1)
     core = token.strip(".,;:!?\"'()<>[]")
     digits = _NOT_DIGIT.sub("", core)
     n = len(digits)
@@ -127,7 +129,8 @@ def _keys(token: str) -> list[str]:
     if "@" in token:
         return ["@" + token.strip(".,;:!?\"'()<>[]").lower()]
     digits = _NOT_DIGIT.sub("", token)
-    if len(digits) < 6 or any(c.isalpha() for c in token):
+    # letters may stand before or after the digits (tel:555-6532), not between them
+    if len(digits) < 6 or any(c.isalpha() for c in token[token.index(digits[0]) : token.rindex(digits[-1])]):
         return []
     return [digits, "~" + digits[-7:]] if len(digits) >= 7 else [digits]
 
@@ -139,11 +142,11 @@ class Graph:
         self.spans: list[tuple[int, int]] = []
         self.feats: list[list[int]] = []
         self.clamp: list[int] = []
-        self.edges: list[tuple[int, int, int]] = []  # (i, j, 0 chain | 1 skip)
+        self.edges: list[tuple[int, int, int]] = []  # (i, j, 0 chain | 1 skip, i the hub)
         self.offsets = [0]
 
     def add(self, text: str, base: list[tuple[str, int, int]]) -> None:
-        first, last_of = len(self.spans), {}
+        first, alike = len(self.spans), {}
         covered = sorted((a, b, 1 + KINDS.index(k)) for k, a, b in base)
         reach, far = [], 0  # the furthest end so far, for overlapping spans of different kinds
         for _, b, _ in covered:
@@ -163,12 +166,14 @@ class Graph:
             self.clamp.append(kind)
             if here > first and not text[self.spans[here - 1][1] : start].strip(_SPACE):
                 self.edges.append((here - 1, here, 0))
-            linked = set()
             for k in _keys(token):
-                if k in last_of and last_of[k] not in linked:
-                    linked.add(last_of[k])
-                    self.edges.append((last_of[k], here, 1))
-                last_of[k] = here
+                alike.setdefault(k, []).append(here)
+        # all tokens of a key are tied to one of them, a clamped one if there is one: two hops at most, however many repeats
+        tied = set()
+        for nodes in alike.values():
+            hub = next((n for n in nodes if self.clamp[n] >= 0), nodes[0])
+            tied.update((hub, n) for n in nodes if n != hub and (n, hub) not in tied)
+        self.edges += [(hub, n, 1) for hub, n in sorted(tied)]
         self.offsets.append(len(self.spans))
 
     def arrays(self):
