@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from ..config import SlicePlan, Threshold
 from ..functions import bits, bounds, similarity
 from ..functions.bits import total
+from . import blocks
 from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, one_by_one, ones_of, with_query
 from .range_search import candidates, pruned
 
@@ -61,10 +62,14 @@ def condition(plan: SlicePlan, t: Threshold, prefilter: bool = False) -> Column:
     return out
 
 
-def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, prefilter_tier2: bool = False) -> DataFrame:
-    """Wide layout: all slices stand in one row; each pair stops at the first slice that fails."""
-    t = check_threshold(t)
+def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, prefilter_tier2: bool = False, engine: str = "blocks") -> DataFrame:
+    """Wide layout: all slices stand in one row; each pair stops at the first slice that fails.
 
+    ``engine='sql'`` states the chain as a join condition (the check of the block loop).
+    """
+    t = check_threshold(t)
+    if engine == "blocks":
+        return answer(blocks.search(db, queries, t, plan, pruned, prefilter=prefilter_tier2), empty_score)
     seen = ones_of(queries)
 
     def block(qs: DataFrame) -> DataFrame:

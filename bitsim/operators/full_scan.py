@@ -7,12 +7,18 @@ from pyspark.sql import functions as F
 
 from ..config import SlicePlan, Threshold
 from ..functions import similarity
+from . import blocks
 from .common import answer, both_ones, exact_parts, in_blocks, one_by_one, with_query
 
 
-def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
-    """The database is read once; each row meets all queries of a block. t = 0 returns all pairs."""
+def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, engine: str = "blocks") -> DataFrame:
+    """The database is read once; each row meets all queries of a block. t = 0 returns all pairs.
+
+    ``engine='sql'`` states it as a nested-loop join (the check of the block loop).
+    """
     t = Threshold.parse(t)
+    if engine == "blocks":
+        return answer(blocks.search(db, queries, t, plan, whole=True), empty_score)
 
     def block(qs: DataFrame) -> DataFrame:
         inter, uni = exact_parts(plan)

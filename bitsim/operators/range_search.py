@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..config import SlicePlan
 from ..functions import bounds, similarity
+from . import blocks
 from .common import answer, both_ones, check_threshold, exact_parts, in_blocks, one_by_one, ones_of, with_query
 
 
@@ -34,9 +35,11 @@ def candidates(db: DataFrame, queries: DataFrame, t, m: int, query_ones: dict[in
     return pruned(db, ones).join(F.broadcast(expanded), F.col("ones") == F.col("q_match")).drop("q_match")
 
 
-def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, join: str = "equi") -> DataFrame:
-    """``join='theta'`` states the bounds as a condition instead (a check of the expansion)."""
+def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, join: str = "blocks") -> DataFrame:
+    """``join='equi'`` joins on ones with the expanded queries, ``'theta'`` states the bounds as a condition (checks of the block loop)."""
     t = check_threshold(t)
+    if join == "blocks":
+        return answer(blocks.search(db, queries, t, plan, pruned, whole=True), empty_score)
     seen = ones_of(queries)
 
     def block(qs: DataFrame) -> DataFrame:

@@ -1,12 +1,13 @@
-"""Nearest neighbours: the threshold falls in steps until every query has its n answers."""
+"""Nearest neighbours: the n best rows of each query, with a threshold that rises as rows are found."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..config import THRESHOLDS, SlicePlan
-from . import chain, full_scan
+from ..config import SlicePlan
+from . import blocks
+from .common import answer
 
 
 def rank(answers: DataFrame, n: int) -> DataFrame:
@@ -14,16 +15,7 @@ def rank(answers: DataFrame, n: int) -> DataFrame:
     return answers.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= n)
 
 
-def search(db: DataFrame, queries: DataFrame, n: int, plan: SlicePlan, steps=(*THRESHOLDS[::2], "0.5", "0.3"), empty_score: float = 1.0) -> DataFrame:
-    """(qid, fp_id, inter, uni, score, rank): answers at t that number n or more hold the n best; the rest go on."""
-    db = db.persist()  # read once for every step
-    left, done = queries, None
-    for t in steps:
-        found = rank(chain.search(db, left, t, plan, empty_score), n)
-        full = [r.qid for r in found.groupBy("qid").count().where(F.col("count") >= n).collect()]
-        if full:
-            ready = found.where(F.col("qid").isin(full))
-            done = ready if done is None else done.unionByName(ready)
-            left = left.where(~F.col("qid").isin(full))
-    last = rank(full_scan.search(db, left, 0, plan, empty_score), n)
-    return last if done is None else done.unionByName(last)
+def search(db: DataFrame, queries: DataFrame, n: int, plan: SlicePlan, empty_score: float = 1.0) -> DataFrame:
+    """(qid, fp_id, inter, uni, score, rank): one pass of the chain, whose threshold for a query is the score of the n-th
+    best row a task has seen; each task sends at most n rows a query, and those are ranked. Ties go to the smaller id."""
+    return rank(answer(blocks.top(db, queries, n, plan), empty_score), n)

@@ -10,13 +10,16 @@ from pyspark.storagelevel import StorageLevel
 
 from ..config import SlicePlan, Threshold
 
-from ..operators import chain
-from ..operators.range_search import candidates
+from ..operators import blocks, chain
+from ..operators.range_search import candidates, pruned
 
 
-def fragments(db: DataFrame, queries: DataFrame, t, plan: SlicePlan) -> DataFrame:
+def fragments(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, engine: str = "blocks") -> DataFrame:
     """(qid, slice, n): fragments read of each slice; slice i + 1 is read where slices 1..i kept the pair."""
     t = Threshold.parse(t)
+    if engine == "blocks":
+        every = queries.select("qid", F.explode(F.sequence(F.lit(1), F.lit(plan.k))).alias("slice"))
+        return every.join(blocks.fragments(db, queries, t, plan, pruned), ["qid", "slice"], "left").select("qid", "slice", F.coalesce("n", F.lit(0)).alias("n"))
     alive = [F.lit(True)]
     for i in range(1, plan.k):
         alive.append(alive[-1] & chain.keeps(plan, i, t))

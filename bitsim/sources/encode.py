@@ -39,8 +39,55 @@ def _sparse(df: DataFrame, fp_id: Column, positions: Column) -> DataFrame:
     return out.withColumn("ones", F.size("positions"))
 
 
-def letter_pairs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", chars: int | None = None) -> DataFrame:
-    return _sparse(df, F.col(id_col), letter_pair_positions(F.col(text_col), chars))
+#: A-z are 1..26, every other byte is blank.
+_LETTER = np.zeros(256, np.int16)
+_LETTER[97:123] = range(1, 27)
+_TEXT_PIECE, _ROW_PIECE = 4 << 20, 8_192
+
+
+def letter_pair_lists(texts: pa.Array, chars: int | None = None) -> pa.ListArray:
+    """Sorted distinct pair positions of each text, from its bytes: bytes outside a-z are blanks, runs of blanks one."""
+    data = np.frombuffer(texts.buffers()[2] or b"", np.uint8)
+    offsets = np.frombuffer(texts.buffers()[1], np.int32)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    code = _LETTER[data[offsets[0] : offsets[-1]]]
+    offsets = offsets - offsets[0]
+    lengths = np.diff(offsets)
+    kept = code != 0
+    kept[1:] |= code[:-1] != 0
+    kept[offsets[:-1][lengths > 0]] = True
+    place = np.append(0, np.cumsum(kept))[offsets]  # each text's place among the kept codes
+    code, row = code[kept], np.repeat(np.arange(len(texts)), np.diff(place))
+    if chars:
+        within = np.arange(len(code)) - place[:-1][row] < chars
+        code, row = code[within], row[within]
+    pairs = np.flatnonzero(row[1:] == row[:-1])
+    seen = np.zeros((len(texts), LETTER_PAIRS), bool)
+    seen[row[pairs], code[pairs] * 27 + code[pairs + 1]] = True
+    at = np.nonzero(seen)
+    ends = np.append(0, np.cumsum(np.bincount(at[0], minlength=len(texts))))
+    return pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(at[1].astype(np.int32)))
+
+
+def letter_pairs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", chars: int | None = None, engine: str = "arrow") -> DataFrame:
+    """``engine='sql'`` builds the same positions by expressions, character by character (a check).
+
+    The engines differ in one letter: the capital dotted I of Turkish is an i here and an i with a blank after it there.
+    """
+    if engine == "sql":
+        return _sparse(df, F.col(id_col), letter_pair_positions(F.col(text_col), chars))
+
+    def run(batches):
+        for batch in batches:
+            texts = pc.utf8_lower(pc.fill_null(batch.column(1).cast(pa.string()), ""))
+            size = np.append(0, np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False)))
+            a = 0
+            while a < batch.num_rows:
+                b = min(max(a + 1, int(np.searchsorted(size, size[a] + _TEXT_PIECE, "right")) - 1), a + _ROW_PIECE, batch.num_rows)
+                lists = letter_pair_lists(texts.slice(a, b - a), chars)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), lists, pc.list_value_length(lists)], ["fp_id", "positions", "ones"])
+                a = b
+
+    return df.select(F.col(id_col).cast("long").alias("fp_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "fp_id long, positions array<int>, ones int")
 
 
 def hashed_words(df: DataFrame, m: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
