@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import time
 import uuid
@@ -33,9 +34,15 @@ _P = np.uint64(0x9E3779B97F4A7C15)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder all executors share: the session's ``spark.checkpoint.dir``; a new one only where it is unset."""
+    """Folder all executors share: the session's ``spark.checkpoint.dir``.
+
+    Where it is unset, a run on one machine (master ``local``) gets a new temporary one; a cluster gets an error,
+    since its executors would write to disks of their own.
+    """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = f"file://{tempfile.mkdtemp(prefix='bitsim-shared-')}"
         spark.sparkContext.setCheckpointDir(found)
     return found
@@ -46,7 +53,17 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/bitsim-{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.written_to = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes the files of materialised tables that no later step reads."""
+    for table in tables:
+        jvm, path = table.sparkSession._jvm, table.written_to
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(table.sparkSession._jsc.hadoopConfiguration()).delete(at, True)
 
 
 #: Most ids of one broadcast: 8 bytes each, some 40 MB as a hashed relation.

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 
 def components(edges: DataFrame, left: str = "a", right: str = "b", max_rounds: int = 100) -> DataFrame:
@@ -21,12 +21,14 @@ def components(edges: DataFrame, left: str = "a", right: str = "b", max_rounds:
     labels = materialise(both.groupBy("node").agg(F.least("node", F.min("other")).alias("component")), "cc-labels")
     for _ in range(max_rounds):
         offered = both.join(labels.select(F.col("node").alias("other"), "component"), "other").groupBy("node").agg(F.min("component").alias("near"))
-        stepped = labels.join(offered, "node").select("node", F.col("component").alias("was"), F.least("component", "near").alias("component"))
+        stepped = labels.select("node", "component").join(offered, "node").select("node", F.col("component").alias("was"), F.least("component", "near").alias("component"))
         jump = labels.select(F.col("node").alias("component"), F.col("component").alias("beyond"))
         stepped = stepped.join(jump, "component", "left").select("node", "was", F.least("component", F.coalesce("beyond", "component")).alias("component"))
         stepped = materialise(stepped, "cc-labels")
         changed = stepped.where("was <> component").limit(1).count()
-        labels = stepped.drop("was")
+        discard(labels)
+        labels = stepped
         if not changed:
-            return labels
+            discard(both)
+            return labels.drop("was")
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")

@@ -10,14 +10,16 @@ Groups stay linear where copies agree:
 1. texts with equal sets form one class (partial aggregation; copies are never paired);
 2. in each key's group every class is compared with the group's smallest class only (a star);
 3. the links that hold on the full sets are contracted to components, and only then are members of
-   one group that are still in different components compared, each pair in its first common key only.
+   one group that are still in different components compared, each pair in its first common key only. Of
+   a group with many such members the left side is dealt over tiles of about ``TILE``, so a hot key is
+   spread over as many tasks as its size asks for.
 A pair goes on only if the odd sketches (1,024 parity bits of the sets) differ in no more bits than the
 threshold allows for the symmetric difference. Parities differ at most once per differing shingle, so
 this loses nothing; what passes is decided on the full shingle sets.
 
 Defined results: null, empty and wordless texts have an empty set, are linked with nothing and are
 their own component; a text of fewer words than a shingle is one shingle; rows with equal ids are one
-document (their links unite); rows with a null id have a null component and are kept; other columns
+document (their links unite, an empty row among them has their component); rows with a null id have a null component and are kept; other columns
 are ignored; an empty table gives an empty result.
 """
 
@@ -28,11 +30,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, broadcast_if_small, gram_hashes, materialise, mix, text_chunks, word_hashes, word_spans
+from .common import NON_SPACE, broadcast_if_small, discard, gram_hashes, materialise, mix, text_chunks, word_hashes, word_spans
 from .components import components
 
 HASHES, CHUNKS, LANES = 32, 8, 4
 ODD_WORDS = 16
+#: Members of a key group that one tile of the pair join holds on its left side.
+TILE = 256
 _rng = np.random.default_rng(20)
 _XOR = _rng.integers(0, 1 << 32, HASHES, dtype=np.uint32)
 _MUL = _rng.integers(0, 1 << 32, HASHES, dtype=np.uint32) | np.uint32(1)
@@ -172,8 +176,8 @@ def _verified(pairs: DataFrame, docs: DataFrame, id_col: str, text_col: str, k:
     return joined.mapInArrow(check, "a long, b long").distinct()
 
 
-def link_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, num: int = 4, den: int = 5) -> tuple[DataFrame, DataFrame]:
-    """(rows: doc, n, h1, h2; classes: h1, h2, component) of all rows."""
+def link_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, num: int = 4, den: int = 5) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(rows: doc, n, h1, h2; classes: h1, h2, component; ids: doc, component of ids that stand for several texts)."""
     rows = materialise(sketches(docs, id_col, text_col, k), "nd-sketch")
     known = rows.where("n > 0 and doc is not null")
     classes = materialise(known.groupBy("h1", "h2").agg(F.min("doc").alias("rep"), *(F.first(c).alias(c) for c in ["n", *SIG, *ODD])), "nd-classes")
@@ -184,31 +188,50 @@ def link_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
     star = members.where("rep <> center").select(F.col("center").alias("a"), F.col("rep").alias("b")).distinct()
     star = star.join(_prefixed(classes, "x_"), F.col("a") == F.col("x_rep")).join(_prefixed(classes, "y_"), F.col("b") == F.col("y_rep")).where(may_link("x_", "y_", num, den)).select("a", "b").distinct()
-    star = materialise(_verified(materialise(star, "nd-star"), docs, id_col, text_col, k, num, den), "nd-star-links")
-    near = components(star)
+    star = materialise(star, "nd-star")
+    links = materialise(_verified(star, docs, id_col, text_col, k, num, den), "nd-star-links")
+    near = components(links)
 
     placed = members.select("key", "number", "rep").join(near.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     placed = materialise(placed, "nd-placed")
-    mixed = placed.groupBy("key", "component").agg(F.count("*").alias("size")).groupBy("key").agg(F.max_by("component", F.struct("size", "component")).alias("major"), F.count("*").alias("parts")).where("parts > 1").select("key", "major")
+    discard(star, links, members)
+    sizes = placed.groupBy("key", "component").agg(F.count("*").alias("size")).groupBy("key")
+    mixed = sizes.agg(F.max_by("component", F.struct("size", "component")).alias("major"), F.count("*").alias("parts"), (F.sum("size") - F.max("size")).alias("strays")).where("parts > 1")
+    mixed = mixed.select("key", "major", F.ceil(F.col("strays") / TILE).cast("int").alias("tiles"))
     wide = placed.join(mixed, "key").join(classes.drop("h1", "h2"), "rep")
-    wide = materialise(wide.select("key", "number", "rep", "component", "major", "n", *SIG, *ODD), "nd-mixed")
-    left = wide.where("component <> major").drop("major")
-    left = left.select(F.col("key").alias("lkey"), *(F.col(c).alias(f"x_{c}") for c in left.columns if c != "key"))
-    right = wide.select("key", *(F.col(c).alias(f"y_{c}") for c in wide.columns if c != "key"))
+    wide = materialise(wide.select("key", "number", "rep", "component", "major", "tiles", "n", *SIG, *ODD), "nd-mixed")
+    discard(placed)
+    left = wide.where("component <> major").withColumn("tile", F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int")).drop("major", "tiles")
+    left = left.select(F.col("key").alias("lkey"), F.col("tile").alias("ltile"), *(F.col(c).alias(f"x_{c}") for c in left.columns if c not in ("key", "tile")))
+    right = wide.withColumn("tile", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).drop("tiles")
+    right = right.select("key", "tile", *(F.col(c).alias(f"y_{c}") for c in right.columns if c not in ("key", "tile")))
     # a pair is emitted under its first common key only
     once = (F.col("y_component") == F.col("y_major")) | (F.col("x_rep") < F.col("y_rep"))
-    cross = left.join(right, (F.col("lkey") == F.col("key")) & (F.col("x_component") != F.col("y_component")) & once & may_link("x_", "y_", num, den) & (first_common("x_", "y_") == F.col("x_number")))
+    met = (F.col("lkey") == F.col("key")) & (F.col("ltile") == F.col("tile"))
+    cross = left.join(right, met & (F.col("x_component") != F.col("y_component")) & once & may_link("x_", "y_", num, den) & (first_common("x_", "y_") == F.col("x_number")))
     cross = materialise(cross.select(F.col("x_rep").alias("a"), F.col("y_rep").alias("b")).distinct(), "nd-cross")
     rest = _verified(cross, docs, id_col, text_col, k, num, den)
-    links = materialise(near.select(F.col("node").alias("a"), F.col("component").alias("b")).where("a <> b").union(rest), "nd-links")
+    # rows that share an id are one document, so their classes are one component
+    shape = F.struct("h1", "h2")
+    several = rows.where("doc is not null").groupBy("doc").agg(F.min(shape).alias("first"), F.max(shape).alias("last")).where("first <> last").select("doc")
+    theirs = known.join(several, "doc", "left_semi").select("doc", "h1", "h2").distinct().join(classes.select("h1", "h2", "rep"), ["h1", "h2"])
+    theirs = materialise(theirs.select("doc", "rep"), "nd-ids")
+    heads = theirs.groupBy("doc").agg(F.min("rep").alias("a"))
+    same = theirs.join(heads, "doc").select("a", F.col("rep").alias("b"))
+    links = materialise(near.select(F.col("node").alias("a"), F.col("component").alias("b")).union(rest).union(same).where("a <> b"), "nd-links")
     final = components(links)
-    return rows, classes.select("h1", "h2", "rep").join(final.withColumnRenamed("node", "rep"), "rep", "left").select("h1", "h2", F.coalesce("component", "rep").alias("component"))
+    discard(wide, cross, links)
+    placed = final.withColumnRenamed("node", "a")
+    ids = heads.join(placed, "a", "left").select("doc", F.coalesce("component", "a").alias("id_component"))
+    return rows, classes.select("h1", "h2", "rep").join(final.withColumnRenamed("node", "rep"), "rep", "left").select("h1", "h2", F.coalesce("component", "rep").alias("component")), ids
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, num: int = 4, den: int = 5) -> DataFrame:
     """(id, n_shingles, component_id, kept) for each row of ``docs``."""
-    rows, classes = link_classes(docs, id_col, text_col, k, num, den)
-    out = rows.select("doc", "n", "h1", "h2").join(classes, ["h1", "h2"], "left")
-    # rows that share an id share its component
+    rows, classes, ids = link_classes(docs, id_col, text_col, k, num, den)
+    rows = rows.select("doc", "n", "h1", "h2")
+    full = rows.where("n > 0").join(classes, ["h1", "h2"], "left").select("doc", "n", "component")
+    empty = rows.where("n = 0").join(ids, "doc", "left").select("doc", "n", F.col("id_component").alias("component"))
+    out = full.unionByName(empty)
     component = F.when(F.col("doc").isNotNull(), F.coalesce("component", "doc"))
     return out.select(F.col("doc").alias(id_col), F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("doc").eqNullSafe(component).alias("kept"))

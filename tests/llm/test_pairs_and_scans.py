@@ -188,3 +188,59 @@ def test_url_rules_equal_brute_force(spark):
         assert (r.host, r.path, r.rule, r.verdict) == (host, path, best[2], best[3]), u
     assert url_rules.apply_url_rules(pages.limit(0), rules).count() == 0
     assert {r.verdict for r in url_rules.apply_url_rules(pages, []).collect()} == {"allow"}
+
+
+def test_rows_of_one_id_unite_their_classes(spark):
+    from bitsim.llm import near_dedup
+
+    one, two = " ".join(f"a{i}" for i in range(30)), " ".join(f"b{i}" for i in range(30))
+    rows = [(3, one), (5, one), (5, two), (7, two), (8, "else where " * 9), (9, ""), (9, one), (None, one)]
+    found = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), k=4)
+    assert sorted({(r.doc_id, r.component_id, r.kept) for r in found.where("doc_id is not null").collect()}) == [(3, 3, True), (5, 3, False), (7, 3, False), (8, 8, True), (9, 3, False)]
+    rows = [(3, one), (7, one), (7, two), (9, two), (3, "third " + two), (4, two)]
+    found = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), k=4)
+    assert {(r.doc_id, r.component_id) for r in found.collect()} == {(3, 3), (7, 3), (9, 3), (4, 3)}
+
+
+def test_hot_key_in_tiles(spark, monkeypatch):
+    """A group of texts that share most words but are not linked, over many tiles, against all pairs."""
+    import random
+
+    from bitsim.llm import near_dedup
+
+    monkeypatch.setattr(near_dedup, "TILE", 4)
+    rng = random.Random(4)
+    base = [f"w{i}" for i in range(120)]
+    rows = []
+    for i in range(60):
+        words = list(base)
+        for at in rng.sample(range(120), rng.choice((2, 4, 6, 8))):
+            words[at] = f"x{rng.randrange(10**6)}"
+        rows.append((i, " ".join(words)))
+    sets = {i: {tuple(t.split()[j : j + 4]) for j in range(117)} for i, t in rows}
+    parent = {i: i for i in sets}
+
+    def find(a):
+        while parent[a] != a:
+            a = parent[a]
+        return a
+
+    for a in sets:
+        for b in sets:
+            if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)))
+                parent[y] = x
+    found = near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), k=4)
+    assert {r.doc_id: r.component_id for r in found.collect()} == {i: find(i) for i in sets}
+
+
+def test_no_machine_local_folder_on_a_cluster(spark, monkeypatch):
+    from types import SimpleNamespace
+
+    from bitsim.llm import common
+
+    conf = SimpleNamespace(get=lambda *a: None)
+    for master in ("spark://host:7077", "yarn", "local-cluster[2,1,512]"):
+        session = SimpleNamespace(conf=conf, sparkContext=SimpleNamespace(getCheckpointDir=lambda: None, master=master))
+        with pytest.raises(ValueError):
+            common.shared_dir(session)
