@@ -1,19 +1,24 @@
 """Personal data by a skip-chain conditional random field over pattern matches.
 
 Base spans are the fixed patterns (email, ip, card, phone), found in linear time in each whole text.
-The field labels tokens O, email, ip, card or phone. Its nodes are the white-space tokens that hold a
-digit or ``@`` (every other token is O by definition of the label set, so it needs no node); tokens of
-base spans are clamped to their kind. Factors: token shape features, neighbouring nodes (chain), and
-distant tokens with the same digits, the same last seven digits or the same address (skip edges from
-one of them, in a base span if one is, to all others). Marginals come from loopy belief propagation with a fixed number of
-damped rounds, all edges of a chunk at once, so a document's result doesn't depend on its neighbours.
-Tokens whose best kind reaches ``threshold`` become added spans; base spans always stay.
+The field labels the white-space tokens O, email, ip, card, phone or secret (passwords, keys, tokens). All
+tokens are nodes of the chain; those without a digit or ``@`` are observed as O (the label set says so), so
+what they send a neighbour is one row of the chain's table and needs no message. Tokens of base spans are
+clamped to their kind. Factors: shape of the token, cue words before it on its line (its own part before
+``=`` or ``:`` included), chain neighbours, and distant tokens with the same digits, the same last seven
+digits, the same address or the same key (skip edges from one of them, in a base span if one is, to all
+others). Marginals come from loopy belief propagation with a fixed number of damped rounds, all edges of a
+chunk at once, so a document's result doesn't depend on its neighbours. Tokens whose best kind reaches
+``threshold`` become added spans; base spans always stay. Of an assignment (``password=...``) only the
+value is a span.
 
 Weights are learnt at start by gradient steps on the same field (beliefs against labels) over
-documents generated from a seed, with full mentions, later short mentions and look-alikes.
+documents generated from a seed: full mentions, later short mentions, assignments, and look-alikes
+(numbers, dates, versions, hashes and quoted words without a cue).
 
 Defined results: null and empty texts have no spans; texts of any length are read whole; repeated rows
-are answered one by one; other columns are passed through untouched.
+are answered one by one; ``keep`` columns are passed through untouched, and a column of the input named as
+an added one raises ``ValueError`` (name the added one with ``out``); an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -96,7 +101,25 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 
 # ---------------------------------------------------------------- the field
 
-N_FEATURES = 24
+LABELS = ("", *KINDS, "secret")
+L = len(LABELS)
+#: Words that announce a kind, by kind (other languages' words can be added).
+CUES = {
+    "email": ("email", "mail", "contact", "cc", "sender", "recipient", "reply"),
+    "ip": ("ip", "host", "address", "addr", "server", "client", "gateway", "peer"),
+    "card": ("card", "visa", "mastercard", "credit", "debit", "pan", "payment"),
+    "phone": ("phone", "tel", "telephone", "call", "mobile", "cell", "fax", "whatsapp", "dial"),
+    "secret": ("token", "secret", "password", "passwd", "pwd", "key", "apikey", "api", "auth", "bearer", "credential", "credentials", "access", "private", "passphrase", "pin"),
+    "": ("version", "order", "invoice", "page", "year", "commit", "sha", "checksum", "revision", "build", "isbn", "serial", "id", "hash", "digest", "md5", "row", "chapter"),
+}
+_CUE_KIND = {w: list(CUES).index(k) for k, ws in CUES.items() for w in ws}
+_WORD = re.compile(r"[A-Za-z]+")
+_QUOTES = ".,;:!?\"'`()<>[]{}"
+_ASSIGNED = re.compile(r"\A[\"'`]?[A-Za-z][A-Za-z0-9_.-]*[\"'`]?(?:=|:(?!//))(?=.)")
+SHAPES = 36
+N_FEATURES = SHAPES + 2 * len(CUES) + 1
+#: Characters before a token that are searched for cue words (its line only).
+LOOK_BACK = 40
 
 
 def _nodes(text: str) -> list[tuple[int, int]]:
@@ -110,31 +133,72 @@ def _nodes(text: str) -> list[tuple[int, int]]:
     return out
 
 
-def _features(token: str) -> list[int]:
-    token = _LABEL.sub("", token, count=1)
-    core = token.strip(".,;:!?\"'()<>[]")
+def value_of(token: str) -> tuple[int, int]:
+    """(begin, end) of a token's value: what stands after an assignment, without quotes and brackets."""
+    begin, end = 0, len(token)
+    if "@" not in token and (m := _ASSIGNED.match(token)):
+        begin = m.end()
+    while begin < end and token[begin] in ".,;:!?\"'`<>[]{}":
+        begin += 1
+    if begin and token[begin - 1] in "\"'`" and (close := token.find(token[begin - 1], begin)) > begin:
+        end = close  # a quoted value ends at its closing quote
+    while end > begin and token[end - 1] in ".,;:!?\"'`<>[]{}":
+        end -= 1
+    return begin, end
+
+
+def _features(token: str, before: str = "") -> list[int]:
+    a, b = value_of(token)
+    head, token = token[:a], _LABEL.sub("", token[a:b], count=1)
+    core = token.strip(_QUOTES)
     digits = _NOT_DIGIT.sub("", core)
     n = len(digits)
-    letters = any(c.isalpha() for c in core)
+    size = len(core)
+    upper, lower = any("A" <= c <= "Z" for c in core), any("a" <= c <= "z" for c in core)
+    letters = upper or lower or any(c.isalpha() for c in core)
     at = "@" in core
     dotted = bool(_DOTTED.fullmatch(core)) and core.count(".") == 3
     quad = dotted and all(len(x) <= 3 and int(x) <= 255 for x in core.split("."))
     found = [0, 1 + min(n, 4) // 2 if n < 5 else 4 if n < 7 else 5 if n == 7 else 6 if n < 12 else 7 if n < 16 else 8 if n < 20 else 9]
-    checks = (at, at and bool(_DOMAIN.search(core)), dotted, quad, n >= 16 and n < 20 and luhn(digits), letters and not at, "=" in token or "_" in token, token.startswith("+"), token.startswith("(") and token.endswith(")") and n <= 4, "-" in core and not letters, core.count("-") == 1 and n == 7 and not letters, "/" in core or ":" in core, "," in core)
-    return found + [10 + i for i, on in enumerate(checks) if on]
+    mixed = letters and n and not at and not core[0] in "/#"
+    checks = (
+        at, at and bool(_DOMAIN.search(core)), dotted, quad, n >= 16 and n < 20 and not letters and luhn(digits), letters and not at, "_" in core, token.startswith("+"), token.startswith("(") and token.endswith(")") and n <= 4,
+        "-" in core and not letters, core.count("-") == 1 and n == 7 and not letters, "/" in core or ":" in core, "," in core,
+        mixed and size < 8, mixed and 8 <= size < 16, mixed and 16 <= size < 32, mixed and size >= 32, mixed and upper and lower, mixed and all(c in "0123456789abcdefABCDEF" for c in core), mixed and len(set(core)) * 2 >= min(size, 20),
+        mixed and size >= 16 and all(c.isalnum() and c.isascii() or c in "-_=+/." for c in core), core.count(".") >= 2 and not dotted, bool(head), "://" in core or core.startswith("www."),
+    )
+    found += [10 + i for i, on in enumerate(checks) if on]
+    context = before[max(before.rfind("\n"), before.rfind("\r")) + 1 :] + head
+    words = _WORD.findall(context)[-3:]
+    for distance, w in enumerate(reversed(words)):
+        kind = _CUE_KIND.get(w.lower())
+        if kind is not None:
+            found.append(SHAPES + kind + len(CUES) * (distance > 0))
+    if context.rstrip(" \t\"'`").endswith(("=", ":")):
+        found.append(N_FEATURES - 1)
+    return sorted(set(found))
 
 
 def _keys(token: str) -> list[str]:
     """What links a token with others that are alike."""
     if "@" in token:
-        return ["@" + token.strip(".,;:!?\"'()<>[]").lower()]
-    digits = _NOT_DIGIT.sub("", token)
+        return ["@" + token.strip(_QUOTES).lower()]
+    a, b = value_of(token)
+    value = token[a:b]
+    digits = _NOT_DIGIT.sub("", value)
     # letters may stand before or after the digits (tel:555-6532), not between them
-    if len(digits) < 6 or any(c.isalpha() for c in token[token.index(digits[0]) : token.rindex(digits[-1])]):
+    if len(digits) < 6 or any(c.isalpha() for c in value[value.index(digits[0]) : value.rindex(digits[-1])]):
         return []
     return [digits, "~" + digits[-7:]] if len(digits) >= 7 else [digits]
 
 
+def _same_value(token: str) -> list[str]:
+    """The key of a value that mixes letters and digits: only the very same value is tied to it."""
+    a, b = value_of(token)
+    value = token[a:b]
+    return ["=" + value] if b - a >= 8 and "@" not in value and any(c.isalpha() for c in value) and any(c.isdigit() for c in value) else []
+
+
 class Graph:
     """Nodes and edges of many documents. ``clamp``: label index of a node or -1."""
 
@@ -143,6 +207,7 @@ class Graph:
         self.feats: list[list[int]] = []
         self.clamp: list[int] = []
         self.edges: list[tuple[int, int, int]] = []  # (i, j, 0 chain | 1 skip, i the hub)
+        self.words: list[tuple[bool, bool]] = []  # a token observed as O stands before, after
         self.offsets = [0]
 
     def add(self, text: str, base: list[tuple[str, int, int]]) -> None:
@@ -162,11 +227,16 @@ class Graph:
                     break
                 i -= 1
             self.spans.append((start, end))
-            self.feats.append(_features(token))
+            self.feats.append(_features(token, text[max(0, start - LOOK_BACK) : start]))
             self.clamp.append(kind)
-            if here > first and not text[self.spans[here - 1][1] : start].strip(_SPACE):
+            gap = text[self.spans[here - 1][1] if here > first else 0 : start]
+            apart = bool(gap) and not gap.isspace()  # words between, so no edge
+            if here > first and not apart:
                 self.edges.append((here - 1, here, 0))
-            for k in _keys(token):
+            if here > first:
+                self.words[-1] = (self.words[-1][0], apart)
+            self.words.append((apart, False))
+            for k in _keys(token) + _same_value(token):
                 alike.setdefault(k, []).append(here)
         # all tokens of a key are tied to one of them, a clamped one if there is one: two hops at most, however many repeats
         tied = set()
@@ -174,6 +244,9 @@ class Graph:
             hub = next((n for n in nodes if self.clamp[n] >= 0), nodes[0])
             tied.update((hub, n) for n in nodes if n != hub and (n, hub) not in tied)
         self.edges += [(hub, n, 1) for hub, n in sorted(tied)]
+        if len(self.spans) > first:
+            rest = text[self.spans[-1][1] :]
+            self.words[-1] = (self.words[-1][0], bool(rest) and not rest.isspace())
         self.offsets.append(len(self.spans))
 
     def arrays(self):
@@ -181,15 +254,15 @@ class Graph:
         rows = np.repeat(np.arange(len(self.feats)), [len(f) for f in self.feats])
         x[rows, [i for f in self.feats for i in f]] = 1
         e = np.array(self.edges, np.int64).reshape(-1, 3)
-        return x, np.array(self.clamp, np.int64), e
-
+        return x, np.array(self.clamp, np.int64), e, np.array(self.words, np.float64).reshape(-1, 2)
 
-L = 1 + len(KINDS)
 
+def beliefs(x, clamp, edges, words, unary_w, pair_w, rounds: int = 8):
+    """Node marginals (n, L) and edge marginals (m, L, L) after loopy belief propagation.
 
-def beliefs(x, clamp, edges, unary_w, pair_w, rounds: int = 8):
-    """Node marginals (n, L) and edge marginals (m, L, L) after loopy belief propagation."""
-    unary = x @ unary_w
+    ``words``: whether a token that is observed as O stands before and after each node.
+    """
+    unary = x @ unary_w + words[:, :1] * pair_w[0][0] + words[:, 1:] * pair_w[0][:, 0]
     fixed = clamp >= 0
     unary[fixed] = -30.0
     unary[np.flatnonzero(fixed), clamp[fixed]] = 0.0
@@ -198,16 +271,18 @@ def beliefs(x, clamp, edges, unary_w, pair_w, rounds: int = 8):
     table = np.concatenate([pair_w[edges[:, 2]], pair_w[edges[:, 2]].transpose(0, 2, 1)])
     back = np.concatenate([np.arange(m) + m, np.arange(m)])
     messages = np.zeros((2 * m, L))
+
+    def gathered():
+        return unary + np.stack([np.bincount(dst, messages[:, i], len(unary)) for i in range(L)], 1)
+
     for _ in range(rounds if m else 0):
-        total = unary.copy()
-        np.add.at(total, dst, messages)
+        total = gathered()
         new = (total[src] - messages[back])[:, :, None] + table
         top = new.max(1, keepdims=True)
         new = np.log(np.exp(new - top).sum(1)) + top[:, 0]
         new -= new.max(1, keepdims=True)
         messages = 0.5 * messages + 0.5 * new
-    total = unary.copy()
-    np.add.at(total, dst, messages)
+    total = gathered()
     node = np.exp(total - total.max(1, keepdims=True))
     node /= node.sum(1, keepdims=True)
     i, j = edges[:, 0], edges[:, 1]
@@ -218,48 +293,80 @@ def beliefs(x, clamp, edges, unary_w, pair_w, rounds: int = 8):
 
 
 def _made_up(rng: random.Random) -> tuple[str, list[tuple[int, int, str]]]:
-    """A generated document and its labelled spans: full mentions, later short mentions, look-alikes."""
+    """A generated document and its labelled spans: full mentions, later short mentions, assignments, look-alikes."""
     text, spans = "", []
-    syllables = ("an", "der", "que", "tion", "os", "en", "la", "ver", "th", "ing")
-    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    pick, letters = rng.choice, "abcdefghijklmnopqrstuvwxyz"
+    of = lambda alphabet, n: "".join(pick(alphabet) for _ in range(n))
+    digits = lambda n: of("0123456789", n)
+    word = lambda: of(letters, rng.randint(2, 9))
 
     def card(ok: bool) -> str:
-        while luhn(d := rng.choice("3456") + digits(15)) != ok:
+        while luhn(d := pick("3456") + digits(15)) != ok:
             pass
         return d
 
-    def put(s: str, kind: str = "") -> None:
+    def secret() -> str:
+        while True:
+            s = pick((
+                lambda: of("0123456789abcdef", pick((16, 24, 32, 40, 48, 64))), lambda: of(letters + letters.upper() + "0123456789", rng.randint(12, 48)),
+                lambda: of(letters + letters.upper() + "0123456789+/", rng.randint(20, 44)) + pick(("", "=", "==")), lambda: word()[:3] + "_" + of(letters + "0123456789", rng.randint(16, 30)),
+                lambda: of(letters + letters.upper(), rng.randint(4, 7)) + digits(rng.randint(2, 4)) + of("!$%*", rng.randint(0, 2)), lambda: "-".join(of("0123456789abcdef", n) for n in (8, 4, 4, 4, 12)),
+            ))()
+            if any(c.isdigit() for c in s) and any(c.isalpha() for c in s):
+                return s
+
+    def put(s: str, kind: str = "", before: str = "", after: str = "") -> None:
         nonlocal text
+        text += before
         if kind:
             spans.append((len(text), len(text) + len(s), kind))
-        text += s + rng.choice((" ", " ", " ", ", " if not kind else " ", "\n"))
+        text += s + after + pick((" ", " ", " ", ", ", "\n"))
 
-    phone = (digits(3), digits(3), digits(4))
-    mail = "".join(rng.choice(syllables) for _ in range(2)) + rng.choice((".", "")) + digits(2) + "@mail." + rng.choice(("example.com", "example.org"))
-    number = card(True)
+    def assigned(value: str, names, kind: str) -> None:
+        name, quote = pick(names), pick(("", "\"", "'"))
+        name = pick((name, name.upper(), f"{word()}_{name}", name.title()))
+        put(value, kind, name + pick(("=", " = ", ": ", ":", " := ")) + quote, quote + pick(("", "", ";")))
+
+    phone, mail = (digits(3), digits(3), digits(4)), f"{word()}{pick(('.', '_', ''))}{word()}@{word()}.{pick(('com', 'org', 'net', 'io'))}"
+    number, hidden = card(True), secret()
     for _ in range(rng.randint(20, 45)):
         k = rng.random()
-        if k < 0.5:
-            put("".join(rng.choice(syllables) for _ in range(rng.randint(1, 4))))
-        elif k < 0.56:
-            put(f"+1 ({phone[0]}) {phone[1]}-{phone[2]}", "phone")
+        if k < 0.45:
+            put(" ".join(word() for _ in range(rng.randint(1, 4))))
+        elif k < 0.51:
+            put(f"+{pick('123456789')} ({phone[0]}) {phone[1]}-{phone[2]}", "phone", pick(("", "", "call ", "Tel: ", "mobile ")))
             if rng.random() < 0.4:
                 put(number, "card")
-        elif k < 0.60:
-            put(rng.choice((f"({phone[0]}) {phone[1]}-{phone[2]}", f"{phone[1]}-{phone[2]}")) if any(s[2] == "phone" for s in spans) else "+49 " + digits(3) + " " + digits(7), "phone")
-        elif k < 0.66:
-            put(mail, "email")
-        elif k < 0.72:
-            put(".".join(str(rng.randint(0, 255)) for _ in range(4)), "ip")
-        elif k < 0.78:
-            put(rng.choice((number, " ".join(number[i : i + 4] for i in (0, 4, 8, 12)))), "card")
+        elif k < 0.55:
+            if any(s[2] == "phone" for s in spans):
+                put(pick((f"({phone[0]}) {phone[1]}-{phone[2]}", f"{phone[1]}-{phone[2]}")), "phone")
+            else:
+                put("+" + pick("123456789") + digits(1) + " " + digits(3) + " " + digits(7), "phone")
+        elif k < 0.58:
+            put(pick((f"({digits(3)}) {digits(3)}-{digits(4)}", f"{digits(3)}-{digits(3)}-{digits(4)}", digits(10))), "phone", pick(("phone ", "Tel: ", "call me at ", "fax: ", "mobile: ")))
+        elif k < 0.63:
+            put(mail, "email", pick(("", "email ", "contact ")))
+        elif k < 0.68:
+            put(".".join(str(rng.randint(0, 255)) for _ in range(4)), "ip", pick(("", "host ", "ip ")))
+        elif k < 0.73:
+            put(pick((number, " ".join(number[i : i + 4] for i in (0, 4, 8, 12)))), "card", pick(("", "card ", "Visa ")))
+        elif k < 0.79:
+            assigned(hidden if rng.random() < 0.5 else secret(), CUES["secret"], "secret")
+        elif k < 0.81 and any(text[a:b] == hidden for a, b, _ in spans):
+            put(hidden, "secret")  # a later mention, without a cue
+        elif k < 0.85:
+            assigned(pick((of("0123456789abcdef", 40), of("0123456789abcdef", 32), digits(6), f"{digits(1)}.{digits(2)}.{digits(1)}", f"{word()}{digits(2)}", f"{digits(4)}-{digits(2)}-{digits(2)}")), CUES[""], "")
         else:
-            put(rng.choice((str(rng.randint(0, 2050)), card(False), digits(7), digits(10), f"{digits(3)}-{digits(4)}", f"({digits(2)})", f"v{digits(1)}.{digits(1)}.{digits(1)}", f"{digits(2)}:{digits(2)}", "@" + rng.choice(syllables), f'"{digits(6)}ab{digits(9)}cd{digits(5)}"', f"password={digits(5)}ef{digits(6)}", f"{digits(2)},{digits(2)}", f"{digits(2)}.{digits(2)}", ".".join(str(rng.randint(256, 999)) for _ in range(4)), f"a{digits(2)}@b", f"{digits(2)}/{digits(2)}/{digits(4)}")))
+            put(pick((
+                str(rng.randint(0, 2050)), card(False), digits(7), digits(10), f"{digits(3)}-{digits(4)}", f"({digits(2)})", f"v{digits(1)}.{digits(1)}.{digits(1)}", f"{digits(2)}:{digits(2)}", "@" + word(), f'"{word()}{digits(2)}"',
+                of("0123456789abcdef", 40), f"https://{word()}.org/{word()}/{digits(5)}", f"{digits(2)},{digits(2)}", f"{digits(2)}.{digits(2)}", ".".join(str(rng.randint(256, 999)) for _ in range(4)), f"{word()}{digits(2)}@{word()}", f"{digits(2)}/{digits(2)}/{digits(4)}",
+                f"{word()}{digits(3)}", f"{word()}-{digits(2)}", f"{word()}_{digits(4)}.txt", f"x{digits(3)}={digits(2)}", f"{digits(1)}{pick(('st', 'nd', 'th', 'kg', 'mm'))}",
+            )))
     return text, spans
 
 
 @lru_cache(maxsize=4)
-def train(documents: int = 250, steps: int = 120, seed: int = 11):
+def train(documents: int = 180, steps: int = 60, seed: int = 11):
     """(unary weights, pair weights) of the field."""
     rng = random.Random(seed)
     graph, gold = Graph(), []
@@ -268,22 +375,26 @@ def train(documents: int = 250, steps: int = 120, seed: int = 11):
         before = len(graph.spans)
         graph.add(text, [])
         for a, b in graph.spans[before:]:
-            gold.append(next((1 + KINDS.index(k) for s, e, k in spans if s < b and a < e), 0))
-    x, clamp, edges = graph.arrays()
+            gold.append(next((LABELS.index(k) for s, e, k in spans if s < b and a < e), 0))
+    x, clamp, edges, words = graph.arrays()
     gold = np.array(gold)
     seen = np.zeros((len(gold), L))
     seen[np.arange(len(gold)), gold] = 1
     unary_w, pair_w = np.zeros((N_FEATURES, L)), np.zeros((2, L, L))
     speed_u, speed_p = np.full_like(unary_w, 1e-8), np.full_like(pair_w, 1e-8)
     for _ in range(steps):
-        node, pair = beliefs(x, clamp, edges, unary_w, pair_w)
+        node, pair = beliefs(x, clamp, edges, words, unary_w, pair_w)
         grad_u = x.T @ (seen - node) / len(gold) - 2e-4 * unary_w
         grad_p = np.zeros_like(pair_w)
         for kind in (0, 1):
             own = edges[:, 2] == kind
             e = edges[own]
-            np.add.at(grad_p[kind], (gold[e[:, 0]], gold[e[:, 1]]), 1.0)
-            grad_p[kind] = (grad_p[kind] - pair[own].sum(0)) / len(gold) - 2e-4 * pair_w[kind]
+            grad_p[kind] += np.bincount(gold[e[:, 0]] * L + gold[e[:, 1]], minlength=L * L).reshape(L, L)
+            grad_p[kind] = grad_p[kind] - pair[own].sum(0)
+            if not kind:  # edges with tokens observed as O
+                grad_p[0][0] += words[:, 0] @ (seen - node)
+                grad_p[0][:, 0] += words[:, 1] @ (seen - node)
+            grad_p[kind] = grad_p[kind] / len(gold) - 2e-4 * pair_w[kind]
         speed_u += grad_u**2
         speed_p += grad_p**2
         unary_w += 0.3 * grad_u / np.sqrt(speed_u)
@@ -300,20 +411,19 @@ def find_spans(texts: list[str], weights, threshold: float = 0.8) -> list[list[t
         graph.add(text, base)
     out = [[(k, a, b, True) for k, a, b in base] for base in bases]
     if graph.spans:
-        x, clamp, edges = graph.arrays()
-        node, _ = beliefs(x, clamp, edges, *weights)
+        x, clamp, edges, words = graph.arrays()
+        node, _ = beliefs(x, clamp, edges, words, *weights)
         label, sure = node.argmax(1), node.max(1) >= threshold
         added = np.flatnonzero((label > 0) & sure & (clamp < 0))
         rows = np.searchsorted(graph.offsets, added, "right") - 1
         last = None
         for n, r in zip(added.tolist(), rows.tolist(), strict=True):
             text, (a, b) = texts[r], graph.spans[n]
-            token = text[a:b]
-            b -= len(token) - len(token.rstrip(".,;:!?\"'>]"))
-            a += len(token) - len(token.lstrip(".,;:!?\"'<["))
+            begin, end = value_of(text[a:b])
+            a, b = a + begin, a + end
             if a >= b:
                 continue
-            kind = KINDS[label[n] - 1]
+            kind = LABELS[label[n]]
             if last and last[:3] == (r, n - 1, kind) and not text[out[r][-1][2] : a].strip(_SPACE):
                 out[r][-1] = (kind, out[r][-1][1], b, False)
             else:
@@ -321,16 +431,18 @@ def find_spans(texts: list[str], weights, threshold: float = 0.8) -> list[list[t
             last = (r, n, kind)
     for spans in out:
         if len(spans) > 1:
-            spans.sort(key=lambda s: (KINDS.index(s[0]), s[1], s[2]))
+            spans.sort(key=lambda s: (LABELS.index(s[0]), s[1], s[2]))
     return out
 
 
 SPAN = T.StructType().add("kind", "string").add("begin", "long").add("end", "long").add("base", "boolean")
 
 
-def detect(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None, threshold: float = 0.8, redact: bool = False) -> DataFrame:
-    """``keep`` columns (all but the text) of ``docs`` with ``pii_spans``; with ``redact`` the text is kept, each span replaced by its kind."""
+def detect(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None, threshold: float = 0.8, redact: bool = False, out: str = "pii_spans") -> DataFrame:
+    """``keep`` columns (all but the text) of ``docs`` with the spans in ``out``; with ``redact`` the text is kept, each span replaced by its kind."""
     keep = [c for c in docs.columns if c != text_col] if keep is None else keep
+    if out in keep:
+        raise ValueError(f"the input has a column {out!r}; name the added one otherwise")
     weights = train()
     spans_type = pa.list_(pa.struct([("kind", pa.string()), ("begin", pa.int64()), ("end", pa.int64()), ("base", pa.bool_())]))
 
@@ -342,9 +454,9 @@ def detect(docs: DataFrame, text_col: str = "text", keep: list[str] | None = Non
             if redact:
                 columns.append(pa.array([redacted(t, s) if s else t for t, s in zip(raw, found, strict=True)], pa.string()))
             columns.append(pa.array([[dict(zip(("kind", "begin", "end", "base"), s, strict=True)) for s in x] for x in found], spans_type))
-            yield pa.RecordBatch.from_arrays(columns, keep + [text_col] * redact + ["pii_spans"])
+            yield pa.RecordBatch.from_arrays(columns, keep + [text_col] * redact + [out])
 
-    fields = [*docs.select(*keep).schema.fields, *[T.StructField(text_col, T.StringType())] * redact, T.StructField("pii_spans", T.ArrayType(SPAN))]
+    fields = [*docs.select(*keep).schema.fields, *[T.StructField(text_col, T.StringType())] * redact, T.StructField(out, T.ArrayType(SPAN))]
     return docs.select(*keep, text_col).mapInArrow(run, T.StructType(fields))
 
 
