@@ -6,8 +6,9 @@ borders. A token that crosses borders is allocated by an explicit rule: ``most``
 that holds most of its bytes, the earlier of equal ones), ``start`` (to the section of its first byte)
 or ``split`` (to each section by its share of bytes). Section counts so always sum to the text's tokens.
 
-Sections are the lines of a text (with their line end), or named fields joined by a separator that
-belongs to the field before it. The vocabulary is a file of a public tokenizer, read once by the driver
+Sections are passages of ``span`` code points (the report's; their borders fall inside tokens, so the rule
+acts), the sentences or the lines of a text (with their ends), or named fields joined by a separator that
+belongs to the field before it (an empty one lets tokens cross from field to field). The vocabulary is a file of a public tokenizer, read once by the driver
 and dealt to the executors (about 1 MB); its path is a parameter.
 
 Defined results: null and empty texts have no tokens and no sections; texts of any length are encoded
@@ -62,7 +63,15 @@ def allocate(token_ends: np.ndarray, borders: np.ndarray, rule: str) -> tuple[np
     whole[crossing] = False
     out = np.bincount(first[whole], minlength=n).astype(np.float64)
     lower = np.append(0, borders[:-1])
-    for t in crossing.tolist():
+    two = crossing[last[crossing] == first[crossing] + 1]  # nearly all
+    border = borders[first[two]]
+    before, after = border - starts[two], token_ends[two] - border
+    if rule == "most":
+        np.add.at(out, first[two] + (after > before), 1)
+    else:
+        np.add.at(out, first[two], before / (before + after))
+        np.add.at(out, first[two] + 1, after / (before + after))
+    for t in crossing[last[crossing] > first[crossing] + 1].tolist():
         s = np.arange(first[t], last[t] + 1)
         share = np.minimum(borders[s], token_ends[t]) - np.maximum(lower[s], starts[t])
         if rule == "most":
@@ -78,30 +87,55 @@ def line_borders(text: bytes) -> np.ndarray:
     return at if len(at) and at[-1] == len(text) else np.append(at, len(text))
 
 
-def count_sections(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None, vocabulary: str = VOCABULARY, rule: str = "most") -> DataFrame:
-    """``keep`` columns with n_tokens, n_crossing and section_tokens (one number per line)."""
+def sentence_borders(text: bytes) -> np.ndarray:
+    """Ends of the sentences: behind . ! ? and behind a line end."""
+    data = np.frombuffer(text, np.uint8)
+    stop = (data == 46) | (data == 33) | (data == 63)
+    end = stop & ~np.append(stop[1:], False) | (data == 10)
+    at = np.flatnonzero(end) + 1
+    return at if len(at) and at[-1] == len(text) else np.append(at, len(text))
+
+
+def span_borders(text: bytes, span: int) -> np.ndarray:
+    """Ends of passages of ``span`` code points."""
+    begins = np.flatnonzero((np.frombuffer(text, np.uint8) & 0xC0) != 0x80)  # first bytes of the code points
+    return np.append(begins[span::span], len(text))
+
+
+#: Code points of a passage in the report.
+SPAN = 400
+_BORDERS = {"lines": line_borders, "sentences": sentence_borders, "spans": None}
+
+
+def count_sections(docs: DataFrame, text_col: str = "text", keep: list[str] | None = None, vocabulary: str = VOCABULARY, rule: str = "most", sections: str = "lines", span: int = SPAN) -> DataFrame:
+    """``keep`` columns with n_tokens, n_crossing and section_tokens (one number per section)."""
     if rule not in RULES:
         raise ValueError(f"rule is one of {RULES}")
+    if sections not in _BORDERS or span < 1:
+        raise ValueError(f"sections are one of {tuple(_BORDERS)}, of at least one code point")
     keep = keep or []
+    if clash := {"n_tokens", "n_crossing", "section_tokens"} & set(keep):
+        raise ValueError(f"kept columns {sorted(clash)} are named as added ones")
+    borders = _BORDERS[sections] or (lambda raw: span_borders(raw, span))
     with open(vocabulary, "rb") as f:
         shared = docs.sparkSession.sparkContext.broadcast(f.read())
 
     def run(batches):
         encoding, length = encoder(shared.value)
         for rows, _, _ in text_chunks(batches, text_col):
-            tokens, crossing, sections = [], [], []
+            tokens, crossing, counts = [], [], []
             for text in rows.column(rows.schema.get_field_index(text_col)).to_pylist():
                 if not text:
                     tokens.append(0)
                     crossing.append(0)
-                    sections.append([])
+                    counts.append([])
                     continue
                 ends = np.cumsum(length[encoding.encode_ordinary(text)])
-                counted, n = allocate(ends, line_borders(text.encode()), rule)
+                counted, n = allocate(ends, borders(text.encode()), rule)
                 tokens.append(len(ends))
                 crossing.append(n)
-                sections.append(counted)
-            yield pa.RecordBatch.from_arrays([*(rows.column(rows.schema.get_field_index(c)) for c in keep), pa.array(tokens, pa.int64()), pa.array(crossing, pa.int64()), pa.array(sections, pa.list_(pa.float64()))], [*keep, "n_tokens", "n_crossing", "section_tokens"])
+                counts.append(counted)
+            yield pa.RecordBatch.from_arrays([*(rows.column(rows.schema.get_field_index(c)) for c in keep), pa.array(tokens, pa.int64()), pa.array(crossing, pa.int64()), pa.array(counts, pa.list_(pa.float64()))], [*keep, "n_tokens", "n_crossing", "section_tokens"])
 
     schema = docs.select(*keep).schema
     return docs.select(*dict.fromkeys([*keep, text_col])).mapInArrow(run, schema.add("n_tokens", "long").add("n_crossing", "long").add("section_tokens", T.ArrayType(T.DoubleType())))
@@ -136,8 +170,12 @@ def count_fields(df: DataFrame, fields: list[str], keep: list[str] | None = None
     return df.select(*dict.fromkeys([*keep, *fields])).mapInArrow(run, schema)
 
 
-def token_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """(id, n_tokens, n_sections, n_crossing, largest_section, section_tokens) of each row; sections are lines."""
-    found = count_sections(docs, text_col, [id_col], **options)
-    counts = F.transform("section_tokens", lambda x: x.cast("long").cast("string"))
-    return found.select(id_col, "n_tokens", F.size("section_tokens").cast("long").alias("n_sections"), "n_crossing", F.coalesce(F.array_max("section_tokens"), F.lit(0.0)).cast("long").alias("largest_section"), F.array_join(counts, ",").alias("section_tokens"))
+def token_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rule: str = "most", sections: str = "spans", **options) -> DataFrame:
+    """(id, n_tokens, n_sections, n_crossing, largest_section, section_tokens) of each row; a section's tokens are whole
+    numbers unless the rule is ``split``, whose shares are given to six places."""
+    found = count_sections(docs.select(F.col(id_col).alias("own_id"), F.col(text_col).alias("own_text")), "own_text", ["own_id"], rule=rule, sections=sections, **options)
+    number = (lambda x: F.format_string("%.6f", x)) if rule == "split" else (lambda x: x.cast("long").cast("string"))
+    return found.select(
+        F.col("own_id").alias(id_col), "n_tokens", F.size("section_tokens").cast("long").alias("n_sections"), "n_crossing", F.coalesce(F.array_max("section_tokens"), F.lit(0.0)).alias("largest_section"),
+        F.array_join(F.transform("section_tokens", number), ",").alias("section_tokens"),
+    )
