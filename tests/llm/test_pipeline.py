@@ -84,3 +84,20 @@ def test_edge_rows(spark, tmp_path):
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, str(tmp_path)).count() == 0
     assert corpus_pipeline.run(spark, str(tmp_path)).count() > 0
+
+
+def test_clashing_columns_and_secrets(spark, tmp_path):
+    names = ["pii_spans", "bench_words", "bench_items", "bench_ranges", "toxicity", "toxicity_of_row", "mix_copy", "size", "taken", "salt", "h", "base", "kept", "component"]
+    text = 'as said the token = "6df57b16f87eabefefcab67b433efd90636bb6bd" opens it, once more 6df57b16f87eabefefcab67b433efd90636bb6bd'
+    docs = spark.createDataFrame([(i, text if i == 3 else f"some words of {'abcdefghij'[i]} " * (i + 1), "s", *range(len(names))) for i in range(6)], "doc_id long, text string, source string, " + ", ".join(f"{n} long" for n in names))
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(1, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    spark.createDataFrame([], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    out = docs
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, out, str(tmp_path))
+        assert out.columns == docs.columns
+        assert all(tuple(r)[3:] == tuple(range(len(names))) for r in out.collect())
+    assert [r.text for r in out.where("doc_id = 3").collect()] == ['as said the token = "<secret>" opens it, once more <secret>']
+    mixed = corpus_pipeline.mix_to_weights(spark, out, str(tmp_path))
+    assert mixed.columns == [*docs.columns, "mix_copy_"] and mixed.count() > 0
