@@ -40,6 +40,7 @@ TEMPLATES = [
 ]
 MAX_TEMPLATE_WORDS = 20_000
 _WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 _GAP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 #: A block has at most so many template lengths of words.
 BLOCK_LENGTHS = 2
@@ -50,8 +51,8 @@ def template_words(text: str) -> list[str]:
 
 
 def _flat(text: Column) -> Column:
-    """Lower-cased text, words separated by two blanks."""
-    return F.trim(F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), _GAP, "  "))
+    """Text with A-Z lower-cased, words separated by two blanks."""
+    return F.trim(F.regexp_replace(F.translate(F.coalesce(text, F.lit("")), _UPPER, _UPPER.lower()), _GAP, "  "))
 
 
 def _count(of: Column, part: str) -> Column:

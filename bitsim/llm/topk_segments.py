@@ -12,13 +12,16 @@ blocks of candidates in cells of a grid by an equi-join; each meeting returns at
 and the best k of those are ranked.
 
 Defined results: vectors that are null, empty or hold a null or non-finite component, and rows with a
-null id, take no part; vectors are compared only with vectors of their length; rows with the query's
+null id, take no part; nor does a vector with an integer component beyond sqrt(2^63 / length), since its
+scores need not fit a BIGINT (380 million at 64 components); vectors are compared only with vectors of their length; rows with the query's
 id are the query's own; equal rows under another id are candidates, ties go to the smaller id; a query
 repeated with the same vector is answered once; fewer than k candidates give fewer rows.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -31,6 +34,11 @@ SAMPLE, QUERY_BLOCK, ROW_BLOCK = 4096, 1024, 8192
 _BLOCK = "dim int, ids binary, vals binary"
 
 
+def largest(dim: int) -> float:
+    """The largest integer component with which every inner product of that length fits 64 bits."""
+    return math.floor(math.sqrt((2**63 - 1) / dim))
+
+
 def to_integers(values: pa.Array, scale: float) -> tuple[np.ndarray, list[np.ndarray]]:
     """(row numbers, integer vectors) of the usable rows."""
     keep, out = [], []
@@ -38,9 +46,11 @@ def to_integers(values: pa.Array, scale: float) -> tuple[np.ndarray, list[np.nda
         if not v.is_valid or not len(v.values) or v.values.null_count:
             continue
         x = np.asarray(v.values.to_numpy(zero_copy_only=False), np.float64)
-        if np.isfinite(x).all():
+        with np.errstate(over="ignore"):
+            x = np.floor(scale * x)
+        if np.abs(x).max() <= largest(len(x)):  # false for non-finite components
             keep.append(i)
-            out.append(np.floor(scale * x).astype(np.int64))
+            out.append(x.astype(np.int64))
     return np.array(keep, np.int64), out
 
 
