@@ -12,8 +12,8 @@ blocks of candidates in cells of a grid by an equi-join; each meeting returns at
 and the best k of those are ranked.
 
 Defined results: vectors that are null, empty or hold a null or non-finite component, and rows with a
-null id, take no part; nor does a vector with an integer component beyond sqrt(2^63 / length), since its
-scores need not fit a BIGINT (380 million at 64 components); vectors are compared only with vectors of their length; rows with the query's
+null id, take no part; nor does a vector with an integer component beyond sqrt(2^62 / length), since its
+scores need not fit a BIGINT and the bars under it (268 million at 64 components); vectors are compared only with vectors of their length; rows with the query's
 id are the query's own; equal rows under another id are candidates, ties go to the smaller id; a query
 repeated with the same vector is answered once; fewer than k candidates give fewer rows.
 """
@@ -35,8 +35,8 @@ _BLOCK = "dim int, ids binary, vals binary"
 
 
 def largest(dim: int) -> float:
-    """The largest integer component with which every inner product of that length fits 64 bits."""
-    return math.floor(math.sqrt((2**63 - 1) / dim))
+    """The largest integer component with which every inner product of that length fits 63 bits."""
+    return math.floor(math.sqrt((2**62 - 1) / dim))
 
 
 def to_integers(values: pa.Array, scale: float) -> tuple[np.ndarray, list[np.ndarray]]:
