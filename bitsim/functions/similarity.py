@@ -57,3 +57,10 @@ MEASURES = {
     "pearson": lambda c, a, b, m: pearson(c, a, b, m),
     "containment": lambda c, a, b, m: tversky(c, a, b, 1.0, 0.0),
 }
+
+
+def tversky_measure(alpha: float, beta: float):
+    """Tversky with free weights of what only the query and only the stored side has, as a measure."""
+    if alpha < 0 or beta < 0:
+        raise ValueError("alpha and beta are not negative")
+    return lambda c, a, b, m: tversky(c, a, b, alpha, beta)

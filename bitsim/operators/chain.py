@@ -7,7 +7,7 @@ dropped could not have been an answer.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import SlicePlan, Threshold
@@ -62,12 +62,17 @@ def condition(plan: SlicePlan, t: Threshold, prefilter: bool = False) -> Column:
     return out
 
 
-def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, prefilter_tier2: bool = False, engine: str = "blocks") -> DataFrame:
+def search(db: DataFrame, queries: DataFrame, t, plan: SlicePlan, empty_score: float = 1.0, prefilter_tier2: bool = False, engine: str = "blocks", limit_per_query: int | None = None) -> DataFrame:
     """Wide layout: all slices stand in one row; each pair stops at the first slice that fails.
 
-    ``engine='sql'`` states the chain as a join condition (the check of the block loop).
+    ``engine='sql'`` states the chain as a join condition (the check of the block loop). ``limit_per_query``
+    returns the best so many answers of each query only, for thresholds whose answers are too many to use.
     """
     t = check_threshold(t)
+    if limit_per_query is not None:
+        order = Window.partitionBy("qid").orderBy(F.col("score").desc(), "fp_id")
+        found = search(db, queries, t, plan, empty_score, prefilter_tier2, engine)
+        return found.withColumn("place", F.row_number().over(order)).where(F.col("place") <= limit_per_query).drop("place")
     if engine == "blocks":
         return answer(blocks.search(db, queries, t, plan, pruned, prefilter=prefilter_tier2), empty_score)
     seen = ones_of(queries)
@@ -135,15 +140,24 @@ def measure_bound(plan: SlicePlan, i: int, measure) -> Column:
     return measure(inter + low, F.col("q_ones"), F.col("ones"), plan.m)
 
 
-def search_measure(db: DataFrame, queries: DataFrame, t: float, plan: SlicePlan, measure) -> DataFrame:
-    """Chain over any measure that grows with the common ones; bounds on ones don't apply, so counts prune first."""
+def search_measure(db: DataFrame, queries: DataFrame, t: float, plan: SlicePlan, measure, name: str | None = None, alpha: float = 1.0, beta: float = 1.0) -> DataFrame:
+    """Chain over any measure that grows with the common ones.
+
+    With ``name`` (a key of ``MEASURES``, or ``tversky`` with ``alpha`` and ``beta``) its range of ones is an
+    equi-join on the expanded queries, as in the range search; without, the counts alone prune.
+    """
 
     def block(qs: DataFrame) -> DataFrame:
         keep = measure_bound(plan, plan.k, measure) >= t
         for i in range(plan.k - 1, -1, -1):
             keep = F.when(measure_bound(plan, i, measure) >= t - 1e-12, keep).otherwise(F.lit(False))
         inter, uni = exact_parts(plan)
-        pairs = db.crossJoin(F.broadcast(qs)).where(keep)
+        if name is None:
+            pairs = db.crossJoin(F.broadcast(qs)).where(keep)
+        else:
+            low, high = bounds.measure_range(name, F.col("q_ones"), t, plan.m, alpha, beta)
+            asked = qs.withColumn("q_match", F.explode(F.sequence(low, F.greatest(low, high))))
+            pairs = db.join(F.broadcast(asked), F.col("ones") == F.col("q_match")).drop("q_match").where(keep)
         return pairs.select("qid", "fp_id", inter.alias("inter"), uni.cast("int").alias("uni"), measure(inter, F.col("q_ones"), F.col("ones"), plan.m).alias("score"))
 
     return in_blocks(queries, block)

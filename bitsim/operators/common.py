@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Callable
@@ -41,9 +42,15 @@ def in_blocks(queries: DataFrame, search: Callable[[DataFrame], DataFrame], bloc
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
-    """A new path in the folder all executors share (``spark.checkpoint.dir``; a temporary one only where it is unset)."""
+    """A new path in the folder all executors share (``spark.checkpoint.dir``).
+
+    Where it is unset, a run on one machine gets a temporary one and a cluster an error, since its executors
+    would write to disks of their own.
+    """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = f"file://{tempfile.mkdtemp(prefix='bitsim-shared-')}"
         spark.sparkContext.setCheckpointDir(found)
     return f"{found.rstrip('/')}/bitsim-{label}-{uuid.uuid4().hex}"

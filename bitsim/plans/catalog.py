@@ -350,7 +350,7 @@ def bench_overlap(spark, sf_dir):
     db, order = layout.prepare(sparse, plan)
     items, _ = workload.sparse(spark, sf_dir, "bench_pairs")
     queries = as_queries(encode.pack(items, plan, order), plan)
-    found = chain.search_measure(db, queries, 0.98, plan, similarity.MEASURES["containment"])
+    found = chain.search_measure(db, queries, 0.98, plan, similarity.MEASURES["containment"], "containment")
     return found.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.round("score", 6).alias("score"))
 
 
@@ -363,13 +363,21 @@ SELECT f.fp_id AS qid, fd.fp_id, count(*)::BIGINT AS inter, round(count(*) / any
 def _measure(name: str, t: float) -> Callable:
     def run(spark, sf_dir):
         b = bed(spark, sf_dir, "letter_pairs", 4)
-        found = chain.search_measure(b.db, b.queries, t, b.plan, similarity.MEASURES[name])
+        found = chain.search_measure(b.db, b.queries, t, b.plan, similarity.MEASURES[name], name)
         return found.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.round("score", 6).alias("score"))
 
     return run
 
 
+def tversky(spark, sf_dir):
+    """Free weights: what only the query has counts 0.8, what only the stored document has 0.2."""
+    b = bed(spark, sf_dir, "letter_pairs", 4)
+    found = chain.search_measure(b.db, b.queries, 0.9, b.plan, similarity.tversky_measure(0.8, 0.2), "tversky", 0.8, 0.2)
+    return found.select("qid", "fp_id", F.col("inter").cast("long").alias("inter"), F.round("score", 6).alias("score"))
+
+
 _MEASURE_SQL = {
+    "tversky": "inter / nullif(inter + 0.8::DOUBLE * (q_ones - inter) + 0.2::DOUBLE * (ones - inter), 0)",
     "dice": "2.0 * inter / nullif(q_ones + ones, 0)",
     "kulczynski": "0.5 * (inter / nullif(q_ones, 0) + inter / nullif(ones, 0))",
     "pearson": "(729.0 * inter - q_ones * ones) / nullif(sqrt(q_ones::DOUBLE * (729 - q_ones) * ones * (729 - ones)), 0)",
@@ -489,6 +497,8 @@ _Q = {
     "dice_085": (_measure("dice", 0.85), _measure_sql("dice", 0.85)),
     "kulczynski_085": (_measure("kulczynski", 0.85), _measure_sql("kulczynski", 0.85)),
     "pearson_080": (_measure("pearson", 0.80), _measure_sql("pearson", 0.80)),
+    "tversky_090": (tversky, _measure_sql("tversky", 0.9)),
+    "best3_per_query_070": (_chain("letter_pairs", "0.70", 4, limit_per_query=3), oracle.answers("letter_pairs", "0.70") + " QUALIFY row_number() OVER (PARTITION BY qid ORDER BY CASE WHEN uni = 0 THEN 1.0 ELSE inter / uni END DESC, fp_id) <= 3"),
     "top_neighbours": (top_neighbours, _TOP_SQL),
     "family_search": (family_search, _FAMILY_SQL),
     "screened_documents": (screened_documents, _SCREEN_SQL),
