@@ -1,4 +1,9 @@
-"""Inverted search: posting lists of bit positions, common ones counted by merging lists."""
+"""Inverted search: posting lists of bit positions, common ones counted by merging lists.
+
+The stored form cuts the database in chunks of ids; a chunk holds all lists of its ids and their ones, so a
+query's lists are merged and its answers decided inside a chunk: one Arrow pass, no shuffle, no join. The long
+form (one row a posting) and its joins state the same in SQL terms (a check, and the source of the volumes).
+"""
 
 from __future__ import annotations
 
@@ -41,8 +46,13 @@ def build(sparse: DataFrame, parts: int = 1, codec: str = "plain", chunk: int =
 
 
 def encode_gaps(ids: np.ndarray) -> bytes:
-    """Variable-byte gaps of ascending ids: 7 bits a byte, the high bit marks the last byte of a number."""
-    gaps = np.diff(ids, prepend=0).astype(np.uint64)
+    """Variable-byte gaps of ascending ids."""
+    return encode_numbers(np.diff(ids, prepend=0))
+
+
+def encode_numbers(numbers: np.ndarray) -> bytes:
+    """Numbers from 0 on: 7 bits a byte, the high bit marks the last byte of a number."""
+    gaps = numbers.astype(np.uint64)
     size = np.ones(len(gaps), np.int64)
     for i in range(1, 10):
         size += gaps >= np.uint64(1) << np.uint64(7 * i)
@@ -64,6 +74,19 @@ def decode_gaps(blob: bytes) -> np.ndarray:
     return np.cumsum(np.add.reduceat(value, first)).astype(np.int64) if len(first) else np.zeros(0, np.int64)
 
 
+def decode_numbers(raw: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(numbers, borders in numbers) of encoded numbers whose lists begin at the bytes ``starts``."""
+    last = np.flatnonzero(raw & 128)
+    first = np.concatenate([[0], last[:-1] + 1]) if len(last) else last
+    value = (raw[first] & 127).astype(np.int64) if len(first) else np.zeros(0, np.int64)
+    for i in range(1, 10):
+        on = last - first >= i
+        if not on.any():
+            break
+        value[on] += (raw[first[on] + i] & 127).astype(np.int64) << 7 * i
+    return value, np.searchsorted(first, starts)
+
+
 def decode(postings: DataFrame) -> DataFrame:
     """Compressed postings -> (part, pos, fp_id)."""
 
@@ -76,6 +99,125 @@ def decode(postings: DataFrame) -> DataFrame:
     return postings.select("part", "pos", "blob").mapInArrow(run, "part int, pos int, fp_id long")
 
 
+# ---------------------------------------------------------------- chunks
+
+#: Rows of a chunk (their numbers in it fit 16 bits; some 4 MB of lists at 140 ones a row), queries asked at a time.
+CHUNK_ROWS, ASKED = 16_384, 20_000
+LISTS = "part int, n int, ids binary, ones binary, starts binary, lists binary"
+
+
+def build_lists(sparse: DataFrame, m: int, parts: int = 1, codec: str = "plain", rows: int = CHUNK_ROWS) -> DataFrame:
+    """Chunks of at most ``rows`` ids of one part (a part is an index of its own, by id hash), without a shuffle.
+
+    Within a chunk rows are in order of their ones and known by their place; ``starts`` are the m + 1 borders of
+    the lists (in numbers, or in bytes for the codec ``varbyte``).
+    """
+    if codec not in ("plain", "varbyte"):
+        raise ValueError(f"unknown codec {codec!r}")
+
+    def chunk(part: int, batch: pa.Table) -> pa.RecordBatch:
+        ids, ones, lists = (batch.column(c).combine_chunks() for c in ("fp_id", "ones", "positions"))
+        lists = lists.chunk(0) if isinstance(lists, pa.ChunkedArray) else lists
+        ones = ones.to_numpy(zero_copy_only=False).astype(np.int32)
+        order = np.argsort(ones, kind="stable")
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        key = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64) * rows + np.repeat(place, ones)
+        key.sort()
+        pos, local = key // rows, key % rows
+        starts = np.searchsorted(pos, np.arange(m + 1)).astype(np.int32)
+        if codec == "varbyte":
+            gap = np.diff(local, prepend=0)
+            first = starts[:-1][starts[:-1] < starts[1:]]
+            gap[first] = local[first]
+            size = 1 + (gap >= 1 << 7) + (gap >= 1 << 14)
+            starts = np.append(0, np.cumsum(size))[starts].astype(np.int32)
+            blob = encode_numbers(gap)
+        else:
+            blob = local.astype(np.uint16).tobytes()
+        values = [part, len(order), ids.to_numpy(zero_copy_only=False).astype(np.int64)[order].tobytes(), ones[order].tobytes(), starts.tobytes(), blob]
+        return pa.RecordBatch.from_arrays([pa.array([v], x) for v, x in zip(values, [pa.int32()] * 2 + [pa.binary()] * 4, strict=True)], ["part", "n", "ids", "ones", "starts", "lists"])
+
+    def run(batches):
+        held: dict[int, list] = {}
+        for b in batches:
+            own = b.column(3).to_numpy(zero_copy_only=False)
+            for part in np.unique(own).tolist():
+                mine = held.setdefault(part, [])
+                mine.append(b.filter(pa.array(own == part)))
+                while sum(x.num_rows for x in mine) >= rows:
+                    table = pa.Table.from_batches(mine)
+                    yield chunk(part, table.slice(0, rows))
+                    mine[:] = table.slice(rows).to_batches()
+        for part, mine in held.items():
+            if sum(x.num_rows for x in mine):
+                yield chunk(part, pa.Table.from_batches(mine))
+
+    part = F.pmod(F.xxhash64("fp_id"), F.lit(parts)).cast("int").alias("part")
+    return sparse.select("fp_id", "ones", "positions", part).mapInArrow(run, LISTS)
+
+
+def search_lists(chunks: DataFrame, query_positions: DataFrame, t, m: int, empty_score: float = 1.0, range_filter: bool = False, codec: str = "plain", rows: int = CHUNK_ROWS) -> DataFrame:
+    """``query_positions``: (qid, positions, ones). With ``range_filter`` only ids inside the bounds are merged."""
+    t = check_threshold(t)
+    sc, out = chunks.sparkSession.sparkContext, None
+    asked = query_positions.select("qid", "positions")
+    n = asked.count()
+    parts = max(1, -(-n // ASKED))
+    for p in range(parts):
+        own = asked if parts == 1 else asked.where(F.pmod(F.xxhash64("qid"), F.lit(parts)) == p)
+        shared = sc.broadcast([(r.qid, np.array(r.positions, np.int64)) for r in own.toLocalIterator()])  # counted above: at most about ASKED
+
+        def run(batches, shared=shared):
+            for batch in batches:
+                for row in range(batch.num_rows):
+                    ids, ones, starts, lists = (batch.column(i)[row].as_buffer() for i in range(4))
+                    yield from _merge(np.frombuffer(ids, np.int64), np.frombuffer(ones, np.int32).astype(np.int64), np.frombuffer(starts, np.int32), lists, shared.value)
+
+        def _merge(ids, ones, starts, lists, queries):
+            if codec == "varbyte":
+                gap, starts = decode_numbers(np.frombuffer(lists, np.uint8), starts)
+                total = np.cumsum(gap)
+                first = starts[:-1]
+                before = np.where(first > 0, total[np.maximum(first, 1) - 1], 0) if len(total) else np.zeros(len(first), np.int64)
+                local = total - np.repeat(before, np.diff(starts))
+            else:
+                local = np.frombuffer(lists, np.uint16)
+            key = np.repeat(np.arange(m, dtype=np.int64), np.diff(starts)) * rows + local if range_filter else None
+            for qid, positions in queries:
+                size = len(positions)
+                if range_filter:
+                    low = int(np.searchsorted(ones, bounds.lower_value(size, t)))
+                    high = int(np.searchsorted(ones, bounds.upper_value(size, t), "right"))
+                    a, b = np.searchsorted(key, positions * rows + low), np.searchsorted(key, positions * rows + high)
+                else:
+                    low, high = 0, len(ids)
+                    a, b = starts[positions], starts[positions + 1]
+                merged = np.concatenate([local[:0], *(local[x:y] for x, y in zip(a.tolist(), b.tolist(), strict=True))])
+                inter = np.bincount(merged, minlength=high)[low:high]
+                sides = ones[low:high] + size
+                on = np.flatnonzero(inter * (t.num + t.den) >= sides * t.num)
+                if len(on):
+                    common = inter[on].astype(np.int32)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(on), qid, np.int64)), pa.array(ids[low:high][on]), pa.array(common), pa.array(sides[on].astype(np.int32) - common)], ["qid", "fp_id", "inter", "uni"])
+
+        found = chunks.select("ids", "ones", "starts", "lists").mapInArrow(run, "qid long, fp_id long, inter int, uni int")
+        out = found if out is None else out.unionByName(found)
+    return answer(out, empty_score)
+
+
+def search_list_parts(chunks: DataFrame, query_positions: DataFrame, t, m: int, parts: int, **options) -> DataFrame:
+    """One search for each part, results merged (a part's ids are in no other part)."""
+    out = None
+    for p in range(parts):
+        found = search_lists(chunks.where(F.col("part") == p), query_positions, t, m, **options)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+# ---------------------------------------------------------------- the long form
+
+
 def search(postings: DataFrame, tier2: DataFrame, query_positions: DataFrame, t, m: int, empty_score: float = 1.0, range_filter: bool = False, codec: str = "plain") -> DataFrame:
     """``query_positions``: (qid, positions, ones). ``tier2``: (fp_id, ones).
 

@@ -79,15 +79,21 @@ def _inverted(encoder: str, t: str, parts: int = 1, codec: str = "plain", **opti
     def run(spark, sf_dir):
         sparse, m = workload.sparse(spark, sf_dir, encoder)
         asked = workload.sample_queries(sparse, workload.sample_size(sparse.count())).withColumnRenamed("fp_id", "qid")
-        postings = inverted.build(sparse, parts, codec)
-        tier2 = sparse.select("fp_id", "ones")
+        chunks = inverted.build_lists(sparse, m, parts, codec)
         if parts > 1:
-            return _out(inverted.search_parts(postings, tier2, asked, t, m, parts, codec=codec, **options))
-        return _out(inverted.search(postings, tier2, asked, t, m, codec=codec, **options))
+            return _out(inverted.search_list_parts(chunks, asked, t, m, parts, codec=codec, **options))
+        return _out(inverted.search_lists(chunks, asked, t, m, codec=codec, **options))
 
     return run
 
 
+def inverted_joins(spark, sf_dir):
+    """The long form: one row a posting, lists merged by a join and a count."""
+    sparse, m = workload.sparse(spark, sf_dir, "letter_pairs")
+    asked = workload.sample_queries(sparse, workload.sample_size(sparse.count())).withColumnRenamed("fp_id", "qid")
+    return _out(inverted.search(inverted.build(sparse), sparse.select("fp_id", "ones"), asked, "0.80", m))
+
+
 def _split(encoder: str, t: str, k: int) -> Callable:
     def run(spark, sf_dir):
         b = bed(spark, sf_dir, encoder, k)
@@ -121,6 +127,50 @@ def _fragments(encoder: str, k: int, t: str, rearrange: bool = True) -> Callable
     return run
 
 
+def _fragments_by_threshold(k: int) -> Callable:
+    """Fragments read of each slice by all queries of the sample, at each of the seven thresholds."""
+
+    def run(spark, sf_dir):
+        b = bed(spark, sf_dir, "letter_pairs", k)
+        db, asked, out = stored(b.db, "fragments"), stored(b.queries, "queries"), None
+        for t in THRESHOLDS:
+            own = metrics.fragments(db, asked, t, b.plan).groupBy("slice").agg(F.sum("n").cast("long").alias("n"))
+            row = own.select(F.lit(t).alias("t"), F.col("slice").cast("long").alias("slice"), "n")
+            out = row if out is None else out.unionByName(row)
+        return out
+
+    return run
+
+
+def _fragments_by_threshold_sql(k: int) -> str:
+    return " UNION ALL ".join(f"(SELECT '{t}' AS t, slice, sum(n)::BIGINT AS n FROM ({oracle.fragments('letter_pairs', 729, k, t)}) GROUP BY slice)" for t in THRESHOLDS)
+
+
+def volume_by_threshold(spark, sf_dir):
+    """Mean bytes per query of full scan, range search and chain (two and four slices) at each of the seven thresholds."""
+    out = None
+    for k in (2, 4):
+        b = bed(spark, sf_dir, "letter_pairs", k)
+        db, asked = stored(b.db, "fragments"), stored(b.queries, "queries")
+        for t in THRESHOLDS:
+            parts = {f"chain{k}": metrics.volume("chain", b.plan, db, asked, t)}
+            if k == 4:
+                parts |= {"full": metrics.volume("full", b.plan, db, asked), "range": metrics.volume("range", b.plan, db, asked, t)}
+            for name, v in parts.items():
+                row = v.agg(F.round(F.avg("bytes"), 3).alias("bytes")).select(F.lit(t).alias("t"), F.lit(name).alias("method"), "bytes")
+                out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _volume_by_threshold_sql() -> str:
+    parts = [f"SELECT '{t}' AS t, 'full' AS method, round((SELECT count(*) FROM documents) * 92.0, 3)::DOUBLE AS bytes" for t in THRESHOLDS]
+    for t in THRESHOLDS:
+        for k in (2, 4):
+            parts.append(f"SELECT '{t}', 'chain{k}', round(sum(n) * {92 / k} / count(DISTINCT qid), 3)::DOUBLE FROM ({oracle.fragments('letter_pairs', 729, k, t)})")
+        parts.append(f"SELECT '{t}', 'range', round(sum(n) * 92.0 / count(*), 3)::DOUBLE FROM ({oracle.fragments('letter_pairs', 729, 4, t)}) WHERE slice = 1")
+    return " UNION ALL ".join(f"({p})" for p in parts)
+
+
 def filtration(spark, sf_dir):
     b = bed(spark, sf_dir, "letter_pairs", 4)
     out = metrics.filtration(metrics.fragments(b.db, b.queries, "0.80", b.plan))
@@ -461,6 +511,7 @@ _Q = {
     "inverted_split4_080": (_inverted("letter_pairs", "0.80", parts=4), oracle.answers("letter_pairs", "0.80")),
     "inverted_varbyte_080": (_inverted("letter_pairs", "0.80", codec="varbyte"), oracle.answers("letter_pairs", "0.80")),
     "inverted_range_080": (_inverted("letter_pairs", "0.80", range_filter=True), oracle.answers("letter_pairs", "0.80")),
+    "inverted_joins_080": (inverted_joins, oracle.answers("letter_pairs", "0.80")),
     "chain2_070": (_chain("letter_pairs", "0.70", 2), oracle.answers("letter_pairs", "0.70")),
     "chain4_070": (_chain("letter_pairs", "0.70", 4), oracle.answers("letter_pairs", "0.70")),
     "chain4_080": (_chain("letter_pairs", "0.80", 4), oracle.answers("letter_pairs", "0.80")),
@@ -478,6 +529,9 @@ _Q = {
     "volume_by_method": (volume_by_method, _VOLUME_SQL),
     "fragments_k2": (_fragments("letter_pairs", 2, "0.80"), oracle.fragments("letter_pairs", 729, 2, "0.80")),
     "fragments_k4": (_fragments("letter_pairs", 4, "0.80"), oracle.fragments("letter_pairs", 729, 4, "0.80")),
+    "fragments_k2_by_threshold": (_fragments_by_threshold(2), _fragments_by_threshold_sql(2)),
+    "fragments_k4_by_threshold": (_fragments_by_threshold(4), _fragments_by_threshold_sql(4)),
+    "volume_by_threshold": (volume_by_threshold, _volume_by_threshold_sql()),
     "ablation_order": (_fragments("letter_pairs", 4, "0.70", False), oracle.fragments("letter_pairs", 729, 4, "0.70", False)),
     "fragments_k4_070": (_fragments("letter_pairs", 4, "0.70"), oracle.fragments("letter_pairs", 729, 4, "0.70")),
     "filtration_k4": (filtration, _FILTRATION_SQL),
