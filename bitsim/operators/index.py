@@ -1,9 +1,15 @@
-"""The written index: fragments by ones, tier 1, tier 2, bit order and manifest."""
+"""The written index: fragments by ones, tier 1, tier 2, bit order and manifest.
+
+Every change is a numbered step: its rows go to a folder of their own (``seq=<n>``, replaced as a whole when a
+step is tried again), tier 1 to ``tier1/v=<n>``, and the manifest ``manifest/v=<n>`` commits it. Readers take the
+newest manifest and only the steps it lists, so they never see half a change, and a table that was opened
+before stays as it was.
+"""
 
 from __future__ import annotations
 
 import json
-from dataclasses import asdict, dataclass, field
+from dataclasses import asdict, dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -12,7 +18,7 @@ from ..config import BitOrder, SlicePlan
 from ..schemas import fragment_schema
 from . import layout
 
-FORMAT = 1
+FORMAT = 2
 
 
 def tier1(df: DataFrame, m: int) -> DataFrame:
@@ -42,7 +48,10 @@ class Manifest:
     encoder: str = ""
     empty_score: float = 1.0
     rows: int = 0
-    bit_counts: list[int] = field(default_factory=list)
+    seq: int = 0
+    steps: list[int] = field(default_factory=lambda: [0])  # that stored rows
+    deletes: list[int] = field(default_factory=list)  # that stored tombstones
+    batches: list[str] = field(default_factory=list)
     format: int = FORMAT
 
     @property
@@ -88,79 +97,82 @@ def build(sparse: DataFrame, plan: SlicePlan, path: str, layout_kind: str = "wid
     """Writes the index of sparse rows: one shuffle, range-partitioned by (ones, fp_id)."""
     spark = sparse.sparkSession
     fragments, order = layout.prepare(sparse, plan, order, rearrange, sample)
-    if layout_kind == "wide":
-        _write(fragments, f"{path}/wide", bucket_width, mode, max_records)
-        first = spark.read.parquet(f"{path}/wide")
-    else:
-        for j in range(plan.k):
-            keep = ["fp_id", "ones", *(plan.counts if j == 0 else []), *plan.word_columns[j]]
-            _write(fragments.select(*keep), f"{path}/slice_{j + 1}", bucket_width, mode, max_records)
-        first = spark.read.parquet(f"{path}/slice_1")
-    tier1(first, plan.m).coalesce(1).write.mode(mode).parquet(f"{path}/tier1")
-    manifest = Manifest(plan.m, plan.k, plan.unit, layout_kind, bucket_width, list(order.new_of), encoder, rows=first.count())
-    _save(spark, manifest, path, mode)
+    manifest = Manifest(plan.m, plan.k, plan.unit, layout_kind, bucket_width, list(order.new_of), encoder)
+    _write_step(fragments, path, manifest, 0, mode, max_records)
+    return _commit(spark, path, manifest, mode)
+
+
+def _parts(manifest: Manifest) -> list[tuple[str, list[str]]]:
+    """(name, columns) of the stored tables."""
+    plan = manifest.plan
+    if manifest.layout == "wide":
+        return [("wide", fragment_schema(plan).fieldNames())]
+    return [(f"slice_{j + 1}", ["fp_id", "ones", *(plan.counts if j == 0 else []), *plan.word_columns[j]]) for j in range(plan.k)]
+
+
+def _write_step(fragments: DataFrame, path: str, manifest: Manifest, seq: int, mode: str, max_records: int) -> None:
+    for name, columns in _parts(manifest):
+        _write(fragments.select(*columns), f"{path}/{name}/seq={seq}", manifest.bucket_width, mode, max_records)
+
+
+def _commit(spark: SparkSession, path: str, manifest: Manifest, mode: str = "overwrite") -> Index:
+    """Tier 1 and the manifest of a finished step."""
+    rows = tier1(_tables(spark, path, manifest)[0], manifest.m).collect()
+    spark.createDataFrame(rows, "ones int, n long, first_rank long, last_rank long").coalesce(1).write.mode(mode).parquet(f"{path}/tier1/v={manifest.seq}")
+    manifest = replace(manifest, rows=sum(r.n for r in rows))
+    spark.createDataFrame([(json.dumps(asdict(manifest)),)], "value string").coalesce(1).write.mode(mode).text(f"{path}/manifest/v={manifest.seq}")
     return open_index(spark, path)
 
 
-def _save(spark: SparkSession, manifest: Manifest, path: str, mode: str) -> None:
-    spark.createDataFrame([(json.dumps(asdict(manifest)),)], "value string").coalesce(1).write.mode(mode).text(f"{path}/manifest")
+def _tables(spark: SparkSession, path: str, manifest: Manifest) -> list[DataFrame]:
+    plan = manifest.plan
+    full, out = fragment_schema(plan), []
+    gone = None
+    if manifest.deletes:
+        gone = spark.read.schema("fp_id long, step long").parquet(f"{path}/deleted").where(F.col("step").isin(manifest.deletes))
+    for name, columns in _parts(manifest):
+        schema = full.__class__([f for f in full.fields if f.name in columns]).add("seq", "long").add("ones_bucket", "integer")
+        df = spark.read.schema(schema).parquet(f"{path}/{name}").where(F.col("seq").isin(manifest.steps))
+        if gone is not None:  # a row is hidden by deletions that came after it
+            later = gone.select(F.col("fp_id").alias("gone_id"), "step")
+            df = df.join(later, (F.col("fp_id") == F.col("gone_id")) & (F.col("seq") < F.col("step")), "left_anti")
+        never_null = [*plan.counts, *plan.all_words]  # a file's columns count as nullable; see fragment_schema
+        df = df.select(*(F.coalesce(c, F.lit(0).cast(df.schema[c].dataType)).alias(c) if c in never_null else c for c in df.columns if c != "seq"))
+        out.append(df.withColumn("ones_bucket", F.col("ones_bucket").alias("ones_bucket", metadata={"width": manifest.bucket_width})))
+    return out
 
 
 def open_index(spark: SparkSession, path: str) -> Index:
-    manifest = Manifest(**json.loads(spark.read.text(f"{path}/manifest").first()[0]))
+    newest = spark.read.text(f"{path}/manifest").orderBy(F.col("v").desc()).first()
+    manifest = Manifest(**json.loads(newest.value))
     if manifest.format != FORMAT:
         raise ValueError(f"index format {manifest.format}, this code reads {FORMAT}")
-    plan = manifest.plan
-    full = fragment_schema(plan)
+    return Index(path, manifest, _tables(spark, path, manifest), spark.read.parquet(f"{path}/tier1/v={manifest.seq}"))
 
-    def table(name: str, columns: list[str]) -> DataFrame:
-        schema = full.__class__([f for f in full.fields if f.name in columns]).add("ones_bucket", "integer")
-        df = spark.read.schema(schema).parquet(f"{path}/{name}")
-        never_null = [*plan.counts, *plan.all_words]  # a file's columns count as nullable; see fragment_schema
-        df = df.select(*(F.coalesce(c, F.lit(0).cast(df.schema[c].dataType)).alias(c) if c in never_null else c for c in df.columns))
-        return df.withColumn("ones_bucket", F.col("ones_bucket").alias("ones_bucket", metadata={"width": manifest.bucket_width}))
 
-    if manifest.layout == "wide":
-        tables = [table("wide", full.fieldNames())]
-    else:
-        tables = [table(f"slice_{j + 1}", ["fp_id", "ones", *(plan.counts if j == 0 else []), *plan.word_columns[j]]) for j in range(plan.k)]
-    gone = f"{path}/deleted"
-    try:
-        deleted = spark.read.schema("fp_id long").parquet(gone)
-        tables = [t.join(deleted, "fp_id", "left_anti") for t in tables]
-    except Exception as e:  # noqa: BLE001 - only a missing folder is expected here
-        if "PATH_NOT_FOUND" not in str(e):
-            raise
-    return Index(path, manifest, tables, spark.read.parquet(f"{path}/tier1"))
-
-
-def append(index: Index, sparse: DataFrame, max_records: int = 4_000_000) -> Index:
-    """New rows under the frozen bit order; answers stay exact, only pruning weakens as data drift."""
-    spark, m = sparse.sparkSession, index.manifest
+def append(index: Index, sparse: DataFrame, max_records: int = 4_000_000, batch: str | None = None) -> Index:
+    """New rows under the frozen bit order; answers stay exact, only pruning weakens as data drift.
+
+    ``batch`` names the rows: a batch that was appended before is left out, so a retry does not repeat it.
+    """
     from ..sources import encode
 
-    fragments = encode.pack(sparse, m.plan, m.order)
-    for j in range(1 if m.layout == "wide" else m.k):
-        keep = fragments.columns if m.layout == "wide" else ["fp_id", "ones", *(m.plan.counts if j == 0 else []), *m.plan.word_columns[j]]
-        _write(fragments.select(*keep), f"{index.path}/{'wide' if m.layout == 'wide' else f'slice_{j + 1}'}", m.bucket_width, "append", max_records)
-    return refresh(spark, index)
+    spark = sparse.sparkSession
+    now = open_index(spark, index.path).manifest
+    if batch is not None and batch in now.batches:
+        return open_index(spark, index.path)
+    step = replace(now, seq=now.seq + 1, steps=[*now.steps, now.seq + 1], batches=[*now.batches, batch] if batch is not None else now.batches)
+    _write_step(encode.pack(sparse, now.plan, now.order), index.path, step, step.seq, "overwrite", max_records)
+    return _commit(spark, index.path, step)
 
 
 def delete(index: Index, ids: DataFrame) -> Index:
-    """Tombstones: the rows are left out by an anti-join until a rebuild."""
-    ids.select(F.col(ids.columns[0]).cast("long").alias("fp_id")).write.mode("append").parquet(f"{index.path}/deleted")
-    return refresh(ids.sparkSession, index)
-
-
-def refresh(spark: SparkSession, index: Index) -> Index:
-    """Tier 1 and the row count after a change."""
-    spark.catalog.clearCache()
-    now = open_index(spark, index.path)
-    rows = tier1(now.slices[0], index.manifest.m).collect()
-    spark.createDataFrame(rows, "ones int, n long, first_rank long, last_rank long").coalesce(1).write.mode("overwrite").parquet(f"{index.path}/tier1")
-    index.manifest.rows = sum(r.n for r in rows)
-    _save(spark, index.manifest, index.path, "overwrite")
-    return open_index(spark, index.path)
+    """Tombstones: rows stored so far are left out by an anti-join until a rebuild; an id appended later is seen again."""
+    spark = ids.sparkSession
+    now = open_index(spark, index.path).manifest
+    step = replace(now, seq=now.seq + 1, deletes=[*now.deletes, now.seq + 1])
+    ids.select(F.col(ids.columns[0]).cast("long").alias("fp_id")).write.mode("overwrite").parquet(f"{index.path}/deleted/step={step.seq}")
+    return _commit(spark, index.path, step)
 
 
 def drift(index: Index, sparse: DataFrame) -> DataFrame:

@@ -60,12 +60,15 @@ def deduplicated(events: DataFrame, delay: str = "1 hour") -> DataFrame:
 
 
 def append_to_index(arriving: DataFrame, index, checkpoint: str):
-    """Micro-batches of sparse rows appended to a written index under its frozen bit order."""
+    """Micro-batches of sparse rows appended to a written index under its frozen bit order.
+
+    A batch is named by the checkpoint and its epoch, so one that is run again after a failure is not stored twice.
+    """
     from ..operators import index as index_ops
 
     def batch(df: DataFrame, epoch: int) -> None:
         if not df.isEmpty():
-            index_ops.append(index, df)
+            index_ops.append(index, df, batch=f"{checkpoint}#{epoch}")
 
     return arriving.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

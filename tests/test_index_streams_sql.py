@@ -49,7 +49,9 @@ def test_plans(spark, tmp_path):
     ix = index.build(sparse, plan, str(tmp_path / "ix"))
     queries = ix.encode_queries(workload.sample_queries(sparse, 3)).persist()
     queries.count()
-    text = plan_text(chain.search(ix.wide, queries, "0.90", plan))
+    text = plan_text(chain.search(ix.wide, queries, "0.90", plan))  # blocks: a pruned scan and one Arrow pass
+    assert "MapInArrow" in text and "Join" not in text and "Exchange" not in text and "ones_bucket" in text.split("PartitionFilters")[1][:200]
+    text = plan_text(chain.search(ix.wide, queries, "0.90", plan, engine="sql"))
     assert "BroadcastHashJoin" in text and "CartesianProduct" not in text and "BroadcastNestedLoopJoin" not in text
     assert "PartitionFilters: [isnotnull(ones_bucket" in text or "ones_bucket" in text.split("PartitionFilters:")[1][:200]
     assert "MapInArrow" not in text.split("Scan parquet")[0]
@@ -138,3 +140,27 @@ def test_stream_appends(spark, tmp_path):
     q = streams.append_to_index(spark.readStream.schema(sparse.schema).parquet(str(tmp_path / "q")), ix, str(tmp_path / "c"))
     q.awaitTermination(120)
     assert index.open_index(spark, ix.path).manifest.rows == sparse.count()
+
+
+def test_changes_are_steps(spark, tmp_path):
+    """Retried batches are stored once, deleted ids can come back, readers see whole steps, caches stay."""
+    sparse, m = workload.sparse(spark, SF, "letter_pairs_400")
+    sparse = sparse.persist()
+    first, more = sparse.where("fp_id % 2 = 0"), sparse.where("fp_id % 2 = 1")
+    for kind in ("wide", "split"):
+        ix = index.build(first, SlicePlan(m, 2), f"{tmp_path}/{kind}", kind)
+        old = index.open_index(spark, ix.path)
+        ix = index.append(ix, more, batch="b#0")
+        assert ix.manifest.rows == sparse.count() == index.append(ix, more, batch="b#0").manifest.rows
+        assert [t.count() for t in old.slices] == [first.count()] * len(old.slices)  # opened before the step
+        # a step that failed halfway is not seen, and its retry replaces it
+        index._write_step(encode.pack(more.limit(3), ix.manifest.plan, ix.manifest.order), ix.path, ix.manifest, ix.manifest.seq + 1, "overwrite", 1000)
+        assert index.open_index(spark, ix.path).slices[0].count() == sparse.count()
+        gone = more.select("fp_id").limit(5)
+        ix = index.delete(ix, gone)
+        assert ix.manifest.rows == sparse.count() - 5 and ix.tier1.agg({"n": "sum"}).first()[0] == sparse.count() - 5
+        back = more.join(gone, "fp_id", "left_semi")
+        ix = index.append(ix, back)
+        assert ix.manifest.rows == sparse.count() and sorted(r.fp_id for r in ix.slices[0].select("fp_id").collect()) == sorted(r.fp_id for r in sparse.collect())
+    assert sparse.is_cached
+    sparse.unpersist()
