@@ -366,7 +366,7 @@ def toy_example(spark, sf_dir):
 
 
 def near_dup_documents(spark, sf_dir):
-    """Pairs of documents at 0.95, counted by language pair and agreement of quality labels."""
+    """Pairs of documents at 0.95, counted by language pair."""
     b = bed(spark, sf_dir, "letter_pairs", 4)
     pairs = selfjoin.pairs(b.db, "0.95", b.plan).select("qid", "fp_id")
     docs = workload.load(spark, sf_dir, "documents").select("doc_id", "lang", "source")
