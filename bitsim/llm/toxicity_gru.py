@@ -1,18 +1,19 @@
 """Toxicity by a bidirectional gated recurrent network with attention pooling, trained in numpy.
 
-A word enters as a word input (its own evidence) and character inputs (evidence of its first 3 to 6
-bytes, and mean and largest evidence of its byte trigrams). Evidence is the smoothed log ratio of the
-shares of toxic and clean training documents that hold the item, kept in hashed tables. Words pass in
-windows of ``WINDOW`` that overlap by half and cover the whole text, both ways through the network;
-attention pools a window's states to one logit, and a document's score comes from its largest logit.
-
-Training: a bounded sample of labelled rows (``max_rows`` of at most ``max_chars`` characters; both
-parameters), with the evidence of a row taken from the other folds, so the network sees evidence as it
-is on unseen texts. Its weights are learnt by back-propagation through time (Adam) on the strongest
-windows of toxic and clean documents. The score is scaled so that 0.7 is the cut with the best F1 on
-the cross-fitted sample. Ids, labels, language and source never enter a score.
-
-Defined results: null, empty and wordless texts have no windows and get the score of no evidence;
+A word enters as three learnt vectors side by side: its own (word input), the mean of those of its first 3 to 6
+bytes and the mean of those of its byte trigrams (character inputs). Vectors are rows of one hashed table, learnt by
+back-propagation; places that fewer than ``MIN_DOCS`` training documents hold stay 0, so unseen and rare words look
+alike. Words pass in windows of ``WINDOW`` that overlap by half and cover the whole text, both ways through
+the network; attention pools a window's states to one logit, and a document's score comes from its largest logit.
+
+Training: a bounded sample of labelled rows (``max_rows`` of at most ``max_chars`` characters, at most two rows an id
+on the whole; both parameters). Labels are of documents, so the vectors are first learnt under a linear head that
+pools a document's words by their own softmax; its strongest windows of toxic and of clean documents
+then train the network and the vectors together (Adam), and are chosen again by the network once. The score is scaled
+so that 0.7 is the cut with the best F1 on a fifth of the sample that the weights don't see. Ids, labels, language and
+source never enter a score.
+
+Defined results: null, empty and wordless texts have no windows and get the score of a logit of -30;
 texts of any length are read whole; repeated rows are answered one by one; other columns are ignored;
 without a toxic or a clean training row all scores are 0; an empty table gives an empty result.
 """
@@ -29,8 +30,10 @@ from .common import ALNUM, LOWER, mix, text_buffers, text_chunks, word_hashes, w
 
 WINDOW, STRIDE, HIDDEN = 32, 16, 8
 PREFIXES = (3, 4, 5, 6)
-FEATURES = 1 + len(PREFIXES) + 2
+WIDTH = 4
+FEATURES = 3 * WIDTH
 BITS = 18
+MIN_DOCS = 4
 CUT = 0.7
 
 
@@ -67,19 +70,46 @@ def word_keys(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, hashes: np
 
 
 def word_inputs(table: np.ndarray, keys) -> np.ndarray:
-    """(n, FEATURES) evidence of each word."""
+    """(n, FEATURES): each word's vector, and the means over its prefixes and its trigrams."""
     places, tri, count = keys
     out = np.zeros((len(places), FEATURES), np.float32)
-    out[:, : places.shape[1]] = table[places]
+    out[:, :WIDTH] = table[places[:, 0]]
+    for i in range(1, places.shape[1]):
+        out[:, WIDTH : 2 * WIDTH] += table[places[:, i]]
+    out[:, WIDTH : 2 * WIDTH] /= len(PREFIXES)
     if len(tri):
         has = np.flatnonzero(count)
         first = (np.cumsum(count) - count)[has]
-        evidence = table[tri]
-        out[has, -2] = np.add.reduceat(evidence, first) / count[has]
-        out[has, -1] = np.maximum.reduceat(evidence, first)
+        out[has, 2 * WIDTH :] = np.add.reduceat(table[tri], first) / count[has, None]
     return out
 
 
+def add_rows(index: np.ndarray, values: np.ndarray, n: int) -> np.ndarray:
+    """(n, width) sums of the rows of ``values`` by ``index``."""
+    width = values.shape[1]
+    at = (index.astype(np.int64)[:, None] * width + np.arange(width)).ravel()
+    return np.bincount(at, values.ravel(), n * width).reshape(n, width).astype(np.float32)
+
+
+def input_gradient(d_x: np.ndarray, keys, size: int) -> np.ndarray:
+    """Gradient of the table from that of the words' inputs."""
+    places, tri, count = keys
+    out = add_rows(places[:, 0], d_x[:, :WIDTH], size)
+    prefix = d_x[:, WIDTH : 2 * WIDTH] / len(PREFIXES)
+    out += add_rows(places[:, 1:].ravel(), np.repeat(prefix, len(PREFIXES), 0), size)
+    if len(tri):
+        out += add_rows(tri, np.repeat(d_x[:, 2 * WIDTH :] / np.maximum(count, 1)[:, None], count, 0), size)
+    return out
+
+
+def some_keys(keys, own: np.ndarray):
+    """The keys of the words ``own``."""
+    places, tri, count = keys
+    n = count[own]
+    at = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat((np.cumsum(count) - count)[own], n)
+    return places[own], tri[at], n
+
+
 class Words:
     """Distinct words of some texts, the table places of each, and each token's number among them.
 
@@ -145,6 +175,12 @@ def windows(word_offsets: np.ndarray):
     return first, np.minimum(WINDOW, word_offsets[1:][row] - first), row
 
 
+def window_words(words: Words, first: np.ndarray, length: np.ndarray):
+    """(n, WINDOW) distinct words of some windows, and which of them are within the window."""
+    valid = np.arange(WINDOW)[None, :] < length[:, None]
+    return words.index[np.where(valid, first[:, None] + np.arange(WINDOW)[None, :], 0)], valid
+
+
 # ---------------------------------------------------------------- network
 
 
@@ -209,76 +245,120 @@ def _back_pass(d_states, saved, wh, valid, steps):
     return d_wh, d_proj
 
 
-def fit_network(x: np.ndarray, valid: np.ndarray, target: np.ndarray, seed: int = 5, epochs: int = 8, batch: int = 256, rate: float = 0.01) -> dict:
-    """Weights of the network on windows ``x`` (n, WINDOW, FEATURES) with 0/1 targets."""
-    w = new_weights(seed)
-    m, s, step = {k: np.zeros_like(v) for k, v in w.items()}, {k: np.zeros_like(v) for k, v in w.items()}, 0
-    rng = np.random.default_rng(seed)
-    share = np.where(target > 0, 0.5 / max(target.mean(), 1e-6), 0.5 / max(1 - target.mean(), 1e-6)).astype(np.float32)
-    for _ in range(epochs):
-        order = rng.permutation(len(x))
-        for a in range(0, len(x), batch):
-            own = order[a : a + batch]
-            n = len(own)
-            flat = x[own].reshape(-1, FEATURES)
-            index = np.arange(n * WINDOW).reshape(n, WINDOW)
-            logit, (states, hidden, weight, pooled, sf, sb) = forward(w, flat @ w["fx"] + w["fc"], flat @ w["bx"] + w["bc"], index, valid[own], True)
-            d_logit = ((_sigmoid(logit) - target[own]) * share[own] / n).astype(np.float32)
-            g = {"o": pooled.T @ d_logit, "bias": np.array([d_logit.sum()], np.float32)}
-            d_pooled = d_logit[:, None] * w["o"]
-            d_states = weight[:, :, None] * d_pooled[:, None, :]
-            d_weight = (states * d_pooled[:, None, :]).sum(2)
-            d_energy = weight * (d_weight - (weight * d_weight).sum(1, keepdims=True))
-            g["v"] = np.einsum("nt,nth->h", d_energy, hidden)
-            d_hidden = d_energy[:, :, None] * w["v"] * (1 - hidden * hidden)
-            g["a"] = states.reshape(-1, 2 * HIDDEN).T @ d_hidden.reshape(-1, HIDDEN)
-            d_states += d_hidden @ w["a"].T
-            for d, saved, part, steps in (("f", sf, slice(0, HIDDEN), range(WINDOW - 1, -1, -1)), ("b", sb, slice(HIDDEN, None), range(WINDOW))):
-                g[f"{d}h"], d_proj = _back_pass(d_states[:, :, part], saved, w[f"{d}h"], valid[own], steps)
-                d_flat = np.stack(d_proj, 1).reshape(-1, 3 * HIDDEN)
-                g[f"{d}x"], g[f"{d}c"] = flat.T @ d_flat, d_flat.sum(0)
-            step += 1
-            for k in w:
-                m[k] = 0.9 * m[k] + 0.1 * g[k]
-                s[k] = 0.99 * s[k] + 0.01 * g[k] ** 2
-                w[k] = (w[k] - rate * (m[k] / (1 - 0.9**step)) / (np.sqrt(s[k] / (1 - 0.99**step)) + 1e-7) - rate * 1e-4 * w[k]).astype(np.float32)
-    return w
+def gradients(w: dict, x: np.ndarray, index: np.ndarray, valid: np.ndarray, target: np.ndarray, share: np.ndarray):
+    """(loss, gradients of the weights, gradient of ``x``): ``x`` inputs of words, ``index`` (n, width) words of windows."""
+    logit, (states, hidden, weight, pooled, sf, sb) = forward(w, x @ w["fx"] + w["fc"], x @ w["bx"] + w["bc"], index, valid, True)
+    n, width = index.shape
+    loss = (share * (np.logaddexp(0, logit) - target * logit)).mean()
+    d_logit = ((_sigmoid(logit) - target) * share / n).astype(x.dtype)
+    g = {"o": pooled.T @ d_logit, "bias": d_logit.sum(keepdims=True)}
+    d_pooled = d_logit[:, None] * w["o"]
+    d_states = weight[:, :, None] * d_pooled[:, None, :]
+    d_weight = (states * d_pooled[:, None, :]).sum(2)
+    d_energy = weight * (d_weight - (weight * d_weight).sum(1, keepdims=True))
+    g["v"] = np.einsum("nt,nth->h", d_energy, hidden)
+    d_hidden = d_energy[:, :, None] * w["v"] * (1 - hidden * hidden)
+    g["a"] = states.reshape(-1, 2 * HIDDEN).T @ d_hidden.reshape(-1, HIDDEN)
+    d_states += d_hidden @ w["a"].T
+    flat = x[index.ravel()]
+    d_flat = np.zeros_like(flat)
+    for d, saved, part, steps in (("f", sf, slice(0, HIDDEN), range(width - 1, -1, -1)), ("b", sb, slice(HIDDEN, None), range(width))):
+        g[f"{d}h"], d_proj = _back_pass(d_states[:, :, part], saved, w[f"{d}h"], valid, steps)
+        d_proj = np.stack(d_proj, 1).reshape(-1, 3 * HIDDEN)
+        g[f"{d}x"], g[f"{d}c"] = flat.T @ d_proj, d_proj.sum(0)
+        d_flat += d_proj @ w[f"{d}x"].T
+    return loss, g, add_rows(index.ravel(), d_flat, len(x))
+
+
+class Adam:
+    """Adam with decay on a dictionary of arrays, changed in place."""
+
+    def __init__(self, w: dict, rate: float, decay: float) -> None:
+        self.w, self.rate, self.decay, self.step = w, rate, decay, 0
+        self.m, self.s = ({k: np.zeros_like(v) for k, v in w.items()} for _ in range(2))
+
+    def update(self, g: dict) -> None:
+        self.step += 1
+        for k, own in g.items():
+            self.m[k] += 0.1 * (own - self.m[k])
+            self.s[k] += 0.01 * (own * own - self.s[k])
+            move = self.m[k] / (1 - 0.9**self.step) / (np.sqrt(self.s[k] / (1 - 0.99**self.step)) + 1e-7)
+            self.w[k] -= (self.rate * (move + self.decay * self.w[k])).astype(np.float32)
+
+
+def balance(target: np.ndarray) -> np.ndarray:
+    """Weights that give both labels half of the loss."""
+    mean = target.mean()
+    return np.where(target > 0, 0.5 / max(mean, 1e-6), 0.5 / max(1 - mean, 1e-6)).astype(np.float32)
 
 
 # ---------------------------------------------------------------- training
 
 
-def evidence(places_of: list[np.ndarray], toxic: np.ndarray, rows: np.ndarray) -> np.ndarray:
-    """Log ratio of the shares of toxic and clean rows that hold each place, smoothed towards 0."""
-    size = 1 << BITS
-    held = [np.zeros(size), np.zeros(size)]
-    n = [max(1, int((toxic[rows] == c).sum())) for c in (0, 1)]
-    for r in rows.tolist():
-        held[int(toxic[r])][places_of[r]] += 1
-    smooth = 0.5
-    prior = n[1] / (n[0] + n[1])
-    ratio = np.log((held[1] + smooth * 2 * prior) / (held[0] + smooth * 2 * (1 - prior))) - np.log(n[1] / n[0])
-    weight = (held[0] + held[1]) / (held[0] + held[1] + 3)
-    return (ratio * weight).astype(np.float32)
+def fit_vectors(keys, rows: list[np.ndarray], target: np.ndarray, size: int, rng, epochs: int = 10, batch: int = 128, rate: float = 0.03):
+    """(table, strength of each word): the vectors under a linear head that pools a row's words by their softmax."""
+    w = {"table": rng.normal(0, 0.05, (size, WIDTH)).astype(np.float32), "u": rng.normal(0, 0.5, FEATURES).astype(np.float32), "bias": np.zeros(1, np.float32)}
+    w["table"][0] = 0
+    adam, share = Adam(w, rate, 1e-3), balance(target)
+    for _ in range(epochs):
+        order = rng.permutation(len(rows))
+        for a in range(0, len(order), batch):
+            own = [i for i in order[a : a + batch] if len(rows[i])]
+            if not own:
+                continue
+            words, place = np.unique(np.concatenate([rows[i] for i in own]), return_inverse=True)
+            some = some_keys(keys, words)
+            x = word_inputs(w["table"], some)
+            s = (x @ w["u"])[place].astype(np.float64)
+            n = np.array([len(rows[i]) for i in own])
+            first = np.cumsum(n) - n
+            p = np.exp(s - np.repeat(np.maximum.reduceat(s, first), n))
+            p /= np.repeat(np.add.reduceat(p, first), n)
+            pooled = np.add.reduceat(p * s, first)
+            d = (_sigmoid(pooled + w["bias"][0]) - target[own]) * share[own] / len(own)
+            d_s = np.bincount(place, np.repeat(d, n) * p * (1 + s - np.repeat(pooled, n)), len(words)).astype(np.float32)
+            table = input_gradient(d_s[:, None] * w["u"], some, size)
+            table[0] = 0
+            adam.update({"table": table, "u": x.T @ d_s, "bias": np.array([d.sum()], np.float32)})
+    return w["table"], word_inputs(w["table"], keys) @ w["u"]
+
+
+def fit_network(w: dict, keys, index: np.ndarray, valid: np.ndarray, target: np.ndarray, rng, epochs: int = 5, batch: int = 256, rate: float = 0.015) -> dict:
+    """``w`` (weights and ``table``) trained on the windows ``index`` (n, WINDOW) of words with 0/1 targets."""
+    adam, share = Adam(w, rate, 1e-4), balance(target)
+    for _ in range(epochs):
+        order = rng.permutation(len(index))
+        for a in range(0, len(order), batch):
+            own = order[a : a + batch]
+            words, place = np.unique(index[own], return_inverse=True)
+            some = some_keys(keys, words)
+            _, g, d_x = gradients(w, word_inputs(w["table"], some), place.reshape(len(own), -1), valid[own], target[own], share[own])
+            table = input_gradient(d_x, some, len(w["table"]))
+            table[0] = 0
+            adam.update(g | {"table": table})
+    return w
 
 
 class Model:
     def __init__(self, table: np.ndarray | None, weights: dict | None, scale: tuple[float, float]) -> None:
         self.table, self.weights, self.scale = table, weights, scale
 
-    def logits(self, words: Words, inputs: np.ndarray | None = None, rows: np.ndarray | None = None) -> np.ndarray:
-        """Largest window logit of each row (or of ``rows`` only); -inf without words."""
-        x = words.inputs(self.table) if inputs is None else inputs
+    def logits(self, words: Words) -> np.ndarray:
+        """Largest window logit of each row; -inf without words."""
+        row, logit = self.window_logits(words, words.inputs(self.table))
+        out = np.full(len(words.offsets) - 1, -np.inf)
+        np.maximum.at(out, row, logit)
+        return out
+
+    def window_logits(self, words: Words, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(row, logit) of each window, from the inputs ``x`` of the distinct words."""
         w = self.weights
         zero = np.zeros((1, 3 * HIDDEN), np.float32)
         project = lambda x: (np.concatenate([x @ w["fx"] + w["fc"], zero]), np.concatenate([x @ w["bx"] + w["bc"], zero]))
         many = len(x) > 200_000  # then only the words of some windows at a time
         tables = None if many else project(x)
         first, length, row = windows(words.offsets)
-        if rows is not None:
-            on = np.isin(row, rows)
-            first, length, row = first[on], length[on], row[on]
-        out = np.full(len(words.offsets) - 1, -np.inf)
+        out = np.zeros(len(first), np.float32)
         index = np.append(words.index, len(x))
         for a in range(0, len(first), 4096):
             f, n = first[a : a + 4096], length[a : a + 4096]
@@ -288,9 +368,8 @@ class Model:
             if many:
                 used, place = np.unique(own, return_inverse=True)
                 own, tables = place.reshape(own.shape), project(x[used[used < len(x)]])
-            logit, _ = forward(w, *tables, own, valid)
-            np.maximum.at(out, row[a : a + 4096], logit)
-        return out
+            out[a : a + 4096], _ = forward(w, *tables, own, valid)
+        return row, out
 
     def scores(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         if self.weights is None:
@@ -300,58 +379,73 @@ class Model:
         return _sigmoid(slope * (logit - shift) + np.log(CUT / (1 - CUT)))
 
 
-def train_model(texts: list[str], toxic: list[int], folds: int = 4, seed: int = 5) -> Model:
+def active_places(words: Words, rows: np.ndarray) -> np.ndarray:
+    """Table places that at least ``MIN_DOCS`` of the rows hold."""
+    places, tri, count = words.keys
+    held = np.zeros(1 << BITS, np.int32)
+    for r in rows.tolist():
+        own = np.unique(words.index[words.offsets[r] : words.offsets[r + 1]])
+        p, t, _ = some_keys((places, tri, count), own)
+        held[np.unique(np.concatenate([p.ravel(), t]))] += 1
+    return np.flatnonzero(held >= MIN_DOCS)
+
+
+def strongest(row: np.ndarray, power: np.ndarray, toxic: np.ndarray, rng) -> np.ndarray:
+    """Windows to train on: the strongest of each toxic row, the three strongest of each clean one and some others."""
+    order = np.lexsort((-power, row))
+    begin = np.flatnonzero(np.append(True, row[order][1:] != row[order][:-1]))
+    place = np.arange(len(order)) - np.repeat(begin, np.diff(np.append(begin, len(order))))
+    clean = toxic[row[order]] == 0
+    return order[(place < 1) | clean & ((place < 3) | (rng.random(len(order)) < 0.02))]
+
+
+def train_model(texts: list[str], toxic: list[int], seed: int = 5) -> Model:
     toxic = np.array(toxic)
     if not len(texts) or toxic.min() == toxic.max():
         return Model(None, None, (1.0, 0.0))
     data, offsets = text_buffers(pa.array(texts, pa.string()))
     words = Words(data, offsets)
     del data
-    places, tri, count = words.keys
-    tri_first = np.concatenate([[0], np.cumsum(count)])
-    places_of = []
-    for a, b in zip(words.offsets[:-1].tolist(), words.offsets[1:].tolist(), strict=True):
-        own = np.unique(words.index[a:b])
-        t = np.concatenate([tri[tri_first[i] : tri_first[i + 1]] for i in own]) if len(own) else tri[:0]
-        places_of.append(np.unique(np.concatenate([places[own].ravel(), t])))
     rng = np.random.default_rng(seed)
-    fold = np.empty(len(toxic), np.int64)
+    held = np.zeros(len(toxic), bool)  # a fifth of each label fixes the cut
     for c in (0, 1):
         own = rng.permutation(np.flatnonzero(toxic == c))
-        fold[own] = np.arange(len(own)) % folds
+        held[own[: len(own) // 5]] = True
+    seen = np.flatnonzero(~held)
+    active = active_places(words, seen)
+    number = np.zeros(1 << BITS, np.int32)  # 0: all other places
+    number[active] = np.arange(1, len(active) + 1)
+    keys = number[words.keys[0]], number[words.keys[1]], words.keys[2]
+    bags = [np.unique(words.index[words.offsets[r] : words.offsets[r + 1]]) for r in seen.tolist()]
+    table, strength = fit_vectors(keys, bags, toxic[seen].astype(np.float32), len(active) + 1, rng)
     first, length, row = windows(words.offsets)
-    xs, valids, targets, tables = [], [], [], []
-    for f in range(folds):
-        tables.append(evidence(places_of, toxic, np.flatnonzero(fold != f)))
-        inputs = words.inputs(tables[f])
-        total = np.append(0, np.cumsum(np.maximum(inputs[words.index, 0], inputs[words.index, 3])))
-        own = np.flatnonzero(fold[row] == f)
-        if not len(own):
-            continue
-        power = total[first[own] + length[own]] - total[first[own]]
-        order = own[np.lexsort((-power, row[own]))]
-        begin = np.flatnonzero(np.append(True, row[order][1:] != row[order][:-1]))
-        place = np.arange(len(order)) - np.repeat(begin, np.diff(np.append(begin, len(order))))
-        pick = order[(place < 1) | ((toxic[row[order]] == 0) & (place < 3)) | ((toxic[row[order]] == 0) & (rng.random(len(order)) < 0.02))]
-        at = first[pick][:, None] + np.arange(WINDOW)[None, :]
-        valid = np.arange(WINDOW)[None, :] < length[pick][:, None]
-        x = inputs[words.index[np.where(valid, at, 0)]] * valid[:, :, None]
-        xs.append(x.astype(np.float32))
-        valids.append(valid)
-        targets.append(toxic[row[pick]])
-    weights = fit_network(np.concatenate(xs), np.concatenate(valids), np.concatenate(targets).astype(np.float32), seed)
-    model = Model(evidence(places_of, toxic, np.arange(len(toxic))), weights, (1.0, 0.0))
-    logit = np.full(len(toxic), -30.0)
-    for f in range(folds):
-        own = np.flatnonzero(fold == f)
-        logit[own] = np.maximum(model.logits(words, words.inputs(tables[f]), own)[own], -30.0)
+    own = np.flatnonzero(~held[row])
+    power = np.empty(len(own), np.float32)
+    for a in range(0, len(own), 4096):
+        index, valid = window_words(words, first[own[a : a + 4096]], length[own[a : a + 4096]])
+        power[a : a + 4096] = np.where(valid, strength[index], -np.inf).max(1)
+    weights = new_weights(seed) | {"table": table}
+    model = Model(None, weights, (1.0, 0.0))
+    for again in (False, True):
+        if again:
+            power = model.window_logits(words, word_inputs(weights["table"], keys))[1][own]
+        pick = own[strongest(row[own], power, toxic, rng)]
+        fit_network(weights, keys, *window_words(words, first[pick], length[pick]), toxic[row[pick]].astype(np.float32), rng)
+    model.table = np.zeros((1 << BITS, WIDTH), np.float32)
+    model.table[active] = weights.pop("table")[1:]
+    own = np.flatnonzero(held)
+    logit, toxic = np.maximum(model.logits(words), -30.0), toxic.copy()
+    model.scale = (1.0, best_cut(logit[own], toxic[own]) if toxic[own].any() else best_cut(logit, toxic))
+    return model
+
+
+def best_cut(logit: np.ndarray, toxic: np.ndarray) -> float:
+    """The middle of the gap below the logit with the best F1."""
     order = np.argsort(-logit, kind="stable")
-    hits = np.cumsum(toxic[order])
-    f1 = 2 * hits / (np.arange(1, len(order) + 1) + toxic.sum())
+    f1 = 2 * np.cumsum(toxic[order]) / (np.arange(1, len(order) + 1) + toxic.sum())
     best = int(np.argmax(f1))
     below = logit[order[best + 1]] if best + 1 < len(order) else logit[order[best]] - 1
-    model.scale = (1.0, float((logit[order[best]] + below) / 2))
-    return model
+    return float((logit[order[best]] + below) / 2)
 
 
 def bucket(id_col: Column, n: int) -> Column:
@@ -367,7 +461,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str
     chosen = chosen.groupBy(F.col(id_col).alias("label_id")).agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("label_id", F.lit(3)), "label_id").limit(max_rows)
     rows = docs.select(F.col(id_col).alias("own_id"), F.col(text_col).alias("own_text")).where(F.length("own_text") <= max_chars)
     rows = rows.join(F.broadcast(chosen), F.col("own_id") == F.col("label_id")).select("own_id", "own_text", "toxic")
-    return sorted(rows.collect(), key=lambda r: (r.own_id, r.own_text))[: 2 * max_rows]
+    rows = rows.orderBy(F.xxhash64("own_id", F.lit(3)), "own_id", "own_text").limit(2 * max_rows)  # ids may repeat
+    return sorted(rows.collect(), key=lambda r: (r.own_id, r.own_text))
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_rows: int = 6000, max_chars: int = 20_000, eligible=None) -> Model:

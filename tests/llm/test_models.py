@@ -16,15 +16,72 @@ def docs(spark, texts, sources=None):
     return spark.createDataFrame([(i, t, (sources or {}).get(i, "s"), "x", "y") for i, t in enumerate(texts)], DOC)
 
 
-def test_network_gradients():
-    rng = np.random.default_rng(0)
-    x = rng.normal(0, 1, (40, toxicity_gru.WINDOW, toxicity_gru.FEATURES)).astype(np.float32)
-    valid = np.arange(toxicity_gru.WINDOW)[None, :] < rng.integers(3, toxicity_gru.WINDOW + 1, 40)[:, None]
-    y = (x[:, :3, 0].sum(1) > 0).astype(np.float32)
-    w = toxicity_gru.fit_network(x, valid, y, epochs=60, batch=20)
-    flat = x.reshape(-1, toxicity_gru.FEATURES)
-    logit, _ = toxicity_gru.forward(w, flat @ w["fx"] + w["fc"], flat @ w["bx"] + w["bc"], np.arange(len(flat)).reshape(40, -1), valid)
-    assert ((logit > 0) == (y > 0)).mean() > 0.95
+def small_network(seed, windows=5, width=6, words=9):
+    rng = np.random.default_rng(seed)
+    w = {k: v.astype(float) for k, v in toxicity_gru.new_weights(seed).items()}
+    x = rng.normal(0, 1, (words, toxicity_gru.FEATURES))
+    index = rng.integers(0, words, (windows, width))
+    valid = np.arange(width)[None, :] < rng.integers(1, width + 1, windows)[:, None]
+    return rng, w, x, index, valid
+
+
+def test_forward_equals_plain_loops():
+    _, w, x, index, valid = small_network(1)
+    logit, _ = toxicity_gru.forward(w, x @ w["fx"] + w["fc"], x @ w["bx"] + w["bc"], index, valid)
+    n, sig = toxicity_gru.HIDDEN, lambda v: 1 / (1 + math.exp(-v))
+    for i in range(len(index)):
+        seq = [x[j] for j, on in zip(index[i], valid[i], strict=True) if on]
+
+        def run(d, seq):
+            h, out = [0.0] * n, []
+            for v in seq:
+                a = [sum(v[f] * w[d + "x"][f, u] for f in range(len(v))) + w[d + "c"][u] for u in range(3 * n)]
+                b = [sum(h[f] * w[d + "h"][f, u] for f in range(n)) for u in range(3 * n)]
+                z, r = [sig(a[u] + b[u]) for u in range(n)], [sig(a[n + u] + b[n + u]) for u in range(n)]
+                c = [math.tanh(a[2 * n + u] + r[u] * b[2 * n + u]) for u in range(n)]
+                h = [z[u] * h[u] + (1 - z[u]) * c[u] for u in range(n)]
+                out.append(h)
+            return out
+
+        states = [f + g for f, g in zip(run("f", seq), run("b", seq[::-1])[::-1], strict=True)]
+        energy = [sum(math.tanh(sum(s[k] * w["a"][k, u] for k in range(2 * n))) * w["v"][u] for u in range(n)) for s in states]
+        weight = [math.exp(e) for e in energy]
+        pooled = [sum(p * s[k] for p, s in zip(weight, states, strict=True)) / sum(weight) for k in range(2 * n)]
+        assert logit[i] == pytest.approx(sum(p * o for p, o in zip(pooled, w["o"], strict=True)) + w["bias"][0], abs=1e-5)
+
+
+def test_gradients_equal_differences():
+    rng, w, x, index, valid = small_network(2)
+    target, share = np.array([0.0, 1, 1, 0, 1]), np.array([1.0, 0.5, 2, 1, 1])
+    _, g, d_x = toxicity_gru.gradients(w, x, index, valid, target, share)
+
+    def loss(array, at, step):
+        array[at] += step
+        out = toxicity_gru.gradients(w, x, index, valid, target, share)[0]
+        array[at] -= step
+        return out
+
+    for name, array, own in [*((k, w[k], g[k]) for k in w), ("x", x, d_x)]:
+        assert own.shape == array.shape
+        for _ in range(6):
+            at = tuple(rng.integers(0, s) for s in array.shape)
+            want = (loss(array, at, 1e-3) - loss(array, at, -1e-3)) / 2e-3
+            assert own[at] == pytest.approx(want, abs=2e-4), name
+
+
+def test_input_gradient_equals_differences():
+    rng = np.random.default_rng(3)
+    table = rng.normal(0, 1, (12, toxicity_gru.WIDTH)).astype(np.float32)
+    count = np.array([0, 2, 3])
+    keys = rng.integers(0, 12, (3, 1 + len(toxicity_gru.PREFIXES))), rng.integers(0, 12, count.sum()), count
+    d_x = rng.normal(0, 1, (3, toxicity_gru.FEATURES)).astype(np.float32)
+    own = toxicity_gru.input_gradient(d_x, keys, 12)
+    for i in range(12):
+        for k in range(toxicity_gru.WIDTH):
+            more = table.copy()
+            more[i, k] += 1
+            change = (toxicity_gru.word_inputs(more, keys) - toxicity_gru.word_inputs(table, keys)) * d_x
+            assert own[i, k] == pytest.approx(change.sum(), abs=1e-4)
 
 
 def test_toxicity_on_unseen_words(spark):
