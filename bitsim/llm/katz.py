@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, materialise, release, text_chunks, word_hashes, word_spans
+from .common import NON_SPACE, materialise, text_chunks, word_hashes, word_spans
 from .toxicity_gru import bucket
 
 K, TAIL = 5, 0.5
@@ -380,8 +380,6 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     sent = blocks(docs, id_col, text_col, parts)
     counted = sent.groupBy("part").applyInArrow(lambda table: count_part(table, parts), _ROW)
     stored = materialise(counted, "katz")
-    del sent, counted
-    release(spark)
     words, pairs, total = np.zeros(K + 3, np.int64), np.zeros(K + 3, np.int64), np.zeros(2, np.int64)
     for row in stored.where("kind = 0").select("blob").collect():  # a few numbers of each part
         w, p, t = spread(bytes(row.blob))
