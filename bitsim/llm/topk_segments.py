@@ -7,9 +7,10 @@ still alive; survivors get their exact product. A query's bar is its k-th best s
 sample of rows (``SAMPLE``: only the bar comes from it, every row is compared with the bar), so nothing
 that belongs to the answer is dropped.
 
-Queries and candidates travel as blocks (``QUERY_BLOCK``, ``ROW_BLOCK`` vectors). Blocks of queries meet
-blocks of candidates in cells of a grid by an equi-join; each meeting returns at most k rows per query,
-and the best k of those are ranked.
+Queries and candidates travel as blocks (``QUERY_BLOCK``, ``ROW_BLOCK`` vectors, in the narrowest integers that
+hold them). Every partition of candidate blocks meets every partition of query blocks, which are read again from
+the shared folder: no copy of the queries is shuffled, broadcast or held by the driver. A task keeps the best k
+rows of its queries, whose bars rise with what it has found, and sends those; the best k of all tasks are ranked.
 
 Defined results: vectors that are null, empty or hold a null or non-finite component, and rows with a
 null id, take no part; nor does a vector with an integer component beyond sqrt(2^62 / length), since its
@@ -31,7 +32,10 @@ from .common import materialise
 
 SEGMENTS = (1, 4, 16)
 SAMPLE, QUERY_BLOCK, ROW_BLOCK = 4096, 1024, 8192
-_BLOCK = "dim int, ids binary, vals binary"
+#: Queries whose best rows a task holds at a time (some 100 bytes each); beyond that it sends them and begins anew.
+HELD = 1_000_000
+_BLOCK = "dim int, width int, ids binary, vals binary"
+_NONE = np.iinfo(np.int64).min // 2
 
 
 def largest(dim: int) -> float:
@@ -54,6 +58,17 @@ def to_integers(values: pa.Array, scale: float) -> tuple[np.ndarray, list[np.nda
     return np.array(keep, np.int64), out
 
 
+def narrow(x: np.ndarray) -> np.ndarray:
+    """The integers in the narrowest type that holds all of them."""
+    low, high = int(x.min(initial=0)), int(x.max(initial=0))
+    return x.astype(next(t for t in (np.int8, np.int16, np.int32, np.int64) if np.iinfo(t).min <= low and high <= np.iinfo(t).max))
+
+
+def _unpacked(dim: int, width: int, ids: bytes, vals: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, integer vectors) of a block."""
+    return np.frombuffer(ids, np.int64), np.frombuffer(vals, f"i{width}").reshape(-1, dim).astype(np.int64)
+
+
 def _blocks(rows: DataFrame, id_col: str, vector_col: str, scale: float, size: int) -> DataFrame:
     """Rows packed into blocks of at most ``size`` vectors of one length."""
 
@@ -62,7 +77,9 @@ def _blocks(rows: DataFrame, id_col: str, vector_col: str, scale: float, size: i
 
         def emit(dim):
             ids, vals = waiting.pop(dim)
-            return pa.RecordBatch.from_arrays([pa.array([dim], pa.int32()), pa.array([np.array(ids, np.int64).tobytes()], pa.binary()), pa.array([np.stack(vals).tobytes()], pa.binary())], ["dim", "ids", "vals"])
+            vals = narrow(np.stack(vals))
+            values = [dim, vals.itemsize, np.array(ids, np.int64).tobytes(), vals.tobytes()]
+            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, [pa.int32()] * 2 + [pa.binary()] * 2, strict=True)], ["dim", "width", "ids", "vals"])
 
         for batch in batches:
             ids = batch.column(batch.schema.get_field_index(id_col)).to_pylist()
@@ -136,48 +153,90 @@ def search_block(q_ids, q, bars, ids, x, k: int):
     return qi[on], xi[on], score[on]
 
 
+class Best:
+    """The best k rows of each query of a block so far: highest score first, the smaller id of equal ones."""
+
+    def __init__(self, q_ids: np.ndarray, marks: np.ndarray, bars: np.ndarray, k: int) -> None:
+        self.q_ids, self.marks, self.bars = q_ids, marks, bars.copy()
+        self.ids, self.score = np.zeros((len(q_ids), k), np.int64), np.full((len(q_ids), k), _NONE)
+
+    def add(self, qi: np.ndarray, ids: np.ndarray, score: np.ndarray) -> None:
+        """At most k rows of each query, in order of the queries."""
+        if not len(qi):
+            return
+        first = np.flatnonzero(np.append(True, qi[1:] != qi[:-1]))
+        own, n = qi[first], np.diff(np.append(first, len(qi)))
+        at = np.repeat(np.arange(len(own)), n), np.arange(len(qi)) - np.repeat(first, n)
+        k = self.ids.shape[1]
+        both_ids, both = np.zeros((len(own), 2 * k), np.int64), np.full((len(own), 2 * k), _NONE)
+        both_ids[:, :k], both[:, :k] = self.ids[own], self.score[own]
+        both_ids[at[0], at[1] + k], both[at[0], at[1] + k] = ids, score
+        order = np.lexsort((both_ids, -both), axis=-1)[:, :k]
+        self.ids[own], self.score[own] = np.take_along_axis(both_ids, order, 1), np.take_along_axis(both, order, 1)
+        self.bars[own] = np.maximum(self.bars[own], self.score[own, -1])
+
+    def batch(self) -> pa.RecordBatch:
+        q, place = np.nonzero(self.score != _NONE)
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in (self.q_ids[q], self.marks[q], self.ids[q, place], self.score[q, place])], ["query_id", "mark", "vec_id", "score"])
+
+
+def meetings(rows: DataFrame, asked: DataFrame) -> DataFrame:
+    """Every block of rows beside every block of queries of its length, partition against partition.
+
+    The hint asks for a product that reads the partitions of both sides; without it the planner may broadcast the queries.
+    """
+    return rows.join(asked.hint("shuffle_replicate_nl"), F.col("dim") == F.col("q_dim"))
+
+
 def top_k(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", every: int = 50, k: int = 5, scale: float = 256.0, queries: DataFrame | None = None) -> DataFrame:
     """(query_id, rank, vec_id, score); ``queries`` default to the rows whose id is divisible by ``every``."""
-    spark = vectors.sparkSession
     vectors = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("v")).where("id is not null and v is not null")
     asked = vectors.where(F.pmod("id", F.lit(every)) == 0) if queries is None else queries.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("v")).where("id is not null and v is not null")
     asked = asked.dropDuplicates(["id", "v"])
     rows = materialise(_blocks(vectors, "id", "v", scale, ROW_BLOCK), "topk-rows")
-    packed = materialise(_blocks(asked, "id", "v", scale, QUERY_BLOCK), "topk-queries")
     sample = _blocks(vectors.orderBy(F.xxhash64("id", F.lit(5)), "id").limit(SAMPLE), "id", "v", scale, SAMPLE).collect()
-    bars_from = [(r.dim, bytes(r.ids), bytes(r.vals)) for r in sample]
-    cells = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    bars_from = [(r.dim, r.width, bytes(r.ids), bytes(r.vals)) for r in sample]
 
     def bar(batches):
         for batch in batches:
             out = []
-            for dim, ids, vals in zip(*(batch.column(batch.schema.get_field_index(c)).to_pylist() for c in ("dim", "ids", "vals")), strict=True):
-                q_ids, q = np.frombuffer(ids, np.int64), np.frombuffer(vals, np.int64).reshape(-1, dim)
-                own = np.full(len(q_ids), np.iinfo(np.int64).min // 2)
-                for d, s_ids, s_vals in bars_from:
-                    s_ids, s = np.frombuffer(s_ids, np.int64), np.frombuffer(s_vals, np.int64).reshape(-1, d)
+            for dim, width, ids, vals in zip(*(batch.column(batch.schema.get_field_index(c)).to_pylist() for c in ("dim", "width", "ids", "vals")), strict=True):
+                q_ids, q = _unpacked(dim, width, ids, vals)
+                own = np.full(len(q_ids), _NONE)
+                for d, *packed in bars_from:
+                    s_ids, s = _unpacked(d, *packed)
                     if d == dim and len(s_ids) > k:
                         score = _exact(q, s)
-                        score[q_ids[:, None] == s_ids[None, :]] = own[0]
+                        score[q_ids[:, None] == s_ids[None, :]] = _NONE
                         own = np.maximum(own, np.partition(score, -k, axis=1)[:, -k])
                 out.append(own.astype(np.int64).tobytes())
-            yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in ("dim", "ids", "vals")), pa.array(out, pa.binary())], ["q_dim", "q_ids", "q_vals", "bars"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(batch.schema.get_field_index(c)) for c in ("dim", "width", "ids", "vals")), pa.array(out, pa.binary())], ["q_dim", "q_width", "q_ids", "q_vals", "bars"])
 
-    asked_blocks = packed.mapInArrow(bar, "q_dim int, q_ids binary, q_vals binary, bars binary")
-    grid = asked_blocks.withColumn("q_cell", F.explode(F.sequence(F.lit(0), F.lit(cells - 1))))
-    met = rows.withColumn("cell", F.pmod(F.xxhash64("ids"), F.lit(cells)).cast("int")).join(grid, (F.col("cell") == F.col("q_cell")) & (F.col("dim") == F.col("q_dim")))
+    # the bars are written, since every partition of rows reads the queries again
+    packed = _blocks(asked, "id", "v", scale, QUERY_BLOCK).mapInArrow(bar, "q_dim int, q_width int, q_ids binary, q_vals binary, bars binary")
+    grid = materialise(packed.withColumn("q_block", F.monotonically_increasing_id()), "topk-queries")
 
     def meet(batches):
+        held, n = {}, 0
         for batch in batches:
             for row in range(batch.num_rows):
-                dim, ids, vals, q_ids, q_vals, bars = (batch.column(batch.schema.get_field_index(c))[row].as_py() for c in ("dim", "ids", "vals", "q_ids", "q_vals", "bars"))
-                ids, x = np.frombuffer(ids, np.int64), np.frombuffer(vals, np.int64).reshape(-1, dim)
-                q_ids, q = np.frombuffer(q_ids, np.int64), np.frombuffer(q_vals, np.int64).reshape(-1, dim)
-                qi, xi, score = search_block(q_ids, q, np.frombuffer(bars, np.int64), ids, x, k)
-                mark = (q.astype(np.uint64) * np.power(np.uint64(0x9E3779B97F4A7C15), np.arange(1, dim + 1, dtype=np.uint64))).sum(1).view(np.int64)  # tells vectors under one id apart
-                yield pa.RecordBatch.from_arrays([pa.array(q_ids[qi]), pa.array(mark[qi]), pa.array(ids[xi]), pa.array(score)], ["query_id", "mark", "vec_id", "score"])
-
-    best = met.select("dim", "ids", "vals", "q_ids", "q_vals", "bars").mapInArrow(meet, "query_id long, mark long, vec_id long, score long")
+                dim, width, ids, vals, q_width, q_ids, q_vals, bars, key = (batch.column(i)[row].as_py() for i in range(9))
+                ids, x = _unpacked(dim, width, ids, vals)
+                q_ids, q = _unpacked(dim, q_width, q_ids, q_vals)
+                best = held.get(key)
+                if best is None:
+                    if n >= HELD:
+                        yield from (b.batch() for b in held.values())
+                        held, n = {}, 0
+                    marks = (q.astype(np.uint64) * np.power(np.uint64(0x9E3779B97F4A7C15), np.arange(1, dim + 1, dtype=np.uint64))).sum(1).view(np.int64)  # tells vectors under one id apart
+                    best = held[key] = Best(q_ids, marks, np.frombuffer(bars, np.int64), k)
+                    n += len(q_ids)
+                qi, xi, score = search_block(q_ids, q, best.bars, ids, x, k)
+                best.add(qi, ids[xi], score)
+        yield from (b.batch() for b in held.values())
+
+    met = meetings(rows, grid).select("dim", "width", "ids", "vals", "q_width", "q_ids", "q_vals", "bars", "q_block")
+    best = met.mapInArrow(meet, "query_id long, mark long, vec_id long, score long")
     order = Window.partitionBy("query_id", "mark").orderBy(F.col("score").desc(), "vec_id")
     return best.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 

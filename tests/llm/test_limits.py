@@ -19,3 +19,15 @@ def test_only_ascii_is_lower_cased(spark):
     words = spark.createDataFrame([(1, "alpha Key beta gamma"), (2, "alpha key beta gamma")], "doc_id long, text string")
     rows = {r.doc_id: r.labels for r in license_scan.scan_licenses(words, templates=[("own", "alpha key beta gamma")]).collect()}
     assert rows == {1: "", 2: "own"}
+
+
+def test_queries_of_top_k_are_not_broadcast(spark, monkeypatch):
+    rows = [(i, [float(i % 7), float(i % 5) - 2.0]) for i in range(300)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    want = {tuple(r) for r in topk_segments.top_k(df).collect()}
+    for name, value in (("ROW_BLOCK", 16), ("QUERY_BLOCK", 2), ("HELD", 3)):  # many blocks; held rows are sent on the way
+        monkeypatch.setattr(topk_segments, name, value)
+    found = topk_segments.top_k(df)
+    assert {tuple(r) for r in found.collect()} == want and len(want) == 30
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "Broadcast" not in plan
