@@ -97,3 +97,23 @@ def test_letter_pairs_of_both_engines(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(2)
     for chars in (None, 3):
         assert rows_of(encode.letter_pairs(docs, chars=chars)) == rows_of(encode.letter_pairs(docs, chars=chars, engine="sql"))
+
+
+def test_broken_bounds_are_found_without_a_join(spark):
+    from pyspark.sql import functions as F
+
+    from bitsim.operators.common import as_queries
+    from bitsim.plans import metrics, workload
+
+    sparse, m = workload.sparse(spark, "/root/testdata/sf0.001", "letter_pairs_400")
+    plan = SlicePlan(m, 4)
+    db = layout.prepare(sparse, plan)[0].cache()
+    queries = as_queries(workload.sample_queries(db, 20), plan)
+    low = db.withColumn("c2", F.when(F.col("fp_id") % 3 == 0, F.col("c2") - 9).otherwise(F.col("c2")).cast("int"))  # counts that are not those of the words
+    none = low.withColumns({c: F.lit(0) for c in plan.counts})
+    for rows in (db, low, none):
+        found = metrics.bound_violations(rows, queries, plan)
+        assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
+        want = {tuple(r) for r in metrics.bound_violations(rows, queries, plan, engine="sql").collect()}
+        assert {tuple(r) for r in found.collect()} == want
+        assert bool(want) == (rows is not db)
