@@ -1,6 +1,6 @@
 """Values at the limits: huge components, letters of other alphabets."""
 
-from bitsim.llm import license_scan, topk_segments
+from bitsim.llm import license_scan, topk_segments, toxicity_gru
 
 
 def test_huge_components_take_no_part(spark):
@@ -31,3 +31,13 @@ def test_queries_of_top_k_are_not_broadcast(spark, monkeypatch):
     assert {tuple(r) for r in found.collect()} == want and len(want) == 30
     plan = found._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" in plan and "Broadcast" not in plan
+
+
+def test_training_takes_no_memory_of_the_driver(spark, monkeypatch):
+    texts = [f"{'awful nasty' if i % 3 == 0 else 'kind gentle'} words number {i % 7}" for i in range(90)]
+    toxic = [int(i % 3 == 0) for i in range(90)]
+    want = toxicity_gru.train_model(texts, toxic)
+    monkeypatch.setattr(toxicity_gru, "train_model", None)  # not called in this process
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    model = toxicity_gru.fit(docs, spark.createDataFrame(list(enumerate(toxic)), "doc_id long, toxic int"))
+    assert model.scale == want.scale and (model.table == want.table).all() and all((model.weights[k] == v).all() for k, v in want.weights.items())
