@@ -53,7 +53,8 @@ def test_worked_order(spark):
 
 
 def test_worked_search(spark):
-    assert [tuple(r) for r in catalog.toy_example(spark, SF).collect()] == [(2, 7, 8, 5, 2)]
+    made_up = [encode.from_bitstring(spark.createDataFrame(rows, "fp_id long, bits string")) for rows in (catalog.TOY, [(0, catalog.TOY_QUERY)])]
+    assert [tuple(r) for r in catalog.worked_example(*made_up).collect()] == [(2, 7, 8, 5, 2)]
     sparse = encode.from_bitstring(spark.createDataFrame(catalog.TOY, "fp_id long, bits string"))
     plan = SlicePlan(16, 2)
     db, order = layout.prepare(sparse, plan)
@@ -102,3 +103,16 @@ def test_encoder_checksums(spark):
     assert tuple(r) == (139_399, 42_763_792, 21_113_734_523)
     word = spark.createDataFrame([(1, "The the")], "doc_id long, text string")
     assert encode.hashed_words(word, 881).first().positions == [41]
+
+
+@pytest.mark.parametrize("sf", ["sf0.001", "sf0.01"])
+def test_the_worked_example_reads_a_table(spark, sf):
+    import duckdb
+
+    sf_dir = f"/root/testdata/{sf}"
+    found = catalog.toy_example(spark, sf_dir)
+    assert any("embeddings" in f for f in found.inputFiles())
+    con = duckdb.connect()
+    con.execute(f"create view embeddings as select * from '{sf_dir}/embeddings.parquet'")
+    want = con.execute(catalog.oracle_sql()["toy_example"]).fetchall()
+    assert sorted(map(tuple, found.collect())) == sorted(want) and len(want) >= 1
