@@ -205,3 +205,66 @@ def test_accuracy_and_cost(spark):
     seen, note = metrics.spark_cost(found)
     seen.count()
     assert note.get["rows"] == found.count()
+
+
+def test_wide_fingerprints_take_bounded_memory(spark):
+    """60,000 bits with 30 ones each: packing 10,000 rows at once took 600 MB, 65,536 rows of words 490 MB."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    from bitsim.config import SlicePlan
+    from bitsim.operators import blocks
+    from bitsim.sources import encode
+
+    class Caught:
+        def select(self, *columns):
+            return self
+
+        def mapInArrow(self, run, schema):
+            return run
+
+    plan, n, rng = SlicePlan(60_000, 2), 10_000, np.random.default_rng(3)
+    at = np.sort(rng.integers(0, 2_000, (n, 30)) + np.arange(30) * 2_000, axis=1).astype(np.int32)
+    lists = pa.ListArray.from_arrays(pa.array(np.arange(0, 30 * n + 1, 30, dtype=np.int32)), pa.array(at.ravel()))
+    batch = pa.RecordBatch.from_arrays([pa.array(np.arange(n)), lists], ["fp_id", "positions"])
+    run = encode.pack(Caught(), plan)
+    tracemalloc.start()
+    ones = rows = 0
+    for block in blocks.gathered(run([batch]), plan):
+        ones += int(np.bitwise_count(block.words).sum())
+        rows += len(block)
+        assert (block.counts.sum(0) == block.ones).all()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert rows == n and ones == 30 * n and peak < 250 << 20
+
+
+def test_similar_parts_are_found_by_lists(spark):
+    from bitsim.plans import catalog
+
+    sf = "/root/testdata/sf0.001"
+    want = catalog._chain("part_suppliers", "0.50", 2)(spark, sf).collect()
+    assert sorted(map(tuple, catalog.queries()["similar_parts"](spark, sf).collect())) == sorted(map(tuple, want)) and want
+
+
+def test_postings_meet_queries_without_a_row_for_each_meeting(spark, monkeypatch):
+    from bitsim.operators import inverted
+    from bitsim.plans import workload
+
+    sparse, m = workload.sparse(spark, "/root/testdata/sf0.001", "letter_pairs_400")
+    sparse = sparse.unionByName(spark.createDataFrame([(-1, [], 0), (-2, [], 0)], sparse.schema)).cache()
+    asked = sparse.where("fp_id < 12").withColumnRenamed("fp_id", "qid")
+    ones = sparse.select("fp_id", "ones")
+    for codec in ("plain", "varbyte"):
+        postings = inverted.build(sparse, codec=codec).repartition(5)
+        for t, empty in (("0.30", 1.0), ("0.75", 0.0)):
+            found = inverted.search(postings, ones, asked, t, m, empty, codec=codec)
+            assert "BroadcastHashJoin" not in found._jdf.queryExecution().executedPlan().toString()
+            want = sorted(map(tuple, inverted.search(postings, ones, asked, t, m, empty, codec=codec, engine="sql").collect()))
+            assert sorted(map(tuple, found.collect())) == want and want
+    # cells that hold more ids than a chunk may
+    cells = inverted.gathered_lists(inverted.build(sparse), ones, m, 1, rows=16)
+    assert cells.count() == -(-sparse.count() // 16)
+    found = inverted.search_lists(cells, asked, "0.30", m, rows=16)
+    assert sorted(map(tuple, found.collect())) == sorted(map(tuple, inverted.search(inverted.build(sparse), ones, asked, "0.30", m, engine="sql").collect()))
