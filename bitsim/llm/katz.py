@@ -14,6 +14,8 @@ Count tables are partitioned and nothing of the vocabulary's size is ever broadc
 3. the counts of counts, a few numbers, fix the discounts; a history's part computes alpha and answers
    its requests; 4. a block adds up its documents.
 Steps are joined by shuffles of compressed columns; step 2's result is a table in the shared folder.
+Parts and blocks are dealt to partitions by their numbers: dealt by hash, several would meet in one task,
+which held them all in the executor's memory at once.
 
 Defined results: null and empty texts are the end token alone; repeated rows are scored one by one and
 count one by one in training; rows with a null id are held out; other columns are ignored; without
@@ -22,13 +24,15 @@ training rows every probability is 1 and both scores are 0; an empty table gives
 
 from __future__ import annotations
 
+import ctypes
 import pickle
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import NON_SPACE, materialise, text_chunks, word_hashes, word_spans
@@ -37,6 +41,7 @@ from .toxicity_gru import bucket
 K, TAIL = 5, 0.5
 END, BEGIN = np.uint64(0xE4D0E4D0E4D0E4D1), np.uint64(0xBE61BE61BE61BE63)
 BLOCK_TOKENS, BLOCK_DOCS = 3_000_000, 32_000
+TASK_BITS = 24  # a block's number holds its task above these bits and its place in the task below
 _ROW = "kind int, part long, block long, blob binary"
 _RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
@@ -56,6 +61,14 @@ def spread(blob: bytes) -> list[np.ndarray]:
     return pickle.loads(zstandard.ZstdDecompressor().decompress(blob))
 
 
+def give_back() -> None:
+    """Returns freed memory to the system, since a Python worker outlives its task (where the C library can)."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
 def part_of(hashes: np.ndarray, parts: int) -> np.ndarray:
     """Part by hash range, so sorted hashes fall into consecutive parts."""
     return ((hashes >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
@@ -66,6 +79,27 @@ def _table(rows: list[tuple]) -> pa.Table:
     return pa.table([pa.array(kind, pa.int32()), pa.array(part, pa.int64()), pa.array(block, pa.int64()), pa.array(blob, pa.binary())], names=["kind", "part", "block", "blob"])
 
 
+def each_group(rows: DataFrame, key: str, to: Column, parts: int, step: Callable[[list[tuple]], pa.Table], schema: str = _ROW) -> DataFrame:
+    """``step`` of the rows (kind, part, block, arrays) of each ``key``, which meet in partition ``to``.
+
+    Blobs are unpacked as they arrive, so no packed copy of them stays.
+    """
+    names = ["kind", "part", "block", "blob"]
+    at = names.index(key)
+
+    def run(batches: Iterator[pa.RecordBatch]):
+        groups: dict[int, list[tuple]] = {}
+        for batch in batches:
+            kinds, part, block = (c.to_pylist() for c in batch.columns[:3])
+            for *row, blob in zip(kinds, part, block, batch.column(3), strict=True):
+                groups.setdefault(row[at], []).append((*row, spread(blob.as_py())))
+        for own in sorted(groups):
+            yield from step(groups.pop(own)).to_batches()
+        give_back()
+
+    return rows.select(*names).repartitionById(parts, to.cast("int")).mapInArrow(run, schema)
+
+
 # ---------------------------------------------------------------- step 1
 
 
@@ -130,7 +164,7 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, parts: int) -> DataFrame
         held_back: list = []
         tokens, docs_n, n = 0, 0, 0
         ctx = TaskContext.get()
-        base = (ctx.partitionId() if ctx else 0) << 24
+        base = (ctx.partitionId() if ctx else 0) << TASK_BITS
 
         def flush():
             nonlocal held_back, tokens, docs_n, n
@@ -150,6 +184,7 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, parts: int) -> DataFrame
                 yield from flush()
         if held_back:
             yield from flush()
+        give_back()
 
     return rows.mapInArrow(run, _ROW)
 
@@ -166,12 +201,10 @@ def counts_of_counts(c: np.ndarray) -> np.ndarray:
     return np.bincount(np.minimum(c, K + 2), minlength=K + 3)
 
 
-def count_part(table: pa.Table, parts: int) -> pa.Table:
+def count_part(rows: list[tuple], parts: int) -> pa.Table:
     """A part's counts; its statistics (kind 0), documents' terms (1), histories (2) and requests (3)."""
-    order = np.argsort(table.column("block").to_numpy(), kind="stable")
-    block_ids = table.column("block").to_numpy()[order]
-    own = table.column("part")[0].as_py()
-    got = [spread(table.column("blob")[int(i)].as_py()) for i in order]
+    rows.sort(key=lambda row: row[2])
+    own, block_ids, got = rows[0][1], [row[2] for row in rows], [row[3] for row in rows]
     out: list[tuple] = []
     helds = [np.unpackbits(g[0])[: int(g[1][0])].astype(bool) for g in got]
     w_pair = np.concatenate([np.repeat(g[2], g[3]) for g in got])
@@ -206,7 +239,7 @@ def count_part(table: pa.Table, parts: int) -> pa.Table:
     # documents' terms
     at, asked = 0, []
     log = np.log10
-    for b, g, held in zip(block_ids.tolist(), got, helds, strict=True):
+    for b, g, held in zip(block_ids, got, helds, strict=True):
         n_pairs = g[4]
         mine = pair_group[at : at + n_pairs]
         at += n_pairs
@@ -313,12 +346,10 @@ class Model:
         return (left / np.maximum(total, 1)) / (1 - seen)
 
 
-def answer_part(table: pa.Table, model: Model) -> pa.Table:
+def answer_part(rows: list[tuple], model: Model) -> pa.Table:
     """A history part: alpha of its histories, and what the requests' documents get from it."""
-    kinds = table.column("kind").to_pylist()
-    order = np.lexsort((table.column("block").to_numpy(), np.array(kinds)))
-    got = [(kinds[i], spread(table.column("blob")[int(i)].as_py())) for i in order.tolist()]
-    sums, asked = [g for k, g in got if k == 2], [g for k, g in got if k == 3]
+    rows.sort(key=lambda row: (row[0], row[2]))
+    sums, asked = [row[3] for row in rows if row[0] == 2], [row[3] for row in rows if row[0] == 3]
     if not asked:
         return _table([])
     h, b, d, m = (np.concatenate([a[i] for a in asked]) for i in range(4))
@@ -342,10 +373,9 @@ def answer_part(table: pa.Table, model: Model) -> pa.Table:
     return _table(out)
 
 
-def finish_block(table: pa.Table, model: Model) -> pa.Table:
+def finish_block(rows: list[tuple], model: Model) -> pa.Table:
     """A block's documents from the terms of all parts."""
-    kinds = table.column("kind").to_pylist()
-    got = [(k, spread(x.as_py())) for k, x in zip(kinds, table.column("blob"), strict=True)]
+    got = [(row[0], row[3]) for row in rows]
     width = 4 + K + K + 2  # present, three sums, seen and unseen classes; the meta columns follow in one part's
     ids, null_id, n_tokens, held = next(g[width:] for k, g in got if k == 1 and len(g) > width)
     n = len(ids)
@@ -378,7 +408,7 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     spark = docs.sparkSession
     parts = parts or max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
     sent = blocks(docs, id_col, text_col, parts)
-    counted = sent.groupBy("part").applyInArrow(lambda table: count_part(table, parts), _ROW)
+    counted = each_group(sent, "part", F.col("part"), parts, lambda rows: count_part(rows, parts))
     stored = materialise(counted, "katz")
     words, pairs, total = np.zeros(K + 3, np.int64), np.zeros(K + 3, np.int64), np.zeros(2, np.int64)
     for row in stored.where("kind = 0").select("blob").collect():  # a few numbers of each part
@@ -387,7 +417,8 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         pairs += p.astype(np.int64)
         total += t.astype(np.int64)
     model = Model(words, pairs, int(total[0]), int(total[1]))
-    answered = stored.where("kind in (2, 3)").groupBy("part").applyInArrow(lambda table: answer_part(table, model), _ROW)
+    answered = each_group(stored.where("kind in (2, 3)"), "part", F.col("part"), parts, lambda rows: answer_part(rows, model))
     terms = stored.where("kind = 1").unionByName(answered)
-    out = terms.groupBy("block").applyInArrow(lambda table: finish_block(table, model), _RESULT)
+    task, number = F.shiftright("block", TASK_BITS), F.col("block") % (1 << TASK_BITS)
+    out = each_group(terms, "block", (task + number * (parts // 2 + 1)) % parts, parts, lambda rows: finish_block(rows, model), _RESULT)
     return out.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else out

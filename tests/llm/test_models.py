@@ -1,13 +1,17 @@
 """Toxicity, language model, mixing, top-k and token counts against brute force and held-out rows."""
 
+import glob
 import math
 import random
 import zlib
 
 import numpy as np
+import pyarrow.parquet as pq
 import pytest
+from pyspark.sql import functions as F
 
 from bitsim.llm import katz, mixing, token_offsets, topk_segments, toxicity_gru
+from bitsim.llm.common import shared_dir
 
 DOC = "doc_id long, text string, source string, size string, block string"
 
@@ -172,6 +176,18 @@ def test_katz_edges(spark):
     assert [(r.held_out, r.n_known, r.score, r.base_score) for r in rows] == [(True, 0, 0.0, 0.0)] * 2
 
 
+def test_katz_parts_and_blocks_meet_in_no_task(spark):
+    tables = f"{shared_dir(spark).removeprefix('file://')}/bitsim-katz-*"
+    before = set(glob.glob(tables))
+    texts = [" ".join(f"w{i * j % 997}" for j in range(1, 60)) for i in range(300)]
+    scored = katz.score_documents(docs(spark, texts).repartition(3), parts=16).groupBy(F.spark_partition_id()).count().collect()
+    assert sum(r["count"] for r in scored) == 300 and len(scored) == 3  # three blocks
+    (written,) = set(glob.glob(tables)) - before
+    kinds = [pq.read_table(f, columns=["kind"]).column("kind").to_pylist() for f in glob.glob(f"{written}/*.parquet")]
+    assert sum(k.count(0) for k in kinds) == 16  # each part writes one row of kind 0
+    assert max(k.count(0) for k in kinds) == 1
+
+
 def test_mix(spark):
     rng = random.Random(5)
     texts = [" ".join(["w"] * rng.choice([0, 1, 3, 10, 200])) for _ in range(500)] + [None, " ", "a", "a"]
