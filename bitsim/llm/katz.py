@@ -15,7 +15,9 @@ Count tables are partitioned and nothing of the vocabulary's size is ever broadc
    its requests; 4. a block adds up its documents.
 Steps are joined by shuffles of compressed columns; step 2's result is a table in the shared folder.
 Parts and blocks are dealt to partitions by their numbers: dealt by hash, several would meet in one task,
-which held them all in the executor's memory at once.
+which held them all in the executor's memory at once. Frequent words (found in a sample, which decides
+nothing else) lie in no single part: their pairs are spread over all parts, and each block tells every part
+how often it trains them.
 
 Defined results: null and empty texts are the end token alone; repeated rows are scored one by one and
 count one by one in training; rows with a null id are held out; other columns are ignored; without
@@ -35,12 +37,14 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, materialise, text_chunks, word_hashes, word_spans
+from .common import NON_SPACE, materialise, mix, text_chunks, word_hashes, word_spans
 from .toxicity_gru import bucket
 
 K, TAIL = 5, 0.5
 END, BEGIN = np.uint64(0xE4D0E4D0E4D0E4D1), np.uint64(0xBE61BE61BE61BE63)
 BLOCK_TOKENS, BLOCK_DOCS = 3_000_000, 32_000
+HOT_RATE = 64  # one document of so many is read to find the frequent words
+HOT_SHARE = 16  # a word is frequent from one in so many of a part's share of the tokens
 TASK_BITS = 24  # a block's number holds its task above these bits and its place in the task below
 _ROW = "kind int, part long, block long, blob binary"
 _RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -103,8 +107,41 @@ def each_group(rows: DataFrame, key: str, to: Column, parts: int, step: Callable
 # ---------------------------------------------------------------- step 1
 
 
-def block_rows(words: np.ndarray, lengths: np.ndarray, ids: np.ndarray, null_id: np.ndarray, held: np.ndarray, block: int, parts: int):
-    """Rows of a block: for each part its words, their histories, and the documents of each pair."""
+def hot_words(docs: DataFrame, text_col: str, parts: int) -> np.ndarray:
+    """Sorted hashes of the words with more than 1 / HOT_SHARE of a part's share of the tokens (HOT_SHARE * parts at most), by a sample.
+
+    They only steer how the pairs are dealt: a word missed or found in excess changes no count.
+    """
+
+    most = HOT_SHARE * parts
+
+    def run(batches):
+        found = [np.zeros(0, np.uint64)]
+        for r, data, offsets in text_chunks(batches, "own_text"):
+            starts, ends, _ = word_spans(data, offsets, NON_SPACE)
+            found += [word_hashes(data, starts, ends), np.full(r.num_rows, END)]
+        words = np.concatenate(found)
+        uniq, n = np.unique(words, return_counts=True)
+        keep = n * (2 * most) > len(words)
+        word = pa.array([None, *uniq[keep].view(np.int64).tolist()], pa.int64())  # null: all tokens
+        yield pa.record_batch([word, pa.array([len(words), *n[keep].tolist()], pa.int64())], names=["word", "n"])
+
+    rows = docs.select(F.col(text_col).alias("own_text")).sample(fraction=1 / HOT_RATE, seed=9)
+    top = rows.mapInArrow(run, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), F.asc_nulls_first("word")).limit(most + 1).collect()
+    total = next((r.n for r in top if r.word is None), 0)
+    return np.sort(np.array([r.word for r in top if r.word is not None and r.n * most > total], np.int64).view(np.uint64))
+
+
+def find(names: np.ndarray, hot: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Place of each name among ``hot`` (sorted), and whether it is there."""
+    if not len(hot):
+        return np.zeros(len(names), np.int64), np.zeros(len(names), bool)
+    place = np.minimum(np.searchsorted(hot, names), len(hot) - 1)
+    return place, hot[place] == names
+
+
+def block_rows(words: np.ndarray, lengths: np.ndarray, ids: np.ndarray, null_id: np.ndarray, held: np.ndarray, block: int, parts: int, hot: np.ndarray):
+    """Rows of a block: for each part its words, their histories, the documents of each pair, and training counts of ``hot``."""
     lengths = lengths.astype(np.int64)
     ends = np.cumsum(lengths + 1) - 1
     tokens = np.empty(int(lengths.sum() + len(lengths)) + 1, np.uint64)
@@ -116,6 +153,10 @@ def block_rows(words: np.ndarray, lengths: np.ndarray, ids: np.ndarray, null_id:
     del words, is_word
     uniq, number = np.unique(tokens, return_inverse=True)
     del tokens
+    place, there = find(hot, uniq)
+    trained = np.bincount(number[:-1][np.repeat(~held, lengths + 1)], minlength=len(uniq))
+    hot_count = np.where(there, trained[place], 0)
+    del trained
     v_bits, d_bits = max(1, int(len(uniq)).bit_length()), max(1, int(len(lengths)).bit_length())
     if 2 * v_bits + d_bits > 64:
         raise ValueError("a block's pairs do not fit 64 bits")
@@ -139,25 +180,30 @@ def block_rows(words: np.ndarray, lengths: np.ndarray, ids: np.ndarray, null_id:
     entries = np.diff(np.append(pair_first, len(code))).astype(np.int32)
     pair = code[pair_first]
     del code
-    w = (pair >> np.uint64(v_bits)).astype(np.int64)
+    w = uniq[(pair >> np.uint64(v_bits)).astype(np.int64)]
     h = uniq[(pair & np.uint64((1 << v_bits) - 1)).astype(np.int64)]
-    word_first = np.flatnonzero(np.append(True, w[1:] != w[:-1]))
-    followers = np.diff(np.append(word_first, len(w)))
-    w = uniq[w[word_first]]
     owner = part_of(w, parts)
-    cut = np.searchsorted(owner, np.arange(parts + 1))
-    pair_at, entry_at = np.append(word_first, len(h)), np.append(pair_first, len(doc))
+    spread_out = find(w, hot)[1]
+    if spread_out.any():
+        owner[spread_out] = part_of(mix(h[spread_out] + w[spread_out]), parts)
+        move = np.argsort(np.repeat(owner, entries), kind="stable")
+        doc, times = doc[move], times[move]
+        move = np.argsort(owner, kind="stable")
+        owner, w, h, entries = owner[move], w[move], h[move], entries[move]
+        del move
+    cut, entry_at = np.searchsorted(owner, np.arange(parts + 1)), np.append(0, np.cumsum(entries, dtype=np.int64))
     for p in range(parts):
-        a, b = cut[p], cut[p + 1]
-        x, y = pair_at[a], pair_at[b]
+        x, y = cut[p], cut[p + 1]
         s, e = entry_at[x], entry_at[y]
-        if a == b and p:
+        if x == y and p and not hot_count.any():
             continue
+        word_first = np.flatnonzero(np.append(True, w[x + 1 : y] != w[x : y - 1])) if x < y else np.zeros(0, np.int64)
+        followers = np.diff(np.append(word_first, y - x))
         meta = (ids, null_id, lengths + 1) if p == 0 else ()
-        yield 0, p, block, squeeze(np.packbits(held), np.array([len(held)]), w[a:b], followers[a:b], h[x:y], entries[x:y], doc[s:e], times[s:e], *meta)
+        yield 0, p, block, squeeze(np.packbits(held), np.array([len(held)]), w[x:y][word_first], followers, h[x:y], entries[x:y], doc[s:e], times[s:e], hot_count, *meta)
 
 
-def blocks(docs: DataFrame, id_col: str, text_col: str, parts: int) -> DataFrame:
+def blocks(docs: DataFrame, id_col: str, text_col: str, parts: int, hot: np.ndarray) -> DataFrame:
     rows = docs.select(F.col(id_col).cast("long").alias("own_id"), F.col(text_col).alias("own_text"), (bucket(F.col(id_col), 10) == 0).alias("held"))
 
     def run(batches):
@@ -171,7 +217,7 @@ def blocks(docs: DataFrame, id_col: str, text_col: str, parts: int) -> DataFrame
             words, lengths, ids, null_id, held = (np.concatenate(c) for c in zip(*held_back, strict=True))
             held_back, tokens, docs_n = [], 0, 0
             n += 1
-            for row in block_rows(words, lengths, ids, null_id, held, base + n, parts):
+            for row in block_rows(words, lengths, ids, null_id, held, base + n, parts, hot):
                 yield from _table([row]).to_batches()
 
         for r, data, offsets in text_chunks(batches, "own_text"):
@@ -201,7 +247,7 @@ def counts_of_counts(c: np.ndarray) -> np.ndarray:
     return np.bincount(np.minimum(c, K + 2), minlength=K + 3)
 
 
-def count_part(rows: list[tuple], parts: int) -> pa.Table:
+def count_part(rows: list[tuple], parts: int, hot: np.ndarray) -> pa.Table:
     """A part's counts; its statistics (kind 0), documents' terms (1), histories (2) and requests (3)."""
     rows.sort(key=lambda row: row[2])
     own, block_ids, got = rows[0][1], [row[2] for row in rows], [row[3] for row in rows]
@@ -229,12 +275,16 @@ def count_part(rows: list[tuple], parts: int) -> pa.Table:
     w_new = np.append(True, wu[1:] != wu[:-1]) if len(wu) else np.zeros(0, bool)
     w_group, w_first = np.cumsum(w_new) - 1, np.flatnonzero(w_new)
     cw_word = np.add.reduceat(c2, w_first) if len(w_first) else np.zeros(0, np.int64)
+    hot_total = sum((g[8].astype(np.int64) for g in got), np.zeros(len(hot), np.int64))
+    place, is_hot = find(wu[w_first], hot)
+    cw_word[is_hot] = hot_total[place[is_hot]]  # of all parts
     cw = cw_word[w_group]
     pair_group = np.empty(len(sort), np.int32)
     pair_group[sort] = group
     del sort, group, new, count, trained
-    # statistics: words and pairs of each count class, their sums
-    train_docs = sum(int((~h).sum()) for g, h in zip(got, helds, strict=True) if len(g) > 8)
+    # statistics: words and pairs of each count class, their sums; a frequent word counts in its own part only
+    cw_word = np.append(cw_word[~is_hot], hot_total[part_of(hot, parts) == own])
+    train_docs = sum(int((~h).sum()) for g, h in zip(got, helds, strict=True) if len(g) > 9)
     out.append((0, own, 0, squeeze(counts_of_counts(cw_word), counts_of_counts(c2), np.array([cw_word.sum(), train_docs]))))
     # documents' terms
     at, asked = 0, []
@@ -259,7 +309,7 @@ def count_part(rows: list[tuple], parts: int) -> pa.Table:
         for c in range(K + 2):
             on = miss & (unseen == c)
             sums.append(np.bincount(doc[on], m[on], n)[present].astype(np.int64))
-        meta = (g[8], g[9], g[10], held) if len(g) > 8 else ()
+        meta = (*g[9:12], held) if len(g) > 9 else ()
         out.append((1, b, b, squeeze(present, *sums, *meta)))
         if miss.any():
             asked.append((hu[entry[miss]], np.full(int(miss.sum()), b), doc[miss], g[7][miss].astype(np.int64)))
@@ -407,8 +457,9 @@ def score_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """(id, held_out, n_tokens, n_known, train_tokens, base_score, score) for each row."""
     spark = docs.sparkSession
     parts = parts or max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    sent = blocks(docs, id_col, text_col, parts)
-    counted = each_group(sent, "part", F.col("part"), parts, lambda rows: count_part(rows, parts))
+    hot = hot_words(docs, text_col, parts)
+    sent = blocks(docs, id_col, text_col, parts, hot)
+    counted = each_group(sent, "part", F.col("part"), parts, lambda rows: count_part(rows, parts, hot))
     stored = materialise(counted, "katz")
     words, pairs, total = np.zeros(K + 3, np.int64), np.zeros(K + 3, np.int64), np.zeros(2, np.int64)
     for row in stored.where("kind = 0").select("blob").collect():  # a few numbers of each part

@@ -169,6 +169,31 @@ def test_katz_equals_dictionaries(spark, seed, monkeypatch):
         assert r.base_score == pytest.approx(want[4], abs=1e-6) and r.score == pytest.approx(want[5], abs=1e-6)
 
 
+def test_katz_frequent_words_are_spread(spark, monkeypatch):
+    rng = random.Random(3)
+    texts = [" ".join("the" if rng.random() < 0.4 else f"w{rng.randrange(400)}" for _ in range(rng.choice([0, 1, 30, 90]))) for _ in range(200)]
+    monkeypatch.setattr(katz, "HOT_RATE", 1)
+    hot = katz.hot_words(docs(spark, texts), "text", 8)
+    the, end = katz.word_hashes(np.frombuffer(b"the", np.uint8), np.array([0]), np.array([3]))[0], katz.END
+    assert the in hot and (hot[1:] > hot[:-1]).all() and len(hot) <= 8 * katz.HOT_SHARE
+    # a block deals the pairs of a frequent word over all parts; together they are the pairs of one part without it
+    words = np.where(np.arange(4000) % 3 == 0, the, np.arange(4000, dtype=np.uint64) * katz.END)
+    block = (words, np.full(40, 100), np.arange(40), np.zeros(40, bool), np.arange(40) % 7 == 0, 1, 8)
+    dealt = [[katz.spread(r[3]) for r in katz.block_rows(*block, h)] for h in (np.zeros(0, np.uint64), np.sort(np.array([the, end])))]
+    pairs = [sorted((w, h) for g in rows for w, h in zip(np.repeat(g[2], g[3]).tolist(), g[4].tolist(), strict=True)) for rows in dealt]
+    assert pairs[0] == pairs[1]
+    largest = [max(len(g[6]) for g in rows) for rows in dealt]
+    assert largest[0] > 1300 and largest[1] < 800
+    # and scores stay those of dictionaries
+    for rate in (1, 64):
+        monkeypatch.setattr(katz, "HOT_RATE", rate)
+        got = {r.doc_id: r for r in katz.score_documents(docs(spark, texts).repartition(3), parts=8).collect()}
+        for i, want in enumerate(reference_katz(texts)):
+            r = got[i]
+            assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == want[:4]
+            assert r.base_score == pytest.approx(want[4], abs=1e-6) and r.score == pytest.approx(want[5], abs=1e-6)
+
+
 def test_katz_edges(spark):
     assert katz.score_documents(docs(spark, [])).count() == 0
     only_held = [i for i in range(100) if zlib.crc32(str(i).encode()) % 10 == 0][:2]
